@@ -6,11 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import op1_mix_sources
+from .packing import op10_pack
 from .table_files import op3_token_tables
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_mix_sources": op1_mix_sources,
     "op3_token_tables": op3_token_tables,
+    "op5_exact_dedup": op5_exact_dedup,
+    "op10_pack": op10_pack,
 }
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op5_exact_dedup": OP5_SQL}
