@@ -6,15 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .chat_tree import op4_chat_tree
 from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import op1_mix_sources
 from .packing import op10_pack
+from .quality import op9_quality
 from .table_files import op3_token_tables
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_mix_sources": op1_mix_sources,
     "op3_token_tables": op3_token_tables,
+    "op4_chat_tree": op4_chat_tree,
     "op5_exact_dedup": op5_exact_dedup,
+    "op9_quality": op9_quality,
     "op10_pack": op10_pack,
 }
 SQL: dict[str, str] = {"op5_exact_dedup": OP5_SQL}
