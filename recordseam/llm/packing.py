@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import documents, settle
-from .text import WordTokenizer, slices, utf8
+from .text import slices, utf8, word_tokenizer
 
 LENGTH, END_ID, BLOCK = 2048, 1, 4096
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -85,7 +85,7 @@ def pieces(docs: DataFrame, vocabulary: str, length: int = LENGTH, end_id: int =
     """doc_id, start, length, ids_crc32, doc_tokens (and ids, uint32): full windows, then the rest of each document."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = WordTokenizer(vocabulary)
+        tokenizer = word_tokenizer(vocabulary)
         for batch in batches:
             for part in slices(batch, "text"):
                 ids, per_doc = tokenizer.encode(utf8(part.column("text")), end_id)

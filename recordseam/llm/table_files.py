@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .shared import documents, fresh, partitions, settle
-from .text import WordTokenizer, slices, utf8
+from .text import slices, utf8, word_tokenizer
 
 BLOCK_BYTES, RESTART, BITS, PROBES, FILE_BYTES = 64 << 10, 16, 10, 7, 16 << 20
 FOOTER = struct.Struct("<QQQQQQQ8s")  # filter at, index at, index length, rows, ids, filter bits, raw bytes, magic
@@ -238,7 +238,7 @@ def _file_writer(folder: str, vocabulary: str, end_id: int, file_bytes: int):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part, tokenizer, files = TaskContext.get().partitionId(), WordTokenizer(vocabulary), 0
+        part, tokenizer, files = TaskContext.get().partitionId(), word_tokenizer(vocabulary), 0
         system, root = _filesystem(folder)
         writer = out = own = None
 

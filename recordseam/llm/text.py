@@ -6,6 +6,8 @@ A *word* is a maximal run of bytes other than space and the control characters
 
 from __future__ import annotations
 
+import functools
+import json
 import os
 from collections.abc import Iterator
 
@@ -14,6 +16,12 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 SLICE_BYTES = 4 << 20
+MARKS = b"!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
+_LETTERS, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
+_LETTERS[list(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz")] = True
+_MARKS[list(MARKS)] = True
+# Fixed value: the pattern of vocabularies whose tokens never hold a letter and then a mark.
+LETTERS_APART = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
 def utf8(column: pa.Array | pa.ChunkedArray) -> pa.Array:
@@ -34,8 +42,11 @@ def slices(batch: pa.RecordBatch, column: str, limit: int = SLICE_BYTES) -> Iter
         yield batch.slice(int(a), int(b - a))
 
 
-def words_of(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
-    """All words of a LargeString array in order, and how many each text has."""
+def words_of(texts: pa.Array, cut: bool = False, lower: bool = False) -> tuple[pa.Array, np.ndarray]:
+    """All words of a LargeString array in order, and how many each text has.
+
+    cut: a mark in ``MARKS`` that follows a letter of ASCII begins a new piece. lower: A-Z in lower case.
+    """
     offsets = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1] if len(texts) else np.zeros(1, np.int64)
     data = np.frombuffer(texts.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]]
     offsets = offsets - offsets[0]
@@ -45,6 +56,10 @@ def words_of(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
     bounds = offsets[:-1][offsets[:-1] < len(data)]
     first[bounds] = inside[bounds]  # a text begins a new word even where the one before ends in one
     kept = data[inside]
+    if cut:
+        first[1:] |= _LETTERS[data[:-1]] & _MARKS[data[1:]]
+    if lower:
+        kept = np.where((kept >= 65) & (kept <= 90), kept + 32, kept).astype(np.uint8)
     starts = np.flatnonzero(first[inside])
     ends = np.r_[starts, len(kept)].astype(np.int64)
     counts = np.diff(np.r_[0, np.cumsum(first)][offsets]) if len(data) else np.zeros(len(texts), np.int64)
@@ -66,18 +81,38 @@ def spread(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return np.arange(total) + np.repeat(starts - before, lengths)
 
 
+def _steps(rule: dict | None, name: str) -> list[dict]:
+    return [] if not rule else rule.get(name) or [rule]
+
+
+@functools.lru_cache(maxsize=1)
+def word_tokenizer(path: str) -> WordTokenizer:
+    """One for all tasks of a worker process, as it learns."""
+    return WordTokenizer(path)
+
+
 class WordTokenizer:
     """Token ids of whole texts by a tokenizer that never joins across white space.
 
     Each different word is encoded once and kept (at most ``most`` of them). That gives the ids
     of the whole text because the vocabulary's rules drop white space and no rule looks past it.
+    Where its rules also part letters from marks, words are cut there first, and where it lower-cases,
+    so do we: both make words more alike. Words of letters only are encoded many at a time
+    if the vocabulary marks the ends of words, by which the ids are parted again.
     """
 
-    def __init__(self, path: str, most: int = 600_000):
+    def __init__(self, path: str, most: int = 800_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most
+        rules = json.loads(self.tokenizer.to_str())
+        self.cut = any(x.get("pattern") == {"Regex": LETTERS_APART} for x in _steps(rules["pre_tokenizer"], "pretokenizers"))
+        self.lower = any(x["type"] == "Lowercase" for x in _steps(rules["normalizer"], "normalizers"))
+        self.ends = None
+        if self.cut and (mark := rules["model"].get("end_of_word_suffix")):
+            self.ends = np.zeros(self.tokenizer.get_vocab_size() + 1, bool)
+            self.ends[[i for token, i in self.tokenizer.get_vocab().items() if token.endswith(mark)]] = True
         self._clear()
 
     def _clear(self) -> None:
@@ -85,23 +120,48 @@ class WordTokenizer:
         self.flat, self.used = np.zeros(1 << 16, np.uint32), 0
         self.at, self.length = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
 
+    def _encoded(self, new: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and their number for each word."""
+        ids = [np.array(x.ids, np.uint32) for x in self.tokenizer.encode_batch_fast(new, add_special_tokens=False)]
+        return np.concatenate([*ids, np.zeros(0, np.uint32)]), np.fromiter(map(len, ids), np.int64, len(ids))
+
+    def _joined(self, new: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The same for words of letters, each of which ends in one marked token."""
+        groups = [new[i : i + 1000] for i in range(0, len(new), 1000)]
+        found, lengths = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
+        for group, whole in zip(groups, self.tokenizer.encode_batch_fast([" ".join(g) for g in groups], add_special_tokens=False), strict=True):
+            ids = np.array(whole.ids, np.uint32)
+            last = np.flatnonzero(self.ends[ids])
+            if len(last) == len(group):
+                size = np.diff(last, prepend=-1)
+            else:  # a word fell apart when normalised
+                ids, size = self._encoded(group)
+            found.append(ids)
+            lengths.append(size)
+        return np.concatenate(found), np.concatenate(lengths)
+
     def _learn(self, new: list[str]) -> None:
-        ids = [x.ids for x in self.tokenizer.encode_batch_fast(new, add_special_tokens=False)]
-        lengths = np.fromiter(map(len, ids), np.int64, len(ids))
-        total, first = int(lengths.sum()), len(self.known)
+        if self.ends is None:
+            letters, other = [], new
+        else:
+            letters, other = [w for w in new if w.isalpha()], [w for w in new if not w.isalpha()]
+        (a, n), (b, m) = self._joined(letters), self._encoded(other)
+        ids, lengths = np.r_[a, b], np.r_[n, m]
+        total, first = len(ids), len(self.known)
         while self.used + total > len(self.flat):
             self.flat = np.r_[self.flat, np.zeros_like(self.flat)]
         while first + len(new) > len(self.at):
             self.at, self.length = np.r_[self.at, np.zeros_like(self.at)], np.r_[self.length, np.zeros_like(self.length)]
-        self.flat[self.used : self.used + total] = np.fromiter((i for x in ids for i in x), np.uint32, total)
+        self.flat[self.used : self.used + total] = ids
         self.at[first : first + len(new)] = self.used + np.cumsum(lengths) - lengths
         self.length[first : first + len(new)] = lengths
         self.used += total
-        self.known.update(zip(new, range(first, first + len(new)), strict=True))
+        self.known.update(zip(letters + other, range(first, first + len(new)), strict=True))
 
     def encode(self, texts: pa.Array, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """All ids, one text after the other, and how many each text has; end_id closes each text."""
-        words, counts = words_of(texts)
+        lower = self.lower and not pc.any(pc.match_substring(texts, "<|")).as_py()  # strings of special tokens are told by case
+        words, counts = words_of(texts, self.cut, lower)
         index, values = coded(words)
         values = values.to_pylist()
         if len(self.known) + len(values) > self.most:
