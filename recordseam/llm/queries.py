@@ -11,6 +11,7 @@ from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import op1_mix_sources
 from .packing import op10_pack
 from .quality import op9_quality
+from .simhash import op6_simhash
 from .table_files import op3_token_tables
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -18,6 +19,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_token_tables": op3_token_tables,
     "op4_chat_tree": op4_chat_tree,
     "op5_exact_dedup": op5_exact_dedup,
+    "op6_simhash": op6_simhash,
     "op9_quality": op9_quality,
     "op10_pack": op10_pack,
 }
