@@ -10,6 +10,7 @@ from .chat_tree import op4_chat_tree
 from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import op1_mix_sources
 from .packing import op10_pack
+from .paragraph_sketch import op7_paragraph_sketch
 from .quality import op9_quality
 from .simhash import op6_simhash
 from .table_files import op3_token_tables
@@ -20,6 +21,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_chat_tree": op4_chat_tree,
     "op5_exact_dedup": op5_exact_dedup,
     "op6_simhash": op6_simhash,
+    "op7_paragraph_sketch": op7_paragraph_sketch,
     "op9_quality": op9_quality,
     "op10_pack": op10_pack,
 }
