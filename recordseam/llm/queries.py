@@ -11,6 +11,7 @@ from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import op1_mix_sources
 from .packing import op10_pack
 from .paragraph_sketch import op7_paragraph_sketch
+from .personal_data import op8_personal_data
 from .quality import op9_quality
 from .simhash import op6_simhash
 from .table_files import op3_token_tables
@@ -22,6 +23,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_exact_dedup": op5_exact_dedup,
     "op6_simhash": op6_simhash,
     "op7_paragraph_sketch": op7_paragraph_sketch,
+    "op8_personal_data": op8_personal_data,
     "op9_quality": op9_quality,
     "op10_pack": op10_pack,
 }
