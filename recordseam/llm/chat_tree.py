@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import partitions
+from .shared import arrow_schema, partitions
 
 TURN, SAYS, OVER = "<|turn|>", "<|says|>", "<|over|>"
 # Control strings of common chat templates.
@@ -97,20 +97,13 @@ class _Tree:
         return {"tree_id": self.id, "text": "".join(self.text), "nodes": self.nodes, "paths": self.paths}
 
 
-def _arrow(ddl: str) -> pa.Schema:
-    from pyspark.sql.pandas.types import to_arrow_schema
-    from pyspark.sql.types import _parse_datatype_string
-
-    return to_arrow_schema(_parse_datatype_string(ddl))
-
-
 def build_trees(conversations: DataFrame, most_turns: int = TREE_TURNS) -> DataFrame:
     """A row per tree: tree_id, text, nodes, paths (conv_id and its last node)."""
     turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     whole = conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.sort_array(F.collect_list(turn)).alias("turns"))
     keyed = whole.withColumn("_key", F.transform("turns", lambda t: F.xxhash64(t["role"], t["text"])))
     ordered = keyed.repartitionByRange(partitions(conversations.sparkSession), "_key", "conv_id").sortWithinPartitions("_key", "conv_id").select("conv_id", F.col("turns.role").alias("roles"), F.col("turns.text").alias("texts"))
-    schema = _arrow(TREES)
+    schema = arrow_schema(TREES)
 
     def grow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -149,7 +142,7 @@ READ = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_s
 
 def read_trees(trees: DataFrame) -> DataFrame:
     """Every conversation read back from its tree, as digests."""
-    schema, sha = _arrow(READ), lambda s: hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
+    schema, sha = arrow_schema(READ), lambda s: hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -14,10 +14,12 @@ from .paragraph_sketch import op7_paragraph_sketch
 from .personal_data import op8_personal_data
 from .quality import op9_quality
 from .simhash import op6_simhash
+from .substring_dedup import op2_substring_dedup
 from .table_files import op3_token_tables
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_mix_sources": op1_mix_sources,
+    "op2_substring_dedup": op2_substring_dedup,
     "op3_token_tables": op3_token_tables,
     "op4_chat_tree": op4_chat_tree,
     "op5_exact_dedup": op5_exact_dedup,
