@@ -70,12 +70,20 @@ def _balls(distinct: DataFrame) -> DataFrame:
 
 
 def linked(distinct: DataFrame, most: int = 4) -> DataFrame:
-    """Pairs (a, b) of fingerprints, a < b, that differ in at most ``most`` (4 or fewer) bits; a pair comes once per shared key."""
+    """Pairs (a, b) of fingerprints, a < b, that differ in at most ``most`` (4 or fewer) bits, each once.
+
+    Fingerprints may share many keys. Their pair counts under one: of the lower half if that differs
+    in at most 2 bits, else of the upper; there under a's half, with the lowest of two differing bits flipped.
+    """
     if most > 4:
         raise ValueError("two halves with one flipped bit each reach 4 bits only")
     a, b = (_balls(distinct).withColumnsRenamed({"fingerprint": name}) for name in "ab")
-    near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= most
-    return a.join(b, "key").filter((F.col("a") < F.col("b")) & near).select("a", "b")
+    low, differs = F.lit(0xFFFFFFFF), F.col("a").bitwiseXOR(F.col("b"))
+    upper = F.bit_count(differs.bitwiseAND(low)) > 2
+    half = lambda x: F.when(upper, F.shiftrightunsigned(x, 32)).otherwise(x.bitwiseAND(low))
+    flip = F.when(F.bit_count(half(differs)) == 2, half(differs).bitwiseAND(-half(differs))).otherwise(F.lit(0))
+    first = half(F.col("a")).bitwiseXOR(flip).bitwiseOR(F.when(upper, F.lit(1 << 32)).otherwise(F.lit(0)))
+    return a.join(b, "key").filter((F.col("a") < F.col("b")) & (F.bit_count(differs) <= most) & (F.col("key") == first)).select("a", "b")
 
 
 def near_groups(docs: DataFrame, shingle: int = SHINGLE, most: int = 4) -> DataFrame:
