@@ -12,7 +12,7 @@ success. The stored fingerprint has ``2^BITS`` cells a table and is the first sk
 Likeness: 1 - (keys in one version only) / (keys of both), 1 for two texts without paragraphs.
 
 The document after a given one in descending doc_id comes from windows over ranges of doc_id (two levels
-of quantiles, as many ranges as four times the shuffle partitions), joined up at their ends: no task sees all ids.
+of quantiles, about 16 ranges for each shuffle partition), joined up at their ends: no task sees all ids.
 
 Defined cases: null text is the empty text; null doc_id comes last; rows with the same doc_id are ordered by a
 hash of the text; a single document follows itself; an empty table gives an empty table; other columns are not read.
@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .shared import documents, partitions, settle
 
-WORDS, BITS, GROW_BITS, ROUNDS, TABLES = 24, 4, 2, 12, 3
+WORDS, BITS, GROW_BITS, ROUNDS, TABLES = 24, 4, 2, 6, 3
 PIECE = r"(?:[^ \n]+ *){1,%d}\n*"
 ROW = ["_range", "_nth"]
 FIRST_ID = -(1 << 63)
@@ -90,7 +90,7 @@ def differing(table: DataFrame, pairs: list[tuple[str, str]], bits: int = BITS)
             dealt = dealt.join(failed.groupBy(*ROW).agg(F.collect_set("pair").alias("_again")).hint("shuffle_hash"), ROW)
         both = F.array(*[F.struct(F.lit(i).alias("pair"), F.lit(sign).cast("long").alias("sign"), F.col(name).alias("keys"), F.greatest(F.size(a), F.size(b)).alias("most")) for i, (a, b) in enumerate(pairs) for sign, name in ((1, a), (-1, b))])
         versions = dealt.select(*ROW, F.explode(both if failed is None else F.filter(both, lambda v: F.array_contains("_again", v["pair"]))).alias("_v"))
-        size = F.lit(bits) if failed is None else F.greatest(F.lit(bits), F.ceil(F.log2(2.0 * F.greatest(F.col("_v.most"), F.lit(1)))).cast("int"))
+        size = F.lit(bits) if failed is None else F.greatest(F.lit(bits), F.ceil(F.log2(4.0 * F.greatest(F.col("_v.most"), F.lit(1)))).cast("int"))
         outcome = settle(peel(sketch(versions.select(*ROW, "_v.pair", "_v.sign", size.alias("_bits"), F.explode("_v.keys").alias("key")), by), by), "peeled")
         done.append(outcome.filter("left = 0").select(*by, F.col("found").alias("differing")))
         failed, bits = outcome.filter("left > 0").select(*by), bits + GROW_BITS
@@ -100,7 +100,7 @@ def differing(table: DataFrame, pairs: list[tuple[str, str]], bits: int = BITS)
 
 def followed(docs: DataFrame, derive: Callable[[DataFrame], DataFrame] = lambda df: df) -> DataFrame:
     """docs (doc_id, text) and what derive adds, with ROW and next: the next document in descending doc_id, as a struct."""
-    width = max(2, ceil(sqrt(4 * partitions(docs.sparkSession))))
+    width = max(2, ceil(sqrt(16 * partitions(docs.sparkSession))))
     share = F.array(*[F.lit(i / width) for i in range(1, width)])
     above = lambda bounds, x: F.size(F.filter(bounds, lambda b: b >= x)).cast("long")
     known = lambda df: df.withColumn("_id", F.coalesce("doc_id", F.lit(FIRST_ID)))
