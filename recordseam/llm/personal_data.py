@@ -101,11 +101,13 @@ def nodes_of(texts: pa.Array) -> Nodes:
     first = np.flatnonzero(inside & (~before | edge))
     after = np.r_[inside[1:], False] if len(data) else inside
     last = np.flatnonzero(inside & (~after | np.r_[edge[1:], True])) + 1 if len(data) else first
-    wanted = np.r_[0, np.cumsum((data == 64) | ((data >= 48) & (data <= 57)))]
+    wanted = np.zeros(len(data) + 1, np.int32)
+    np.cumsum((data == 64) | ((data >= 48) & (data <= 57)), out=wanted[1:])
     has = wanted[last] > wanted[first]
     doc_of = np.searchsorted(offsets, first, side="right") - 1
     place = np.arange(len(first)) - np.searchsorted(first, offsets[:-1])[doc_of]
-    chars = np.r_[0, np.cumsum((data & 0xC0) != 0x80)]
+    chars = np.zeros(len(data) + 1, np.int32)
+    np.cumsum((data & 0xC0) != 0x80, out=chars[1:])
     first, last, doc_of, place = first[has], last[has], doc_of[has], place[has]
     base = chars[offsets[:-1]][doc_of] if len(doc_of) else np.zeros(0, np.int64)
     raw = data.tobytes()
@@ -243,7 +245,7 @@ def train(docs: DataFrame, most: int = MOST_DOCS) -> Field:
 
     def label(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 1 << 20):
                 texts = utf8(part.column("text"))
                 nodes = nodes_of(texts)
                 found = covered(nodes, [base_spans(t) for t in texts.to_pylist()])
@@ -268,7 +270,7 @@ def find(docs: DataFrame, field: Field) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 1 << 20):
                 column = utf8(part.column("text"))
                 texts = column.to_pylist()
                 base = [base_spans(t) for t in texts]
