@@ -4,9 +4,9 @@ Grades: 0 toxic, 1 poor, 2 good. One weight vector over hashed text features giv
 chance of a grade of at most k is logistic(theta_k - s) with rising thresholds. Out come the expected grade and
 the tail chances P(grade >= 1) and P(grade >= 2); a document is kept where the latter is ``KEEP`` or more.
 
-Features (present or not): each different word of a text, lower-cased and without marks at its
-ends; its first four, five and six letters, for words that are built on a stem; the kind of its marks; and a few steps of whole-text figures (share of upper-case words, of
-words with marks, of different words; size). They are hashed to ``BITS`` bits. Only features that
+Features (present or not): each different word of a text in lower case; its first four, five and six
+bytes, for words that are built on a stem; runs of marks; and a few steps of whole-text figures (shares of capitals,
+of marks, of marked words, of different words; size). They are hashed to ``BITS`` bits. Only features that
 occur in at least ``LEAST`` training texts get a weight.
 
 The model is fitted on at most ``MOST_TRAIN`` labelled documents, the first by a hash of doc_id: this bound is a
@@ -19,68 +19,61 @@ empty table gives an empty table; columns named like ours are replaced, all othe
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import documents
-from .text import coded, slices, utf8, words_of
+from .text import MARKS, coded, release, slices, spread, utf8, words_of
 
 BITS, LEAST, MOST_TRAIN, KEEP, GRADES, STEMS = 20, 8, 5000, 0.5, 3, (4, 5, 6)
 OWN = ("score", "expected_grade", "p_at_least_1", "p_at_least_2", "kept")
-_ENDS = re.compile(r"^(\W*)(.*?)(\W*)$", re.S)
-
-
-def _hash(kind: str, what: str) -> int:
-    return xxhash.xxh32_intdigest(f"{kind}:{what}".encode("utf-8", "surrogatepass")) & ((1 << BITS) - 1)
-
-
-def _word(word: str) -> tuple[int, ...]:
-    """Whether a word is in upper case, whether it has two or more marks, and features (-1: none): word, stems, marks."""
-    before, core, after = _ENDS.match(word).groups()
-    marks, low = before + after, core.lower()
-    stems = [_hash("stem", low[:n]) if len(low) > n else -1 for n in STEMS]
-    return len(core) > 1 and core.isupper(), len(marks) > 1, _hash("word", low) if low else -1, *stems, _hash("marks", marks[:4]) if marks else -1
-
-
-class Featuriser:
-    def __init__(self, most: int = 400_000):
-        self.known: dict[str, int] = {}
-        self.rows: list[tuple[int, ...]] = []
-        self.most = most
-
-    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """(text, feature) pairs, each once, sorted by text."""
-        words, counts = words_of(texts)
-        index, values = coded(words)
-        values = values.to_pylist()
-        if len(self.known) > self.most:
-            self.known, self.rows = {}, []
-        for w in values:
-            if w not in self.known:
-                self.known[w] = len(self.rows)
-                self.rows.append(_word(w))
-        rows = np.array([self.rows[self.known[w]] for w in values], np.int64).reshape(-1, 4 + len(STEMS))
-        doc = np.repeat(np.arange(len(texts)), counts)
-        per = np.maximum(counts, 1)
-        once = np.unique(doc * (len(values) or 1) + index)
-        different = np.bincount(once // (len(values) or 1), minlength=len(texts))
-        which, of = once % (len(values) or 1), once // (len(values) or 1)
-        upper = np.bincount(doc, rows[index, 0], len(texts)) / per
-        marked = np.bincount(doc, rows[index, 1], len(texts)) / per
-        figures = {"upper": upper * 10, "marked": marked * 10, "different": different / per * 20, "size": np.log2(per) * 2}
-        table = np.array([[_hash(name, str(k)) for k in range(64)] for name in figures])
-        extra = np.stack([table[i][np.minimum(v, 63).astype(int)] for i, v in enumerate(figures.values())], 1)
-        doc_of = np.concatenate([np.tile(of, rows.shape[1] - 2), np.repeat(np.arange(len(texts)), len(figures))])
-        feature = np.concatenate([rows[which, 2:].T.ravel(), extra.ravel()])
-        pair = np.unique((doc_of << BITS | feature)[feature >= 0])
-        return pair >> BITS, pair & ((1 << BITS) - 1)
+_PRIME = 0x9FB21C651E98DF25
+_MARK = np.zeros(256, bool)
+_MARK[list(MARKS)] = True
+
+
+def _hashes(data: np.ndarray, starts: np.ndarray, lengths: np.ndarray, salt: int) -> np.ndarray:
+    """Features of the byte strings at starts, hashed with a salt."""
+    if not len(starts):
+        return np.zeros(0, np.int64)
+    at = spread(starts, lengths)
+    inside = at - np.repeat(starts, lengths)
+    powers = np.multiply.accumulate(np.full(int(lengths.max()) + 1, _PRIME, np.uint64))
+    total = np.zeros(len(starts), np.uint64)
+    some = lengths > 0
+    total[some] = np.add.reduceat((data[at].astype(np.uint64) + np.uint64(1)) * powers[inside], (np.cumsum(lengths) - lengths)[some])
+    total = (total ^ np.uint64(salt * 0x9E3779B9)) * np.uint64(_PRIME)
+    return (total >> np.uint64(64 - BITS)).astype(np.int64)
+
+
+def text_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(text, feature) pairs, each once, sorted by text."""
+    n = len(texts)
+    words, counts = words_of(texts, cut=True, lower=True)
+    index, values = coded(words)
+    offsets, data = np.frombuffer(values.buffers()[1], np.int64)[values.offset : values.offset + len(values) + 1], np.frombuffer(values.buffers()[2] or b"\0", np.uint8)
+    starts, lengths = offsets[:-1], np.diff(offsets)
+    mark = _MARK[data[starts]] if len(starts) else np.zeros(0, bool)
+    kinds = [np.where(mark, _hashes(data, starts, np.minimum(lengths, 4), 1), _hashes(data, starts, lengths, 2))]
+    kinds += [np.where(~mark & (lengths > k), _hashes(data, starts, np.minimum(lengths, k), k), -1) for k in STEMS]
+    doc, per, width = np.repeat(np.arange(n), counts), np.maximum(counts, 1), max(1, len(values))
+    once = np.unique(doc * width + index)
+    of, which = once // width, once % width
+    ends = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + n + 1] if n else np.zeros(1, np.int64)
+    raw = np.frombuffer(texts.buffers()[2] or b"", np.uint8)[ends[0] : ends[-1]]
+    share = lambda what: np.diff(np.r_[0, np.cumsum(what, dtype=np.int64)][ends - ends[0]]) / np.maximum(np.diff(ends), 1)
+    marked = np.bincount(doc, (mark & (lengths > 1))[index], n) / per if len(doc) else np.zeros(n)
+    figures = [share((raw >= 65) & (raw <= 90)) * 20, share(_MARK[raw]) * 20, marked * 20, np.bincount(of, minlength=n) / per * 20, np.log2(per) * 2]
+    facts = np.stack([(i * 64 + np.minimum(v, 63).astype(np.int64) + 1) * 7919 & ((1 << BITS) - 1) for i, v in enumerate(figures)], 1)
+    features = np.concatenate([*(k[which] for k in kinds), facts.ravel()])
+    doc_of = np.concatenate([np.tile(of, len(kinds)), np.repeat(np.arange(n), len(figures))])
+    pair = np.unique((doc_of << BITS | features)[features >= 0])
+    return pair >> BITS, pair & ((1 << BITS) - 1)
 
 
 def _logistic(x: np.ndarray) -> np.ndarray:
@@ -142,10 +135,9 @@ def training_rows(docs: DataFrame, labels: DataFrame, most: int = MOST_TRAIN) ->
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(sample), "doc_id")
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        make = Featuriser()
         for batch in batches:
-            for part in slices(batch, "text"):
-                doc, feature = make(utf8(part.column("text")))
+            for part in slices(batch, "text", 2 << 20):
+                doc, feature = text_features(utf8(part.column("text")))
                 cuts = np.searchsorted(doc, np.arange(part.num_rows + 1))
                 rows = [feature[a:b].astype("<i4").tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("grade"), pa.array(rows, pa.binary())], ["doc_id", "grade", "features"])
@@ -164,13 +156,14 @@ def score(docs: DataFrame, model: Ordinal, keep: float = KEEP) -> DataFrame:
     weights, thresholds = model.weights.astype(np.float32), model.thresholds
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        make, ordinal = Featuriser(), Ordinal(weights, thresholds)
+        ordinal = Ordinal(weights, thresholds)
         for batch in batches:
-            for part in slices(batch, "text"):
-                s = ordinal.scores(*make(utf8(part.column("text"))), part.num_rows)
+            for part in slices(batch, "text", 2 << 20):
+                s = ordinal.scores(*text_features(utf8(part.column("text"))), part.num_rows)
                 tails = ordinal.tails(s)
                 more = [pa.array(x) for x in (s, tails.sum(1), *tails.T, tails[:, -1] >= keep)]
                 yield pa.RecordBatch.from_arrays([*part.columns, *more], [*part.schema.names, *OWN])
+        release()
 
     from pyspark.sql.types import BooleanType, DoubleType, StructField, StructType
 
