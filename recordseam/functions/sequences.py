@@ -177,7 +177,7 @@ def measured(node: Node, gap_weight: str = "runs") -> Node:
     n, real = len(node.ids), real_starts(node.starts, len(node.ids))
     gaps = tuple((a + n, b - a - n) for a, b in zip(real, real[1:], strict=False) if b > a + n)
     noise = len(gaps) if gap_weight == "runs" else sum(size for _, size in gaps)
-    return replace(node, real_starts=real, gaps=gaps, valid_rate=len(real) / (len(real) + noise))
+    return replace(node, real_starts=real, gaps=gaps, valid_rate=len(real) / max(1, len(real) + noise))
 
 
 def power_root(ids: Ids) -> Ids:

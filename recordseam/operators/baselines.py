@@ -54,6 +54,17 @@ def cluster_patterns(pages: DataFrame, eps: float = 0.1, min_paths: int = 2, opt
     return per_row(pages, PATTERNS, of, "page_id", "html")
 
 
+def segment_patterns(pages: DataFrame, max_span: int = 5, max_dist: float = 0.3, opts: MinerOptions = DEFAULT) -> DataFrame:
+    """The first segment of each run as its pattern."""
+
+    def of(page_id, page):
+        found = elements(page, opts)
+        seq, _ = numbered([e.path for e in found])
+        return ((page_id, n, list(r.pattern), len(r.spans), r.text_len) for n, r in enumerate(baselines.segment_regions(found, seq, max_span, max_dist), 1))
+
+    return per_row(pages, PATTERNS, of, "page_id", "html")
+
+
 def corpus_path_clusters(similarities: DataFrame, k: int = 4) -> DataFrame:
     """Clusters of a corpus-wide path similarity (path_a, path_b, sim) by power iteration: id, cluster. For whole sites, where no matrix fits."""
     from pyspark.ml.clustering import PowerIterationClustering

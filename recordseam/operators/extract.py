@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from recordseam.functions import sequences
 
@@ -45,7 +46,7 @@ def usability(gap: Column, ids: Column) -> Column:
     return F.when((n == 0) | (x == 0), 0.0).otherwise(lcs_length(gap, ids) / F.greatest(n, x))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def usability_udf(gap: pd.Series, ids: pd.Series) -> pd.Series:
     return pd.Series([sequences.usability(list(g), list(p)) for g, p in zip(gap, ids, strict=True)], dtype="float64")
 

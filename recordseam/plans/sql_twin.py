@@ -72,6 +72,11 @@ def _text(x: str) -> str:
     return f"array_to_string(list_transform({x}, lambda v: chr((57344 + v)::int)), '')"
 
 
+def short_text(x: str) -> str:
+    """Ids below 94 as one byte each, for functions that count bytes."""
+    return f"array_to_string(list_transform({x}, lambda v: chr((33 + v)::int)), '')"
+
+
 def _measured(name: str, of: str, seqs: str = "seqs") -> str:
     """CTE with real_occ, real_starts, gap texts and valid rate of (page_id, ns)."""
     return f"""
@@ -82,14 +87,14 @@ def _measured(name: str, of: str, seqs: str = "seqs") -> str:
   (len(pc) - 1) / (len(pc) - 1 + len(list_filter(pc[2:len(pc) - 1], lambda x: x <> ''))) as valid_rate from {name}0)"""
 
 
-def refined(seqs: str = "seqs", rate: float = 0.75, strict: bool = False, min_occ: int = 2) -> str:
+def refined(seqs: str = "seqs", rate: float = 0.75, strict: bool = False, min_occ: int = 2, repeating: bool = True) -> str:
     """CTEs f_node, f_real, f_gap, f_rep, f_tree after nodes: what each filter leaves."""
     gap = "n_gaps = 0" if strict else f"valid_rate >= {rate}"
     return f"""
 f_node as (select * from nodes where occ >= {min_occ} and len(list_distinct(ns)) >= 2 and len(ns) <= 40),{_measured("f_meas", "f_node", seqs)},
 f_real as (select * from f_meas where real_occ >= {min_occ}),
 f_gap as (select * from f_real where {gap}),
-f_rep as (select * from f_gap where len(list_filter(range(1, len(ns) // 2 + 1), lambda d: len(ns) % d = 0 and ns[1:len(ns) - d] = ns[d + 1:len(ns)])) = 0),
+f_rep as (select * from f_gap where len(list_filter(range(1, len(ns) // 2 + 1), lambda d: len(ns) % d = 0 and ns[1:len(ns) - d] = ns[d + 1:len(ns)])) = 0 or {not repeating}),
 f_turn as (select distinct page_id, case when ns[1] = list_min(ns) then ns else ns[len(ns) - list_position(list_reverse(ns), list_min(ns)) + 1:len(ns)] || ns[1:len(ns) - list_position(list_reverse(ns), list_min(ns))] end as ns from f_rep),{_measured("f_again", "f_turn", seqs)},
 f_tree as (select * from f_again where real_occ >= {min_occ})"""
 
@@ -97,8 +102,10 @@ f_tree as (select * from f_again where real_occ >= {min_occ})"""
 REGIONS = """
 ranked as (select *, real_starts[1] as start_pos, real_starts[-1] + len(ns) - 1 as end_pos,
   row_number() over (partition by page_id order by -real_occ * len(ns), -valid_rate, len(ns), real_starts[1], ns) as rk from f_tree),
-regions as (select *, row_number() over (partition by page_id order by rk) as region_id from ranked r
-  where not exists (select 1 from ranked b where b.page_id = r.page_id and b.rk < r.rk and b.start_pos <= r.end_pos and r.start_pos <= b.end_pos))"""
+picked0 as (select page_id, list_reduce(list_prepend([]::bigint[], list([start_pos, end_pos, rk]::bigint[] order by rk)), lambda acc, x:
+  case when len(acc) < 30 and len(list_filter(range(0, len(acc) // 3), lambda k: acc[3 * k + 1] <= x[2] and x[1] <= acc[3 * k + 2])) = 0 then acc || x else acc end) as acc from ranked group by page_id),
+picked as (select page_id, unnest(range(1, len(acc) // 3 + 1)) as region_id, acc from picked0),
+regions as (select r.*, p.region_id from ranked r join picked p on r.page_id = p.page_id and r.rk = p.acc[3 * p.region_id])"""
 
 #: Stretches between matches, with the longest common subsequence by a fold over rows of the usual table.
 GAPS = """

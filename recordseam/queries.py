@@ -286,13 +286,13 @@ def exact_records(spark, d):
 
 
 NOISY = """
-cut as (select page_id, url, html as whole, string_split(html, '</li>') as parts from pages where html is not null),
-drawn as (select page_id, url, parts, list_transform(range(0, len(parts)), lambda i: [{one}, {two}]) as luck from cut),
-noisy as (select page_id, url, array_to_string(list_transform(range(1, len(parts) + 1), lambda i:
+cut as (select *, string_split(html, '</li>') as parts from {source} where html is not null),
+drawn as (select cut.*, list_transform(range(0, len(parts)), lambda i: [{one}, {two}]) as luck from cut),
+noisy as (select page_id, url, case when not ({where}) then html else array_to_string(list_transform(range(1, len(parts) + 1), lambda i:
   case when i = len(parts) then parts[i] when luck[i][1] >= {rate} then parts[i] || '</li>'
     when luck[i][2] % 5 = 3 then regexp_replace(parts[i], '<a [^>]*>([^<]*)</a>$', '\\1') || '</li>'
     when luck[i][2] % 5 = 4 then regexp_replace(parts[i], '(<a [^>]*>[^<]*</a>)$', '\\1\\1') || '</li>'
-    else parts[i] || '</li>' || ({kinds})[luck[i][2] % 5 + 1] end), '') as html from drawn)"""
+    else parts[i] || '</li>' || ({kinds})[luck[i][2] % 5 + 1] end), '') end as html from drawn)"""
 
 
 def _draw(salt: int, seed: int = 1) -> str:
@@ -300,9 +300,9 @@ def _draw(salt: int, seed: int = 1) -> str:
     return f"((({x} * {x} + 12345 * {x} + 6789) % 1000003) % 1000)"
 
 
-def noisy_sql(rate: float, seed: int = 1) -> str:
+def noisy_sql(rate: float, seed: int = 1, source: str = "pages", where: str = "true") -> str:
     kinds = "[" + ", ".join(f"'{n}'" for n in workloads.NOISE) + "]"
-    return NOISY.format(one=_draw(1, seed), two=_draw(2, seed), rate=int(rate * 1000), kinds=kinds)
+    return NOISY.format(source=source, where=where, one=_draw(1, seed), two=_draw(2, seed), rate=int(rate * 1000), kinds=kinds)
 
 
 def noisy_mined(rate: float) -> str:
@@ -410,3 +410,336 @@ def site_templates(spark, d):
 def template_records(spark, d):
     p = pages(spark, d)
     return _records(pipeline.apply_templates(p, pipeline.site_templates(p)))
+
+
+# --- accuracy
+
+
+def keys_sql(pages_: str) -> str:
+    """CTEs truth and found (page_id, record_key) after records."""
+    text, href = sql_twin.decoded(sql_twin.trimmed("regexp_extract(x, '\">([^<]*)</a>', 1)")), sql_twin.decoded("regexp_extract({}, 'href=\"([^\"]*)\"', 1)")
+    return f"""
+truth as (select page_id, {href.format('x')} || '|' || {text} as record_key from (select page_id, unnest(regexp_extract_all(html, '<li><a href="[^"]*">[^<]*</a>')) as x from {pages_})),
+links as (select r.page_id, r.region_id, r.record_no, arg_min({href.format('el.head')} || '|' || coalesce(said.text, ''), el.pos) as record_key from records r
+  join el on el.page_id = r.page_id and el.pos between r.start_pos and r.end_pos and el.path like '%/a' and el.head like '% href=%'
+  left join said on said.page_id = el.page_id and said.pos = el.pos group by all),
+found as (select page_id, record_key from links),
+confusion as (select coalesce(t.page_id, f.page_id) as page_id, sum(least(coalesce(t.n, 0), coalesce(f.n, 0)))::bigint as tp, sum(greatest(coalesce(f.n, 0) - coalesce(t.n, 0), 0))::bigint as fp, sum(greatest(coalesce(t.n, 0) - coalesce(f.n, 0), 0))::bigint as fn
+  from (select page_id, record_key, count(*) as n from truth group by all) t full join (select page_id, record_key, count(*) as n from found group by all) f on t.page_id = f.page_id and t.record_key = f.record_key group by 1)"""
+
+
+SCORE = "sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn, round(sum(tp) / (sum(tp) + sum(fp)), 6) as precision, round(sum(tp) / (sum(tp) + sum(fn)), 6) as recall"
+
+
+def scored(confusion: DataFrame, *by: str) -> DataFrame:
+    out = measures.precision_recall(confusion, *by)
+    return out.select(*by, "tp", "fp", "fn", F.round("precision", 6).alias("precision"), F.round("recall", 6).alias("recall"))
+
+
+METHODS: dict[str, Callable[[DataFrame], DataFrame]] = {
+    "miner": pipeline.extract_records,
+    "miner, edges": lambda p: pipeline.extract_records(p, replace(OPTS, edges=True)),
+    "miner, strict": lambda p: pipeline.extract_records(p, replace(OPTS, strict=True, tolerant=False)),
+    "clustering": baselines.baseline_clustering,
+    "segments": baselines.baseline_segments,
+}
+
+
+def confusion_of(p: DataFrame, method: str = "miner") -> DataFrame:
+    return measures.record_confusion(workloads.truth_records(p), extract.record_key(METHODS[method](p)))
+
+
+def noisy_scored(rate: float, select: str) -> str:
+    chain = sql_twin.chain(noisy_sql(rate), sql_twin.sequences("noisy"), sql_twin.nodes(), sql_twin.refined(), sql_twin.REGIONS, sql_twin.GAPS, sql_twin.RECORDS, keys_sql("noisy"))
+    return chain + select
+
+
+@query("precision_recall_clean", sql_twin.mined()[:-1] + "," + keys_sql("pages") + f"select {SCORE} from confusion")
+def precision_recall_clean(spark, d):
+    return scored(confusion_of(pages(spark, d)))
+
+
+@query("precision_recall", noisy_scored(NOISE_RATE, f"select {SCORE} from confusion"))
+def precision_recall(spark, d):
+    return scored(confusion_of(noisy_pages(spark, d)))
+
+
+SITE = f"""
+named as (select *, {HOST} as host from pages),
+paged as (select *, row_number() over (partition by host order by page_id) as page_rank from named),
+hosts as (select host, row_number() over (order by count(*) desc, host) as host_rank from named group by host),
+site as (select * from paged join hosts using (host) where host_rank between {{0}} and {{1}} and page_rank <= 5)"""
+
+
+def site_scored(select: str, where: str = "page_rank = 1", first: int = 1, last: int = 15, rate: float = NOISE_RATE) -> str:
+    return sql_twin.chain(SITE.format(first, last), noisy_sql(rate, source="site", where=where), sql_twin.sequences("noisy"), sql_twin.nodes(), sql_twin.refined(), sql_twin.REGIONS, sql_twin.GAPS, sql_twin.RECORDS, keys_sql("noisy")) + select
+
+
+def site_pages(spark, d, first: int = 1, last: int = 15, everywhere: bool = False, rate: float = NOISE_RATE) -> DataFrame:
+    """15 hosts of 5 pages, noisy on their first pages or everywhere."""
+    chosen = workloads.site_pages(pages(spark, d), first, last)
+    return workloads.inject_noise(chosen, rate, where=None if everywhere else F.col("page_rank") == 1)
+
+
+def by_rank(p: DataFrame, method: str = "miner") -> DataFrame:
+    return confusion_of(p, method).join(p.select("page_id", "host", "page_rank"), "page_id")
+
+
+TOP = "select k, " + SCORE + " from confusion join site using (page_id), (select unnest(range(1, 6)) as k) where page_rank <= k group by k"
+
+
+@query("precision_recall_topk", site_scored(TOP))
+def precision_recall_topk(spark, d):
+    p = by_rank(site_pages(spark, d))
+    return scored(p.withColumn("k", F.explode(F.sequence(F.col("page_rank").cast("long"), F.lit(5).cast("long")))), "k")
+
+
+@query("precision_recall_topk_noisy_everywhere", site_scored(TOP, "true", 16, 30))
+def precision_recall_topk_noisy_everywhere(spark, d):
+    p = by_rank(site_pages(spark, d, 16, 30, True))
+    return scored(p.withColumn("k", F.explode(F.sequence(F.col("page_rank").cast("long"), F.lit(5).cast("long")))), "k")
+
+
+@query("precision_recall_by_rank", site_scored("select page_rank, " + SCORE + " from confusion join site using (page_id) group by page_rank"))
+def precision_recall_by_rank(spark, d):
+    return scored(by_rank(site_pages(spark, d)).withColumn("page_rank", F.col("page_rank").cast("long")), "page_rank")
+
+
+@query("confusion_by_host", site_scored("select host, sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn from confusion join site using (page_id) where page_rank = 1 group by host"))
+def confusion_by_host(spark, d):
+    return scored(by_rank(site_pages(spark, d)).filter("page_rank = 1"), "host").select("host", "tp", "fp", "fn")
+
+
+def _baseline(f):
+    return lambda spark, d: _records(f(pages(spark, d)))
+
+
+query("baseline_segments")(_baseline(baselines.baseline_segments))
+query("baseline_clustering")(_baseline(baselines.baseline_clustering))
+
+
+@query(
+    "baseline_segments_span_1",
+    sql_twin.chain(sql_twin.sequences()) + """, kid as (select e.page_id, e.pos, e.path, regexp_replace(e.path, '/[^/]*$', '') as up, (select max(p.pos) from el p where p.page_id = e.page_id and p.pos < e.pos and p.path = regexp_replace(e.path, '/[^/]*$', '')) as parent,
+      coalesce((select min(n.pos) from el n where n.page_id = e.page_id and n.pos > e.pos and len(string_split(n.path, '/')) <= len(string_split(e.path, '/'))), (select max(pos) + 1 from el m where m.page_id = e.page_id)) as stop from el e where e.path like '%/%'),
+    seg as (select k.*, array_to_string(list_transform(q.seq[k.pos:k.stop - 1], lambda v: chr((33 + v)::int)), '') as t from kid k join seqs q using (page_id)),
+    near as (select *, lead(t) over w as after from seg window w as (partition by page_id, parent order by pos))
+    select page_id, count(*) as pairs, count(*) filter (levenshtein(t, after) <= 0.3 * greatest(length(t), length(after))) as near from near where after is not null and greatest(length(t), length(after)) <= 120 group by page_id""",
+)
+def baseline_segments_span_1(spark, d):
+    """Neighbouring siblings and how many of them are alike, the comparison the segment baseline rests on."""
+    from recordseam.functions.baselines import children
+    from recordseam.functions.markup import elements, numbered
+    from recordseam.functions.sequences import edit_distance
+
+    def of(page_id, page):
+        found = elements(page)
+        seq, _ = numbered([e.path for e in found])
+        below, ends = children(found)
+        pairs = [(seq[a - 1 : ends[a]], seq[b - 1 : ends[b]]) for up, kids in below.items() if up for a, b in zip(kids, kids[1:], strict=False)]
+        pairs = [(x, y) for x, y in pairs if max(len(x), len(y)) <= 120]
+        if pairs:
+            yield page_id, len(pairs), sum(edit_distance(x, y) <= 0.3 * max(len(x), len(y)) for x, y in pairs)
+
+    return dom.per_row(pages(spark, d), "page_id long, pairs long, near long", of, "page_id", "html")
+
+
+STANDARD = "select page_id, list(path_id order by first_pos) as std from dict where path in ('html/body/nav/ul/li', 'html/body/nav/ul/li/a') group by page_id"
+SIMILAR = f""", std as ({STANDARD}), hits as (select page_id, region_id, count(*) as n from links group by all),
+ best as (select page_id, arg_max(region_id, n * 1000 - region_id) as region_id from hits group by page_id),
+ answer as (select s.page_id, s.std, coalesce(g.ns, []) as ns from std s left join best using (page_id) left join regions g using (page_id, region_id)),
+ sim as (select page_id, round((len(std) - levenshtein({sql_twin.short_text("std")}, {sql_twin.short_text("ns")})) / len(std), 6) as similarity from answer)"""
+FIRST = site_scored("", "true", 1, 30).replace("page_rank <= 5", "page_rank <= 1").rstrip()
+
+
+PATTERNS: dict[str, Callable[[DataFrame], DataFrame]] = {
+    **{m: (lambda p, o=o: pipeline.mine_regions(p, o)) for m, o in (("miner", OPTS), ("miner, edges", replace(OPTS, edges=True)), ("miner, strict", replace(OPTS, strict=True, tolerant=False)))},
+    "clustering": baselines.cluster_patterns,
+    "segments": baselines.segment_patterns,
+}
+
+
+def answers(p: DataFrame, method: str = "miner") -> DataFrame:
+    """page_id, region_id, standard, found, similarity: the region with most linked records is a page's answer, held against the ids of the list's items and links."""
+    s = dom.page_sequence(p).select("page_id", "paths")
+    standard = s.select("page_id", F.filter(F.transform("paths", lambda x, i: F.when(x.isin("html/body/nav/ul/li", "html/body/nav/ul/li/a"), i + 1)), lambda i: i.isNotNull()).alias("standard"))
+    linked = METHODS[method](p).filter(F.exists("fields", lambda f: f["path"].endswith("/a") & F.element_at(f["attrs"], "href").isNotNull()))
+    hits = linked.groupBy("page_id", "region_id").agg(F.count(F.lit(1)).alias("n"))
+    best = hits.groupBy("page_id").agg(F.max_by("region_id", F.struct("n", -F.col("region_id"))).alias("region_id"))
+    named = best.join(PATTERNS[method](p).select("page_id", "region_id", "pattern"), ["page_id", "region_id"])
+    answer = standard.join(named, "page_id", "left").select("page_id", "region_id", "standard", F.coalesce("pattern", F.array().cast("array<int>")).alias("found"))
+    return measures.pattern_similarity(answer)
+
+
+def first_pages(spark, d, rate: float = NOISE_RATE) -> DataFrame:
+    """The first pages of 30 hosts, noisy."""
+    return workloads.inject_noise(workloads.site_pages(pages(spark, d), 1, 30, 1), rate)
+
+
+def answered(p: DataFrame, method: str = "miner") -> DataFrame:
+    """Confusion of the records of each page's answer, where its pattern is similar enough; other pages give no records."""
+    good = answers(p, method).filter(F.col("similarity") >= OPTS.pattern_ts).select("page_id", "region_id")
+    return measures.record_confusion(workloads.truth_records(p), extract.record_key(METHODS[method](p).join(good, ["page_id", "region_id"])))
+
+
+def _all(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+@query("table_of_methods")
+def table_of_methods(spark, d):
+    """The methods on all pages with some noise and on the noisy first pages of sites: all records found, and records of answers that are similar enough."""
+    inputs = (("all pages", noisy_pages(spark, d, 0.05)), ("first pages", first_pages(spark, d)))
+    return _all([scored(f(p, m)).select(F.lit(name).alias("workload"), F.lit(rule).alias("records"), F.lit(m).alias("method"), "tp", "fp", "fn", "precision", "recall") for name, p in inputs for rule, f in (("all", confusion_of), ("answers", answered)) for m in METHODS])
+
+
+@query("methods_by_rank")
+def methods_by_rank(spark, d):
+    p = site_pages(spark, d)
+    ranks = p.select("page_id", "page_rank")
+    return _all([scored(answered(p, m).join(ranks, "page_id"), "page_rank").withColumn("method", F.lit(m)) for m in ("miner", "clustering", "segments")])
+
+
+@query("pattern_similarity", FIRST + SIMILAR + "\nselect page_id, similarity from sim")
+def pattern_similarity(spark, d):
+    return answers(first_pages(spark, d)).select("page_id", F.round("similarity", 6).alias("similarity"))
+
+
+@query("pattern_ok_share", FIRST + SIMILAR + "\nselect count(*) as pages, count(*) filter (similarity >= 0.5) as ok, count(*) filter (similarity < 0.5) as below_half, count(*) filter (similarity > 0.75) as above_three_quarters from sim")
+def pattern_ok_share(spark, d):
+    return measures.pattern_ok(answers(first_pages(spark, d)))
+
+
+@query("pattern_ok_by_method")
+def pattern_ok_by_method(spark, d):
+    rates = (0.1, 0.2, 0.4)
+    both = [answers(first_pages(spark, d, r), m).select(F.lit(r).alias("rate"), F.lit(m).alias("method"), "similarity") for r in rates for m in ("miner", "clustering")]
+    return measures.pattern_ok(_all(both), "rate", "method")
+
+
+SWEEP = (0.0, 0.2, 0.4, 0.6)
+
+
+@query("noise_sweep", " union all ".join(f"select {r} as rate, * from ({noisy_scored(r, f'select {SCORE} from confusion')})" for r in SWEEP))
+def noise_sweep(spark, d):
+    out = None
+    for r in SWEEP:
+        row = scored(confusion_of(noisy_pages(spark, d, r))).select(F.lit(r).alias("rate"), "tp", "fp", "fn", "precision", "recall")
+        out = row if out is None else out.unionByName(row)
+    return out.withColumn("rate", F.col("rate").cast("decimal(2,1)"))
+
+
+@query("threshold_sweep")
+def threshold_sweep(spark, d):
+    """Records against the valid rate, the usability threshold and the longest pattern."""
+    p, out = noisy_pages(spark, d), None
+    grid = [("valid_rate", v) for v in (0.5, 0.6, 0.75, 0.9, 1.0)] + [("usability", v) for v in (0.3, 0.5, 0.7, 0.9)] + [("max_len", v) for v in (10, 20, 39, 40, 80)]
+    truth = workloads.truth_records(p)
+    for name, v in grid:
+        rows = scored(measures.record_confusion(truth, extract.record_key(pipeline.extract_records(p, replace(OPTS, **{name: v})))))
+        rows = rows.select(F.lit(name).alias("option"), F.lit(float(v)).alias("value"), "tp", "fp", "fn", "precision", "recall")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def _left(**kw) -> str:
+    return "select count(*) from (" + sql_twin.chain(sql_twin.sequences(), sql_twin.nodes(), sql_twin.refined(**kw)) + "select * from {0})"
+
+
+@query(
+    "filter_ablation",
+    f"select 'all' as variant, ({_left().format('f_tree')}) as patterns union all select 'without gap', ({_left(rate=0.0).format('f_tree')}) union all select 'without tree', ({_left().format('f_rep')})"
+    f" union all select 'without repeating', ({_left(repeating=False).format('f_tree')}) union all select 'strict', ({_left(strict=True).format('f_tree')}) union all select 'three', ({_left(min_occ=3).format('f_tree')})",
+)
+def filter_ablation(spark, d):
+    s, out = seqs(spark, d), None
+    drop = lambda name: replace(OPTS, filters=tuple(f for f in OPTS.filters if f != name))
+    for name, opts in {"all": OPTS, "without gap": drop("gap"), "without tree": drop("tree"), "without repeating": drop("repeating"), "strict": replace(OPTS, strict=True), "three": replace(OPTS, min_occ=3)}.items():
+        row = pipeline.refined_patterns(s, opts).agg(F.count(F.lit(1)).alias("patterns")).select(F.lit(name).alias("variant"), "patterns")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query(
+    "observation_report",
+    M + """select (select count(*) from src) as pages, count(distinct page_id) as pages_with_regions, (select max(n) from (select count(*) as n from regions group by page_id)) as most_regions, count(*) as regions, min(real_occ) as least_records,
+    min(len(list_distinct(ns))) as least_distinct, max(len(ns)) as longest, 0::bigint as meeting, round(avg((end_pos - start_pos + 1 - real_occ * len(ns)) / (end_pos - start_pos + 1)), 6) as mean_noise from regions""",
+)
+def observation_report(spark, d):
+    p = pages(spark, d)
+    found = measures.observation_report(pipeline.mine_regions(p), p)
+    return found.select(*[F.col(c).cast("long").alias(c) for c in ("pages", "pages_with_regions", "most_regions", "regions", "least_records", "least_distinct", "longest", "meeting")], "mean_noise")
+
+
+@query("cost_profile", N + """select count(*) as pages, max(n) as longest, sum(nodes)::bigint as nodes, sum(starts)::bigint as starts, round(regr_slope(nodes, n), 6) as nodes_slope, round(regr_slope(starts, n), 6) as starts_slope, round(corr(starts, n), 6) as starts_corr
+    from (select page_id, count(*) as nodes, sum(occ) as starts from nodes group by page_id) join (select page_id, len(seq) as n from seqs) using (page_id)""")
+def cost_profile(spark, d):
+    s = seqs(spark, d)
+    found = measures.cost_profile(s, suffix.node_table(s, "array", OPTS.max_len))
+    return found.select("pages", F.col("longest").cast("long").alias("longest"), "nodes", "starts", "nodes_slope", "starts_slope", "starts_corr")
+
+
+SIZES = [16, 64, 256, 1024]
+
+
+@query("deep_listing", f"select n as page_id, n as n_records, n * 3 as covered from (select unnest({SIZES})::bigint as n)")
+def deep_listing(spark, d):
+    """Listings of growing length: every record is found whatever their number."""
+    found = pipeline.mine_regions(workloads.deep_listing(spark, SIZES))
+    return found.select("page_id", F.col("n_records").cast("long").alias("n_records"), (F.col("end_pos") - F.col("start_pos") + 1).cast("long").alias("covered"))
+
+
+# --- other sequences and rendered pages
+
+
+def first_seen(source: str, key: str, order: str, symbol: str) -> str:
+    """CTE seqs (page_id, seq) with symbols numbered by first appearance."""
+    return f"""
+listed as (select {key} as page_id, list({symbol} order by {order}) as l from {source} group by {key}),
+known as (select page_id, l, list_transform(list_sort(list_transform(list_distinct(l), lambda x: list_position(l, x))), lambda p: l[p]) as k from listed),
+seqs as (select page_id, list_transform(l, lambda x: list_position(k, x)::bigint) as seq from known)"""
+
+
+@query("event_sequences_nodes", sql_twin.chain(first_seen("events", "user_id", "ts, event_id", "event_type"), sql_twin.nodes(max_len=5), recursive=False) + f"select page_id as user_id, {JOIN('ns')} as node_seq, occ from nodes")
+def event_sequences_nodes(spark, d):
+    s = workloads.event_sequences(table(spark, d, "events", "user_id", "ts", "event_id", "event_type"))
+    found = suffix.node_table(s, "array", 5, "user_id")
+    return found.select("user_id", ids("node_seq").alias("node_seq"), F.col("occ").cast("long").alias("occ"))
+
+
+def _sequence_patterns(spark, s: DataFrame, key: str) -> DataFrame:
+    found = pipeline.refined_patterns(s, OPTS, key)
+    return found.select(key, ids("node_seq").alias("node_seq"), F.col("real_occ").cast("long").alias("real_occ"))
+
+
+@query("order_flag_sequences", sql_twin.chain(first_seen("lineitem", "l_orderkey", "l_linenumber, l_returnflag", "l_returnflag"), sql_twin.nodes(), sql_twin.refined(), recursive=False) + f"select page_id as l_orderkey, {JOIN('ns')} as node_seq, real_occ from f_tree")
+def order_flag_sequences(spark, d):
+    return _sequence_patterns(spark, workloads.order_flag_sequences(table(spark, d, "lineitem", "l_orderkey", "l_linenumber", "l_returnflag")), "l_orderkey")
+
+
+@query("conversation_role_patterns", sql_twin.chain(first_seen("conversations", "conv_id", "turn", "role"), sql_twin.nodes(), sql_twin.refined(), recursive=False) + f"select page_id as conv_id, {JOIN('ns')} as node_seq, real_occ from f_tree")
+def conversation_role_patterns(spark, d):
+    return _sequence_patterns(spark, workloads.conversation_role_sequences(table(spark, d, "conversations", "conv_id", "turn", "role")), "conv_id")
+
+
+@query("document_repeated_lines", "select doc_id, line, count(*) as n from (select doc_id, trim(unnest(string_split(text, chr(10)))) as line from documents) where line <> '' group by all having count(*) > 1")
+def document_repeated_lines(spark, d):
+    s = workloads.document_line_sequences(table(spark, d, "documents", "doc_id", "text"))
+    hits = s.select("doc_id", "lines", F.explode("seq").alias("i")).groupBy("doc_id", "i").agg(F.first(F.element_at("lines", F.col("i"))).alias("line"), F.count(F.lit(1)).alias("n"))
+    return hits.filter("n > 1").select("doc_id", "line", "n")
+
+
+@query("rendered_orders_records", "select l_orderkey as page_id, concat_ws('|', l_linenumber, p_name, l_quantity::int, l_returnflag) as cells from lineitem join part on l_partkey = p_partkey qualify count(*) over (partition by l_orderkey) > 1")
+def rendered_orders_records(spark, d):
+    p = workloads.render_orders(table(spark, d, "orders"), table(spark, d, "lineitem"), table(spark, d, "part"))
+    rows = pipeline.extract_records(p).filter(F.get("fields", F.lit(0))["path"].endswith("/tr"))
+    return rows.select("page_id", F.array_join(F.filter("fields.text", lambda x: x != ""), "|").alias("cells"))
+
+
+@query("rendered_conversation_records", f"select conv_id as page_id, role || '|' || {sql_twin.trimmed('text')} as said from conversations qualify count(*) over (partition by conv_id) > 1")
+def rendered_conversation_records(spark, d):
+    rows = pipeline.extract_records(workloads.render_conversations(table(spark, d, "conversations"))).filter(F.get("fields", F.lit(0))["path"].endswith("/div"))
+    return rows.select("page_id", F.array_join(F.slice("fields.text", 2, 2), "|").alias("said"))

@@ -48,10 +48,11 @@ def clicks_after_views(events: DataFrame, within: str = "10 minutes", late: str
 TEMPLATES = "host string, page_id long, paths string, changed boolean, seen long"
 
 
-def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_minutes: int = 60) -> DataFrame:  # noqa: B008
+def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_minutes: int | None = None) -> DataFrame:  # noqa: B008
     """host, page_id, paths, changed, seen: the first region's pattern of each page against the last one kept for its host.
 
-    State per host is one pattern and a count; it goes after ``idle_minutes`` of processing time without a page.
+    State per host is one pattern and a count. With ``idle_minutes`` it goes after so much processing time without a page; such a
+    query keeps its clock by empty batches, so it never comes to an end by itself (availableNow included).
     """
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
@@ -70,11 +71,12 @@ def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_m
                 out.append((key[0], row.page_id, paths, bool(last) and paths != last, seen))
                 last = paths
         state.update((last, seen))
-        state.setTimeoutDuration(idle_minutes * 60_000)
+        if idle_minutes:
+            state.setTimeoutDuration(idle_minutes * 60_000)
         yield pd.DataFrame(out, columns=["host", "page_id", "paths", "changed", "seen"])
 
     keyed = pages.select(host_of(F.col("url")).alias("host"), "page_id", "html")
-    return keyed.groupBy("host").applyInPandasWithState(update, TEMPLATES, "last string, seen long", "append", "ProcessingTimeTimeout")
+    return keyed.groupBy("host").applyInPandasWithState(update, TEMPLATES, "last string, seen long", "append", "ProcessingTimeTimeout" if idle_minutes else "NoTimeout")
 
 
 def upsert_into(path: str, key: str):
