@@ -213,3 +213,16 @@ def test_queries_work_without_the_training_data_folder(spark):
     from tests.conftest import ROOT
 
     assert subprocess.run([sys.executable, "-c", code], cwd=ROOT).returncode == 0
+
+
+def test_archive_source(spark, tmp_path):
+    from recordseam.sources.archive import PageArchive
+
+    def record(kind, uri, body):
+        return f"WARC/1.0\r\nWARC-Type: {kind}\r\nWARC-Target-URI: {uri}\r\nContent-Length: {len(body.encode())}\r\n\r\n{body}\r\n\r\n"
+
+    (tmp_path / "a.warc").write_bytes((record("warcinfo", "x", "nothing") + record("response", "http://h/1", "HTTP/1.1 200 OK\r\n\r\n" + PAGE) + record("response", "http://h/2", "HTTP/1.1 200 OK\r\nX: é\r\n\r\n<p>é</p>")).encode())
+    spark.dataSource.register(PageArchive)
+    found = spark.read.format("page_archive").load(f"file://{tmp_path}")
+    assert sorted((r.url, r.html) for r in found.collect()) == [("http://h/1", PAGE), ("http://h/2", "<p>é</p>")]
+    assert pipeline.mine_regions(found).count() == 1
