@@ -23,7 +23,7 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import documents, fresh, lower_ascii, settle
+from .shared import documents, fresh, lower_ascii, partitions, settle
 
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 DIGESTS = "doc_id long, digest binary, file string, row long"
@@ -55,20 +55,28 @@ def state_of_stream(stream: DataFrame) -> DataFrame:
 
 def run_stream(spark: SparkSession, folder: str, batch_bytes: int = 32 << 30, batch_files: int | None = None) -> DataFrame:
     """Streams the digest table in ``folder`` through the state, as far as it goes now; returns the state's last word."""
-    out, conf, provider = fresh(spark, "state-out"), "spark.sql.streaming.stateStore.providerClass", None
+    out = fresh(spark, "state-out")
+    settings = {
+        "spark.sql.streaming.stateStore.providerClass": ROCKS,
+        "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
+        # A store takes several MB of disk and memory even if empty, and holds millions of these narrow keys: one for 8 shuffle partitions.
+        "spark.sql.streaming.internal.stateStore.partitions": str(max(8, partitions(spark) // 8)),
+    }
 
     def changed(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
-    provider = spark.conf.get(conf)
-    spark.conf.set(conf, ROCKS)
+    before = {k: spark.conf.get(k, None) for k in settings}
+    for k, v in settings.items():
+        spark.conf.set(k, v)
     try:
         limit = {"maxFilesPerTrigger": batch_files} if batch_files else {"maxBytesPerTrigger": batch_bytes}
         stream = spark.readStream.schema(DIGESTS).options(**limit).parquet(folder)
         query = state_of_stream(stream).writeStream.outputMode("update").foreachBatch(changed).option("checkpointLocation", fresh(spark, "state")).trigger(availableNow=True).start()
         query.awaitTermination()
     finally:
-        spark.conf.set(conf, provider)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     spark.createDataFrame([], STATE).write.parquet(f"{out}/batch=-1")
     updates = spark.read.schema(STATE).parquet(*[f"{out}/*"])
     return updates.groupBy("digest").agg(F.max(F.struct("group_size", "keep")).alias("last")).select("digest", "last.*")

@@ -98,13 +98,14 @@ def fit(features: list[np.ndarray], grade: np.ndarray, penalty: float = 3e-4, st
     weights, n = np.zeros(1 << BITS), len(features)
     if not n:
         return Ordinal(weights, np.full(GRADES - 1, -50.0))
-    doc, feature = np.repeat(np.arange(n), [len(f) for f in features]), np.concatenate(features).astype(np.int64)
+    doc, feature = np.repeat(np.arange(n, dtype=np.int32), [len(f) for f in features]), np.concatenate(features)
     count = np.bincount(feature, minlength=1 << BITS)
     used = np.flatnonzero((count >= min(least, max(1, n // 20))) & (count < n))
     place = np.full(1 << BITS, -1)
     place[used] = np.arange(len(used))
     keep = place[feature] >= 0
-    doc, feature = doc[keep], place[feature[keep]]
+    doc, feature = doc[keep].astype(np.int64), place[feature[keep]]
+    del features, keep
     params, rows = np.zeros(len(used) + GRADES - 1), np.arange(n)
     params[len(used)] = -1.0
     first, second = np.zeros_like(params), np.zeros_like(params)
@@ -136,7 +137,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, most: int = MOST_TRAIN) ->
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "text", 2 << 20):
+            for part in slices(batch, "text", 1 << 20):
                 doc, feature = text_features(utf8(part.column("text")))
                 cuts = np.searchsorted(doc, np.arange(part.num_rows + 1))
                 rows = [feature[a:b].astype("<i4").tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
@@ -158,7 +159,7 @@ def score(docs: DataFrame, model: Ordinal, keep: float = KEEP) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ordinal = Ordinal(weights, thresholds)
         for batch in batches:
-            for part in slices(batch, "text", 2 << 20):
+            for part in slices(batch, "text", 1 << 20):
                 s = ordinal.scores(*text_features(utf8(part.column("text"))), part.num_rows)
                 tails = ordinal.tails(s)
                 more = [pa.array(x) for x in (s, tails.sum(1), *tails.T, tails[:, -1] >= keep)]
@@ -173,8 +174,18 @@ def score(docs: DataFrame, model: Ordinal, keep: float = KEEP) -> DataFrame:
 
 def keep_good(docs: DataFrame, labels: DataFrame, keep: float = KEEP) -> DataFrame:
     """The documents that the model keeps, columns as given."""
-    scored = score(docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "text"), train(docs, labels), keep)
-    return scored.filter("kept").select("row.*")
+    model = train(docs, labels)
+    weights, thresholds = model.weights.astype(np.float32), model.thresholds
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ordinal = Ordinal(weights, thresholds)
+        for batch in batches:
+            for part in slices(batch, "text", 1 << 20):
+                tails = ordinal.tails(ordinal.scores(*text_features(utf8(part.column("text"))), part.num_rows))
+                yield part.filter(pa.array(tails[:, -1] >= keep))
+        release()
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,6 +6,8 @@ A *word* is a maximal run of bytes other than space and the control characters
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import functools
 import json
 import os
@@ -15,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 MARKS = b"!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
 _LETTERS, _MARKS = np.zeros(256, bool), np.zeros(256, bool)
 _LETTERS[list(b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz")] = True
@@ -24,6 +26,13 @@ _MARKS[list(MARKS)] = True
 LETTERS_APART = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
+def release() -> None:
+    """Gives memory that a finished task no longer needs back to the machine; workers stay for later tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def utf8(column: pa.Array | pa.ChunkedArray) -> pa.Array:
     """The column as one LargeString array in which a null is the empty text."""
     if isinstance(column, pa.ChunkedArray):
@@ -101,7 +110,7 @@ class WordTokenizer:
     if the vocabulary marks the ends of words, by which the ids are parted again.
     """
 
-    def __init__(self, path: str, most: int = 800_000):
+    def __init__(self, path: str, most: int = 500_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
