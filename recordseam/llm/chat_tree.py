@@ -163,3 +163,21 @@ def op4_chat_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     given = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
     more = spark.createDataFrame([(-7, 0, "user", PLANTED), (-7, 1, "assistant", PLANTED)], "conv_id long, turn long, role string, text string")
     return read_trees(build_trees(given.unionByName(more)))
+
+
+def _escaped_sql(x: str) -> str:
+    x = f"replace({x}, chr(92), chr(92) || chr(92))"
+    for c in CONTROL:
+        x = f"replace({x}, '{c}', '{c[0]}' || chr(92) || '{c[1:]}')"
+    return x
+
+
+OP4_SQL = f"""
+with c as (select conv_id, turn, coalesce(role, '') as role, coalesce(text, '') as text from conversations
+  union all select -7, 0, 'user', '{PLANTED}' union all select -7, 1, 'assistant', '{PLANTED}')
+select conv_id, count(*) as n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' order by turn, role, text)) as turns_sha256,
+  coalesce(sum(length(text)) filter (where role = 'assistant'), 0)::bigint as loss_chars,
+  sha256(coalesce(string_agg(text, '' order by turn, text) filter (where role = 'assistant'), '')) as loss_sha256,
+  sum({len(TURN + SAYS + OVER)} + length({_escaped_sql('role')}) + length({_escaped_sql('text')}))::bigint as formatted_chars
+from c group by conv_id
+"""

@@ -67,9 +67,10 @@ def targets(sizes: DataFrame, share: float = SHARE, most: float = MOST) -> DataF
 
 def _block(size: Column, tie: Column) -> Column:
     """A number that rises with the size in steps of a sixteenth, split by hash within each step."""
-    octave = F.floor(F.log2(F.greatest(size, F.lit(1)).cast("double")))
-    step = F.floor(F.greatest(size, F.lit(1)) / F.pow(F.lit(2.0), octave) * 16) - 16
-    return ((octave * 16 + step) * SPLITS + F.pmod(tie, F.lit(SPLITS))).cast("long")
+    size = F.greatest(size, F.lit(1))
+    octave = F.length(F.bin(size)) - 1
+    step = F.call_function("shiftright", size * 16, octave) - 16
+    return ((octave * 16 + step) * SPLITS + F.conv(F.substring(tie, 1, 2), 16, 10).cast("long") % SPLITS).cast("long")
 
 
 def mix(docs: DataFrame, weights: DataFrame | tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST, seed: int = 17, size: Column | None = None) -> DataFrame:
@@ -80,7 +81,7 @@ def mix(docs: DataFrame, weights: DataFrame | tuple[float, ...] = WEIGHTS, share
     """
     docs = docs.withColumn("_size", n_words(F.col("text")) if size is None else size)
     kept = docs.drop(*OWN)
-    tie = F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(seed))
+    tie = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
     sized = kept.withColumnRenamed("_size", "size").withColumn("_tie", tie).withColumn("_block", _block(F.col("size"), F.col("_tie")))
     blocks = sized.groupBy("source", "_block").agg(F.count(F.lit(1)).alias("_n"), F.sum("size").alias("_words"))
     per_source = blocks.groupBy("source").agg(F.sum("_words").alias("source_size"))
@@ -95,7 +96,7 @@ def mix(docs: DataFrame, weights: DataFrame | tuple[float, ...] = WEIGHTS, share
     numbered = sized.withColumn("_nth", F.row_number().over(Window.partitionBy("source", "_block").orderBy("size", "_tie", "doc_id")))
     at = F.col("_before") + F.col("_nth")
     rate = F.when(F.col("source_size") > 0, F.least(F.lit(most), F.col("target") / F.col("source_size"))).otherwise(0.0)
-    offset = F.pmod(F.xxhash64(F.coalesce(F.col("source"), F.lit("\u0000")), F.lit(seed)), F.lit(1 << 16)) / float(1 << 16)
+    offset = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}"), F.coalesce(F.concat(F.lit("+"), "source"), F.lit("-")))), 1, 4), 16, 10).cast("long") / float(1 << 16)
     copies = (F.floor(at * rate + offset) - F.floor((at - 1) * rate + offset)).cast("long")
     return (
         numbered.join(placed, F.col("source").eqNullSafe(F.col("_of")) & (F.col("_block") == F.col("_at")))
@@ -113,3 +114,21 @@ def emit(mixed: DataFrame) -> DataFrame:
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = settle(documents(spark, sf_dir).select("doc_id", "source", n_words(F.col("text")).alias("words")), "sizes")
     return mix(docs, size=F.col("words")).select("doc_id", "size", "source_size", "target", "taken", "copies")
+
+
+OP1_SQL = rf"""
+with d as (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '{WORD}'))::bigint as size, md5('17:' || coalesce(doc_id::varchar, '')) as tie from documents),
+o as (select *, length(bin(greatest(size, 1))) - 1 as octave from d),
+b as (select *, (octave * 16 + ((greatest(size, 1) * 16) >> octave) - 16) * {SPLITS} + ('0x' || substring(tie, 1, 2))::bigint % {SPLITS} as block from o),
+s as (select source, sum(size)::bigint as source_size from d group by source),
+w as (select *, [5.0, 2.0, 1.0][(row_number() over (order by source nulls last) - 1) % 3 + 1]::double as weight from s),
+f as (select *, 2.0::double * source_size / weight as fills from w),
+r as (select *, row_number() over (order by fills, source nulls last) as nth, (1.5::double * sum(source_size) over ()
+    - coalesce(sum(2.0::double * source_size) over (order by fills, source nulls last rows between unbounded preceding and 1 preceding), 0)) / sum(weight) over (order by fills, source nulls last rows between current row and unbounded following) as level from f),
+x as (select min(nth) filter (level < fills) as k, arg_min(level, nth) filter (level < fills) as level from r),
+t as (select r.source, source_size, case when k is null or nth < k then 2.0::double * source_size else x.level * weight end as target,
+    ('0x' || substring(md5('17' || coalesce('+' || r.source, '-')), 1, 4))::bigint / 65536.0::double as start from r, x),
+n as (select *, row_number() over (partition by source order by block, size, tie, doc_id) as pos from b),
+j as (select doc_id, size, source_size, target, pos, start, case when source_size > 0 then least(2.0::double, target / source_size) else 0.0::double end as rate from n join t on n.source is not distinct from t.source)
+select doc_id, size, source_size, target, (floor(pos * rate + start) - floor((pos - 1) * rate + start))::bigint as copies, (floor(pos * rate + start) - floor((pos - 1) * rate + start))::bigint * size as taken from j
+"""

@@ -6,15 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .chat_tree import op4_chat_tree
+from .chat_tree import OP4_SQL, op4_chat_tree
 from .exact_dedup import OP5_SQL, op5_exact_dedup
-from .mixing import op1_mix_sources
+from .mixing import OP1_SQL, op1_mix_sources
 from .packing import op10_pack
 from .paragraph_sketch import op7_paragraph_sketch
 from .personal_data import op8_personal_data
 from .quality import op9_quality
 from .simhash import op6_simhash
-from .substring_dedup import op2_substring_dedup
+from .substring_dedup import OP2_SQL, op2_substring_dedup
 from .table_files import op3_token_tables
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -29,4 +29,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_quality": op9_quality,
     "op10_pack": op10_pack,
 }
-SQL: dict[str, str] = {"op5_exact_dedup": OP5_SQL}
+SQL: dict[str, str] = {"op1_mix_sources": OP1_SQL, "op2_substring_dedup": OP2_SQL, "op4_chat_tree": OP4_SQL, "op5_exact_dedup": OP5_SQL}

@@ -250,3 +250,14 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = remove_repeats(documents(spark, sf_dir))
     return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
+
+
+OP2_SQL = r"""
+with w as (select doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as ws from documents),
+win as (select doc_id, s, sha256(array_to_string(ws[s:s + 34], ' ')) as h from (select doc_id, ws, unnest(range(1, len(ws) - 33)) as s from w where len(ws) >= 35)),
+hit as (select doc_id, s from win where h in (select h from win group by h having count(*) > 1)),
+gone as (select distinct doc_id, s + k as p from hit, (select unnest(range(0, 35)) as k)),
+word as (select doc_id, unnest(ws) as x, generate_subscripts(ws, 1) as p from w),
+kept as (select word.doc_id, string_agg(x, ' ' order by word.p) as t, count(*) as n from word left join gone on gone.doc_id = word.doc_id and gone.p = word.p where gone.p is null group by 1)
+select w.doc_id, len(ws) as n_words, len(ws) - coalesce(n, 0) as n_removed, sha256(coalesce(t, '')) as kept_sha256 from w left join kept using (doc_id)
+"""
