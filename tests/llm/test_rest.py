@@ -229,3 +229,13 @@ def test_features_are_seen_once_per_text():
     doc, feature = quality.text_features(utf8(pa.array(["the the THE", None, "the"])))
     assert len(set(zip(doc.tolist(), feature.tolist(), strict=True))) == len(doc)
     assert len(set(feature[doc == 0]) & set(feature[doc == 2])) >= 1
+
+
+def test_intermediate_tables_can_be_cleared(spark):
+    import os
+
+    from recordseam.llm import shared
+
+    path = shared.fresh(spark, "x")
+    spark.range(3).write.parquet(path)
+    assert os.path.isdir(path) and shared.clear(spark) >= 1 and not os.path.isdir(path)
