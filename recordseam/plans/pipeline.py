@@ -15,6 +15,7 @@ from recordseam.functions.markup import Element, elements, numbered
 from recordseam.functions.sequences import Node, Trace, measured, occurrences, records, refine, select_regions
 from recordseam.operators.dom import host_of, page_sequence, per_row
 from recordseam.options import MinerOptions
+from recordseam.sources.scratch import kept
 
 DEFAULT = MinerOptions()
 REGIONS = "page_id long, region_id int, pattern array<int>, paths array<string>, start_pos int, end_pos int, n_records int, valid_rate double, text_len long"
@@ -87,10 +88,10 @@ def main_region(regions: DataFrame) -> DataFrame:
 def mine_distinct(pages: DataFrame, opts: MinerOptions = DEFAULT) -> DataFrame:
     """page_id, node_seq, real_occ, valid_rate, starts: each different sequence is mined once and its patterns joined back.
 
-    Ids are numbered per page by first appearance, so pages of one template have the same sequence. Joins are
-    on the hash and the sequence itself; html stays behind.
+    Ids are numbered per page by first appearance, so pages of one template have the same sequence. Pages are parsed
+    once: their narrow sequences are written to the shared folder. Joins are on the hash and the sequence itself.
     """
-    seqs = page_sequence(pages, opts).select("page_id", "seq_hash", "seq")
+    seqs = kept(page_sequence(pages, opts).select("page_id", "seq_hash", "seq"), "sequences")
     once = seqs.select("seq_hash", "seq").dropDuplicates(["seq_hash", "seq"])
     row = lambda h, s: ((h, s, list(x.ids), x.real_occ, x.valid_rate, list(x.real_starts)) for x in select_regions(refine(s, opts), opts.max_regions))
     patterns = per_row(once, "seq_hash long, seq array<int>, node_seq array<int>, real_occ int, valid_rate double, starts array<int>", row, "seq_hash", "seq")
