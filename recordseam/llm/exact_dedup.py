@@ -79,7 +79,8 @@ def run_stream(spark: SparkSession, folder: str, batch_bytes: int = 32 << 30, ba
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     spark.createDataFrame([], STATE).write.parquet(f"{out}/batch=-1")
     updates = spark.read.schema(STATE).parquet(*[f"{out}/*"])
-    return updates.groupBy("digest").agg(F.max(F.struct("group_size", "keep")).alias("last")).select("digest", "last.*")
+    last = updates.groupBy("digest").agg(F.max(F.struct("group_size", "keep")).alias("last")).select("digest", "last.*")
+    return settle(last, "last-word")  # so that a join with it may split a large group
 
 
 def dedupe(docs: DataFrame, digest: Callable[[Column], Column] = sha256, **stream: object) -> DataFrame:
@@ -95,10 +96,10 @@ def dedupe(docs: DataFrame, digest: Callable[[Column], Column] = sha256, **strea
     hits = found.filter("group_size > 1").select("digest", "kept", "file", "row")
     texts = settle(rows.select("text", "file", "row").join(hits, ["file", "row"]).select("digest", "kept", "file", "row", lower_ascii(F.col("text")).alias("text")), "hits")
     stays = texts.filter("kept").select("digest", F.col("text").alias("_stays"))
-    wrong = texts.filter("not kept").join(stays, "digest").filter(F.col("text") != F.col("_stays")).select("digest").distinct()
-    if wrong.isEmpty():
+    wrong = texts.filter("not kept").join(stays, "digest").filter(F.col("text") != F.col("_stays")).select("digest")
+    if wrong.isEmpty():  # no grouping by digest here, so that the join may split a large group
         return found
-    return _by_text(found, texts, wrong)
+    return _by_text(found, texts, wrong.distinct())
 
 
 def _by_text(found: DataFrame, texts: DataFrame, wrong: DataFrame) -> DataFrame:
