@@ -94,12 +94,13 @@ def near_groups(docs: DataFrame, shingle: int = SHINGLE, most: int = 4) -> DataF
     doc_ids are ignored in the minimum; an empty table gives an empty table; only doc_id and text are read.
     """
     prints = settle(fingerprints(docs, shingle), "fingerprints")
-    distinct = prints.groupBy("fingerprint").agg(F.min("doc_id").alias("least"))
+    distinct = settle(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("least")), "distinct")
     roots = components(linked(distinct.select("fingerprint"), most))
-    rooted = distinct.join(roots, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", "least", F.coalesce("root", "fingerprint").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = rooted.join(least, "root").select("fingerprint", "component_id")
-    return prints.join(named, "fingerprint").select("doc_id", "fingerprint", "component_id")
+    nodes = roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())
+    least = settle(nodes.join(distinct, F.col("node") == F.col("fingerprint")).groupBy("root").agg(F.min("least").alias("component_id")), "components")
+    grouped = nodes.join(least, "root").select("node", "component_id")
+    named = distinct.join(grouped, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", F.coalesce("component_id", "least").alias("component_id"))
+    return prints.join(settle(named, "named"), "fingerprint").select("doc_id", "fingerprint", "component_id")  # two tables: a join that may split a large group
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE, most: int = 4) -> DataFrame:
