@@ -5,7 +5,7 @@ chance of a grade of at most k is logistic(theta_k - s) with rising thresholds.
 the tail chances P(grade >= 1) and P(grade >= 2); a document is kept where the latter is ``KEEP`` or more.
 
 Features (present or not): each different word of a text in lower case; its first four, five and six
-bytes, for words that are built on a stem; runs of marks; and a few steps of whole-text figures (shares of capitals,
+bytes, for words that begin alike; runs of marks; and a few steps of whole-text figures (shares of capitals,
 of marks, of marked words, of different words; size). They are hashed to ``BITS`` bits. Only features that
 occur in at least ``LEAST`` training texts get a weight.
 
@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from .shared import documents
 from .text import MARKS, coded, release, slices, spread, utf8, words_of
 
-BITS, LEAST, MOST_TRAIN, KEEP, GRADES, STEMS = 20, 8, 5000, 0.5, 3, (4, 5, 6)
+BITS, LEAST, MOST_TRAIN, KEEP, GRADES, PREFIXES = 20, 8, 5000, 0.5, 3, (4, 5, 6)
 OWN = ("score", "expected_grade", "p_at_least_1", "p_at_least_2", "kept")
 _PRIME = 0x9FB21C651E98DF25
 _MARK = np.zeros(256, bool)
@@ -60,7 +60,7 @@ def text_features(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     starts, lengths = offsets[:-1], np.diff(offsets)
     mark = _MARK[data[starts]] if len(starts) else np.zeros(0, bool)
     kinds = [np.where(mark, _hashes(data, starts, np.minimum(lengths, 4), 1), _hashes(data, starts, lengths, 2))]
-    kinds += [np.where(~mark & (lengths > k), _hashes(data, starts, np.minimum(lengths, k), k), -1) for k in STEMS]
+    kinds += [np.where(~mark & (lengths > k), _hashes(data, starts, np.minimum(lengths, k), k), -1) for k in PREFIXES]
     doc, per, width = np.repeat(np.arange(n), counts), np.maximum(counts, 1), max(1, len(values))
     once = np.unique(doc * width + index)
     of, which = once // width, once % width
