@@ -8,7 +8,7 @@ from dataclasses import dataclass
 import numpy as np
 
 from recordseam.functions.markup import Element
-from recordseam.functions.sequences import edit_distance
+from recordseam.functions.sequences import within
 
 
 @dataclass(frozen=True)
@@ -32,7 +32,7 @@ def children(elements: Sequence[Element]) -> tuple[dict[int, list[int]], list[in
     return below, ends
 
 
-def segment_regions(elements: Sequence[Element], seq: Sequence[int], max_span: int = 5, max_dist: float = 0.3, most: int = 10, longest: int = 120) -> list[Region]:
+def segment_regions(elements: Sequence[Element], seq: Sequence[int], max_span: int = 5, max_dist: float = 0.3, most: int = 10) -> list[Region]:
     """Runs of like segments: each parent's children are cut into segments of 1..max_span and neighbours compared pair by pair.
 
     A run is extended greedily while the edit distance of neighbours, by the longer one, is at most max_dist.
@@ -49,7 +49,7 @@ def segment_regions(elements: Sequence[Element], seq: Sequence[int], max_span: i
                 for a, b in zip(cuts, [*cuts[1:], None], strict=True):
                     x = seq[a[0] - 1 : a[1]]
                     y = seq[b[0] - 1 : b[1]] if b else ()
-                    near = b and max(len(x), len(y)) <= longest and edit_distance(x, y) <= max_dist * max(len(x), len(y))
+                    near = b and within(x, y, int(max_dist * max(len(x), len(y))))
                     if near:
                         run.append(b)
                         continue

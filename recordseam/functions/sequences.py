@@ -335,6 +335,24 @@ def edit_distance(a: Sequence[int], b: Sequence[int]) -> int:
     return row[-1]
 
 
+def within(a: Sequence[int], b: Sequence[int], most: int) -> bool:
+    """Whether the edit distance is at most ``most``: only cells that near the diagonal are filled, until none is left at or below it."""
+    if abs(len(a) - len(b)) > most:
+        return False
+    over = most + 1
+    row = [min(j, over) for j in range(len(b) + 1)]
+    for i, x in enumerate(a, 1):
+        low, high = max(1, i - most), min(len(b), i + most)
+        diagonal, row[low - 1] = row[low - 1], i if low == 1 else over
+        if high == i + most:
+            row[high] = over
+        for j in range(low, high + 1):
+            diagonal, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, diagonal + (x != b[j - 1]))
+        if min(row[low - 1 : high + 1]) > most:
+            return False
+    return row[-1] <= most
+
+
 def pattern_similarity(standard: Sequence[int], found: Sequence[int], clamp: bool = False) -> float:
     value = (len(standard) - edit_distance(standard, found)) / len(standard)
     return max(0.0, value) if clamp else value
