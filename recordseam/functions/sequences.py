@@ -229,8 +229,9 @@ class Trace:
 
 def refine(seq: Sequence[int], opts: MinerOptions = MinerOptions(), paths: Sequence[str] | None = None, trace: Trace | None = None) -> list[Node]:  # noqa: B008
     """The patterns left by the filters, in the order given by opts.filters."""
+    shown = trace is None and "node" in opts.filters  # longer nodes would only be counted
     trace = trace or Trace()
-    kept = nodes_of(seq, opts.engine)
+    kept = nodes_of(seq, opts.engine, opts.max_len if shown else None)
     trace.went("nodes", len(kept))
     if "node" in opts.filters:
         some = [x for x in kept if x.occ >= opts.min_occ and len(set(x.ids)) >= opts.min_distinct and len(x.ids) <= opts.max_len]
@@ -269,11 +270,11 @@ def refine(seq: Sequence[int], opts: MinerOptions = MinerOptions(), paths: Seque
     return kept
 
 
-def select_regions(nodes: list[Node], most: int = 10) -> list[Node]:
+def select_regions(nodes: list[Node], most: int | None = None) -> list[Node]:
     """Patterns whose spans do not meet, best first: most ids covered, then valid rate, then shortest, then earliest."""
     out: list[Node] = []
     for x in sorted(nodes, key=lambda x: (-x.real_occ * len(x.ids), -x.valid_rate, len(x.ids), x.real_starts[0], x.ids)):
-        if len(out) < most and all(x.end < y.real_starts[0] or y.end < x.real_starts[0] for y in out):
+        if (most is None or len(out) < most) and all(x.end < y.real_starts[0] or y.end < x.real_starts[0] for y in out):
             out.append(x)
     return out
 

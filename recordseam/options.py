@@ -42,11 +42,11 @@ class MinerOptions:
     rotation_form: str = "ids"  # or "paths"
     anchor: str = "first"  # or "best": the rotation with most matches
     filters: tuple[str, ...] = ("node", "gap", "repeating", "tree")
-    max_regions: int = 10
+    max_regions: int | None = None  # the best so many; None: all
     usability: float = 0.5
     usability_measure: str = "lcs"  # or "substring"
     tolerant: bool = True
     edges: bool = False  # score the stretches before the first and after the last match too
     pattern_ts: float = 0.5
     engine: str = "array"  # or "tree"
-    max_seq_len: int = 200_000
+    max_seq_len: int | None = None  # longer pages are left out; None: none

@@ -1,7 +1,7 @@
 """The miner as one stage per page: repair, ids, node table, filters, regions, records.
 
-Nothing crosses pages, so no shuffle is needed; only what survives leaves the Python worker. Pages longer than
-max_seq_len ids give no rows here; ``oversized`` lists them.
+Nothing crosses pages, so no shuffle is needed; only what survives leaves the Python worker. Pages of any
+length are mined, unless a caller sets max_seq_len; ``oversized`` lists those it leaves out.
 """
 
 from __future__ import annotations
@@ -27,7 +27,7 @@ def mined(found: list[Element], opts: MinerOptions = DEFAULT, trace: Trace | Non
     """Sequence, paths by id, and the regions of one page."""
     seq, ids = numbered([e.path for e in found])
     paths = list(ids)
-    if len(seq) > opts.max_seq_len:
+    if opts.max_seq_len is not None and len(seq) > opts.max_seq_len:
         return seq, paths, []
     return seq, paths, select_regions(refine(seq, opts, paths, trace), opts.max_regions)
 
@@ -127,4 +127,4 @@ def apply_templates(pages: DataFrame, templates: DataFrame, opts: MinerOptions =
 
 def oversized(pages: DataFrame, opts: MinerOptions = DEFAULT) -> DataFrame:
     """page_id and seq_len of the pages that are too long to mine."""
-    return page_sequence(pages, opts).filter(F.col("seq_len") > opts.max_seq_len).select("page_id", "seq_len")
+    return page_sequence(pages, opts).filter(F.col("seq_len") > F.lit(opts.max_seq_len).cast("long")).select("page_id", "seq_len")
