@@ -5,6 +5,7 @@ import re
 import numpy as np
 import pyarrow as pa
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from recordseam.llm import mixing, paragraph_sketch, personal_data, quality
@@ -122,9 +123,40 @@ def test_sketches_of_rough_rows(spark, tmp_path, which):
     check_sketches(paragraph_sketch.op7_paragraph_sketch(spark, str(tmp_path)).collect(), {r.doc_id: r.text or "" for r in docs.collect()})
 
 
-def test_sketches_of_repeated_and_null_ids(spark, tmp_path):
-    rough.frame(spark).write.parquet(f"{tmp_path}/documents.parquet")
-    assert paragraph_sketch.op7_paragraph_sketch(spark, str(tmp_path)).count() == len(rough.rows())
+def followers(rows):
+    """(text, following text) of (doc_id, text) rows by falling id and hash of the text, null ids last."""
+    signed = lambda t: (lambda h: h - (1 << 64) if h >> 63 else h)(xxhash.xxh64_intdigest(t.encode(), 42))
+    order = sorted(((-(1 << 63) if i is None else i, signed(t), t) for i, t in rows), reverse=True)
+    return [(t, order[(k + 1) % len(order)][2]) for k, (_, _, t) in enumerate(order)]
+
+
+@pytest.mark.parametrize("repeated", [0, 300])
+def test_sketches_of_repeated_and_null_ids(spark, tmp_path, repeated):
+    docs = rough.frame(spark).select("doc_id", "text")
+    if repeated:  # one id, and null, hold most rows
+        texts = [(5 if k % 3 else None, rough.words(30, k)) for k in range(repeated)]
+        docs = docs.unionByName(spark.createDataFrame(texts, docs.schema))
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    want = collections.Counter()
+    for t, following in followers([(r.doc_id, r.text or "") for r in docs.collect()]):
+        edited = t[: len(t) - len(t) // 2] + following[: len(t) // 2]
+        want[len(t), hashlib.sha256(edited.encode()).hexdigest(), round(like(t, edited), 9), round(like(t, following), 9)] += 1
+    rows = paragraph_sketch.op7_paragraph_sketch(spark, str(tmp_path)).collect()
+    assert collections.Counter((r.n_chars, r.edited_sha256, round(r.near_edited, 9), round(r.near_next, 9)) for r in rows) == want
+
+
+def test_a_hot_id_is_split(spark):
+    docs = spark.createDataFrame([(5 if k % 3 else k, f"t{k}") for k in range(900)], "doc_id long, text string")
+    sizes = [r["count"] for r in paragraph_sketch.followed(docs).groupBy("_range").count().collect()]
+    assert sum(sizes) == 900 and max(sizes) < 300
+
+
+def test_sketches_that_never_come_apart_are_compared_key_by_key(spark):
+    texts = [(k, rough.words(600, k), rough.words(600, k + (k % 3))) for k in range(20)]
+    keys = [paragraph_sketch.keys_of(F.col(c)).alias(c) for c in ("a", "b")]
+    table = spark.createDataFrame([(0, *t) for t in texts], "_range long, _nth int, a string, b string").select("_range", "_nth", *keys)
+    rows = [sorted(map(tuple, paragraph_sketch.differing(table, [("a", "b")], bits=1, tries=t).collect())) for t in (1, 5)]
+    assert rows[0] == rows[1] and len(rows[0]) == 13
 
 
 # --- personal data
