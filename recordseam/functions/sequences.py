@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from bisect import bisect
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field, replace
 
@@ -35,13 +36,17 @@ class Node:
         return self.real_starts[-1] + len(self.ids) - 1
 
 
-def suffix_array(seq: Sequence[int]) -> tuple[np.ndarray, np.ndarray]:
-    """Starts (from 0) of all suffixes in order, and the common prefix of each with the one before."""
+def suffix_array(seq: Sequence[int], depth: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Starts (from 0) of all suffixes in order, and the common prefix of each with the one before.
+
+    depth: only so many ids are looked at; suffixes that agree in all of them stay in order of their starts.
+    """
     n = len(seq)
+    depth = n if depth is None else min(depth, n)
     text = np.asarray(seq, np.int64)
     rank = np.unique(text, return_inverse=True)[1].astype(np.int64) + 1
     order, h = np.argsort(rank, kind="stable"), 1
-    while n and h <= n:
+    while n and h < depth:
         later = np.r_[rank[h:], np.zeros(min(h, n), np.int64)]
         key = rank * (n + 2) + later
         order = np.argsort(key, kind="stable")
@@ -50,36 +55,66 @@ def suffix_array(seq: Sequence[int]) -> tuple[np.ndarray, np.ndarray]:
         if rank[order[-1]] == n:
             break
         h *= 2
-    common, k = np.zeros(n, np.int64), 0
-    place = rank - 1
-    values = text.tolist()
+    return order, _common(text, order, depth)
+
+
+def _common(text: np.ndarray, order: np.ndarray, depth: int) -> np.ndarray:
+    """Common prefixes of neighbours in order: id by id for all that still agree, while that is less work than going through the starts one by one."""
+    n = len(order)
+    common = np.zeros(n, np.int64)
+    a, b, at = order[:-1], order[1:], np.arange(1, n)
+    for k in range(min(depth, 64)):
+        near = np.maximum(a, b) + k < n
+        a, b, at = a[near], b[near], at[near]
+        same = text[a + k] == text[b + k]
+        a, b, at = a[same], b[same], at[same]
+        if not len(at):
+            return common
+        common[at] += 1
+    if depth <= 64:
+        return common
+    place, values, k = np.empty(n, np.int64), text.tolist(), 0
+    place[order] = np.arange(n)
+    starts = order.tolist()
     for i, r in enumerate(place.tolist()):
         if r == 0:
             k = 0
             continue
-        j = int(order[r - 1])
+        j = starts[r - 1]
         while i + k < n and j + k < n and values[i + k] == values[j + k]:
             k += 1
         common[r] = k
         k = max(0, k - 1)
-    return order, common
+    return common
 
 
-def nodes_by_array(seq: Sequence[int], max_len: int | None = None) -> list[Node]:
-    """Branching nodes as intervals of equal common prefixes."""
-    order, common = suffix_array(seq)
-    out, stack = [], [(0, 0)]  # (length, left end)
-    starts, lengths = order.tolist(), [*common.tolist(), 0]
+def intervals_by_array(seq: Sequence[int], max_len: int | None = None, count_all: bool = True) -> tuple[np.ndarray, list[tuple[int, int, int]], int]:
+    """Starts in order, (length, left, right) of the branching nodes of at most max_len ids, and how many longer ones there are (if counted)."""
+    order, common = suffix_array(seq, None if count_all or max_len is None else max_len + 1)
+    out, stack, longer = [], [(0, 0)], 0  # (length, left end)
+    lengths = [*common.tolist(), 0]
     for i in range(1, len(seq) + 1):
-        left = i - 1
-        while stack[-1][0] > lengths[i]:
+        left, here = i - 1, lengths[i]
+        while stack[-1][0] > here:
             size, left = stack.pop()
             if max_len is None or size <= max_len:
-                found = sorted(starts[left:i])
-                out.append(Node(tuple(seq[found[0] : found[0] + size]), tuple(s + 1 for s in found)))
-        if stack[-1][0] < lengths[i]:
-            stack.append((lengths[i], left))
-    return out
+                out.append((size, left, i))
+            else:
+                longer += 1
+        if stack[-1][0] < here:
+            stack.append((here, left))
+    return order, out, longer
+
+
+def nodes_by_array(seq: Sequence[int], max_len: int | None = None) -> list[Node]:
+    """Branching nodes as intervals of equal common prefixes."""
+    order, found, _ = intervals_by_array(seq, max_len, count_all=False)
+    return [_node(seq, size, order[left:right]) for size, left, right in found]
+
+
+def _node(seq: Sequence[int], size: int, starts: np.ndarray) -> Node:
+    first = np.sort(starts)
+    return Node(tuple(seq[first[0] : first[0] + size]), tuple((first + 1).tolist()))
 
 
 class SuffixTree:
@@ -134,29 +169,44 @@ class SuffixTree:
         if waiting:
             self.link[waiting] = to
 
+    def intervals(self) -> tuple[list[int], list[tuple[int, int, int]], list[int]]:
+        """Starts of the leaves from left to right, (length, left, right) of every branching node, and the leaves' lengths."""
+        n, starts, sizes, out = len(self.text), [], [], []
+        walk: list[tuple[int, int, int]] = [(0, 0, -1)]  # node, depth, leaves before it once it was entered
+        while walk:
+            x, depth, left = walk.pop()
+            if left >= 0:
+                out.append((depth, left, len(starts)))
+            elif not self.next[x]:
+                starts.append(n - depth)
+                sizes.append(depth)
+            else:
+                if x:
+                    walk.append((x, depth, len(starts)))
+                walk += [(c, depth + (n if self.stop[c] is None else self.stop[c]) - self.start[c], -1) for c in self.next[x].values()]
+        return starts, out, sizes
+
     def nodes(self, max_len: int | None = None, leaves: bool = False) -> list[Node]:
         """Branching nodes (or leaves), each with all starts below it."""
-        n, out = len(self.text), []
-        below: dict[int, list[int]] = {}
-        walk, order = [(0, 0)], []
-        while walk:
-            x, depth = walk.pop()
-            order.append((x, depth))
-            walk += [(c, depth + (n if self.stop[c] is None else self.stop[c]) - self.start[c]) for c in self.next[x].values()]
-        for x, depth in reversed(order):
-            below[x] = [n - depth] if not self.next[x] else [s for c in self.next[x].values() for s in below.pop(c)]
-            if x and bool(self.next[x]) != leaves and (max_len is None or depth <= max_len):
-                s = min(below[x])
-                label = tuple(self.text[s : min(s + depth, n - 1)])
-                if label:
-                    out.append(Node(label, tuple(sorted(t + 1 for t in below[x]))))
-        return out
+        starts, found, _ = self.intervals()
+        if leaves:
+            end = len(self.text) - 1
+            return [Node(tuple(self.text[t:end]), (t + 1,)) for t in starts if t < end and (max_len is None or end - t <= max_len)]
+        order = np.array(starts, np.int64)
+        return [_node(self.text, size, order[left:right]) for size, left, right in found if max_len is None or size <= max_len]
 
 
 def nodes_of(seq: Sequence[int], engine: str = "array", max_len: int | None = None) -> list[Node]:
     return SuffixTree(seq).nodes(max_len) if engine == "tree" else nodes_by_array(seq, max_len)
 
 
+def count_longer(seq: Sequence[int], max_len: int, engine: str = "array") -> int:
+    """How many branching nodes have more than max_len ids; none is built."""
+    if engine == "tree":
+        return sum(size > max_len for size, _, _ in SuffixTree(seq).intervals()[1])
+    return intervals_by_array(seq, max_len)[2]
+
+
 def real_starts(starts: Sequence[int], size: int) -> tuple[int, ...]:
     """Matches taken from the left so that none overlap."""
     out, free = [], 0
@@ -167,9 +217,20 @@ def real_starts(starts: Sequence[int], size: int) -> tuple[int, ...]:
     return tuple(out)
 
 
-def occurrences(seq: Sequence[int], ids: Ids) -> tuple[int, ...]:
+def places_of(seq: Sequence[int]) -> dict[int, list[int]]:
+    """Positions of each id."""
+    out: dict[int, list[int]] = {}
+    for i, x in enumerate(seq, 1):
+        out.setdefault(x, []).append(i)
+    return out
+
+
+def occurrences(seq: Sequence[int], ids: Ids, where: dict[int, list[int]] | None = None) -> tuple[int, ...]:
+    """Starts of ids in seq. where: places_of(seq), so that only the places of the rarest id are looked at."""
     n = len(ids)
-    return tuple(i + 1 for i in range(len(seq) - n + 1) if seq[i] == ids[0] and tuple(seq[i : i + n]) == ids)
+    where = places_of(seq) if where is None else where
+    k = min(range(n), key=lambda j: len(where.get(ids[j], ())))
+    return tuple(p - k for p in where.get(ids[k], ()) if p > k and tuple(seq[p - k - 1 : p - k - 1 + n]) == ids)
 
 
 def measured(node: Node, gap_weight: str = "runs") -> Node:
@@ -229,13 +290,14 @@ class Trace:
 
 def refine(seq: Sequence[int], opts: MinerOptions = MinerOptions(), paths: Sequence[str] | None = None, trace: Trace | None = None) -> list[Node]:  # noqa: B008
     """The patterns left by the filters, in the order given by opts.filters."""
-    shown = trace is None and "node" in opts.filters  # longer nodes would only be counted
-    trace = trace or Trace()
-    kept = nodes_of(seq, opts.engine, opts.max_len if shown else None)
-    trace.went("nodes", len(kept))
+    limit = opts.max_len if "node" in opts.filters else None  # longer nodes are at most counted, never built
+    kept = nodes_of(seq, opts.engine, limit)
+    longer = count_longer(seq, limit, opts.engine) if trace is not None and limit is not None else 0
+    trace = Trace() if trace is None else trace
+    trace.went("nodes", len(kept) + longer)
     if "node" in opts.filters:
-        some = [x for x in kept if x.occ >= opts.min_occ and len(set(x.ids)) >= opts.min_distinct and len(x.ids) <= opts.max_len]
-        trace.went("node", len(kept) - len(some))
+        some = [x for x in kept if x.occ >= opts.min_occ and len(set(x.ids)) >= opts.min_distinct]
+        trace.went("node", len(kept) + longer - len(some))
         kept = some
     some = [m for x in kept if (m := measured(x, opts.gap_weight)).real_occ >= opts.min_occ]
     trace.went("real", len(kept) - len(some))
@@ -244,7 +306,8 @@ def refine(seq: Sequence[int], opts: MinerOptions = MinerOptions(), paths: Seque
         some = [x for x in kept if not x.gaps] if opts.strict else [x for x in kept if x.valid_rate >= opts.valid_rate]
         trace.went("gap", len(kept) - len(some))
         kept = some
-    again = lambda ids: measured(Node(ids, occurrences(seq, ids)), opts.gap_weight)
+    where = places_of(seq)
+    again = lambda ids: measured(Node(ids, occurrences(seq, ids, where)), opts.gap_weight)
     if "repeating" in opts.filters:
         known, some = {x.ids for x in kept}, {}
         for x in kept:
@@ -273,8 +336,16 @@ def refine(seq: Sequence[int], opts: MinerOptions = MinerOptions(), paths: Seque
 def select_regions(nodes: list[Node], most: int | None = None) -> list[Node]:
     """Patterns whose spans do not meet, best first: most ids covered, then valid rate, then shortest, then earliest."""
     out: list[Node] = []
+    firsts: list[int] = []  # spans taken so far, in order
+    lasts: list[int] = []
     for x in sorted(nodes, key=lambda x: (-x.real_occ * len(x.ids), -x.valid_rate, len(x.ids), x.real_starts[0], x.ids)):
-        if (most is None or len(out) < most) and all(x.end < y.real_starts[0] or y.end < x.real_starts[0] for y in out):
+        if most is not None and len(out) >= most:
+            break
+        first, last = x.real_starts[0], x.end
+        k = bisect(firsts, first)
+        if (k == 0 or lasts[k - 1] < first) and (k == len(firsts) or last < firsts[k]):
+            firsts.insert(k, first)
+            lasts.insert(k, last)
             out.append(x)
     return out
 

@@ -1,7 +1,8 @@
 """The miner as one stage per page: repair, ids, node table, filters, regions, records.
 
 Nothing crosses pages, so no shuffle is needed; only what survives leaves the Python worker. Pages of any
-length are mined, unless a caller sets max_seq_len; ``oversized`` lists those it leaves out.
+length are mined: only nodes of at most ``max_len`` ids are ever built, so time and memory grow with the page.
+Callers that set max_seq_len have longer pages left out; ``oversized`` lists them.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recordseam.functions.markup import Element, elements, numbered
-from recordseam.functions.sequences import Node, Trace, measured, occurrences, records, refine, select_regions
+from recordseam.functions.sequences import Node, Trace, measured, occurrences, places_of, records, refine, select_regions
 from recordseam.operators.dom import host_of, page_sequence, per_row
 from recordseam.options import MinerOptions
 from recordseam.sources.scratch import kept
@@ -116,9 +117,10 @@ def apply_templates(pages: DataFrame, templates: DataFrame, opts: MinerOptions =
     def of(page_id, page, patterns):
         found = elements(page, opts)
         seq, ids = numbered([e.path for e in found])
+        where = places_of(seq)
         for n, paths in enumerate(patterns, 1):
             pattern = tuple(ids.get(p, 0) for p in paths)
-            if all(pattern) and (starts := occurrences(seq, pattern)):
+            if all(pattern) and (starts := occurrences(seq, pattern, where)):
                 for k, r in enumerate(records(seq, measured(Node(pattern, starts)), opts), 1):
                     yield page_id, n, k, r.kind, r.score, r.start, r.start + r.size - 1, fields(found, r.start, r.size)
 
