@@ -66,11 +66,13 @@ def record_fields(records: DataFrame) -> DataFrame:
 
 
 def to_wide(records: DataFrame, most: int = 40) -> DataFrame:
-    """A column field_1, field_2, ... per place in the record; no pivot is needed as places are known."""
-    return records.select("page_id", "region_id", "record_no", *[F.get("fields", F.lit(i))["text"].alias(f"field_{i + 1}") for i in range(most)])
+    """A column field_1, field_2, ... per place in the record, and an array with the texts of all later places; no pivot is needed as places are known."""
+    places = [F.get("fields", F.lit(i))["text"].alias(f"field_{i + 1}") for i in range(most)]
+    return records.select("page_id", "region_id", "record_no", *places, F.slice("fields.text", most + 1, F.greatest(F.size("fields"), F.lit(1))).alias("more"))
 
 
 def record_key(records: DataFrame) -> DataFrame:
-    """page_id, record_key (href|text of the record's first link); records without a link have none and are left out."""
-    links = F.filter("fields", lambda f: f["path"].endswith("/a") & F.element_at(f["attrs"], "href").isNotNull())
-    return records.withColumn("_l", F.get(links, F.lit(0))).filter("_l is not null").select("page_id", F.concat_ws("|", F.element_at("_l.attrs", "href"), F.col("_l.text")).alias("record_key"))
+    """page_id, region_id, record_key: href|text of the record's first link, or else its place (#start-end), so that every record counts."""
+    link = F.get(F.filter("fields", lambda f: f["path"].endswith("/a") & F.element_at(f["attrs"], "href").isNotNull()), F.lit(0))
+    place = F.concat(F.lit("#"), F.col("start_pos").cast("string"), F.lit("-"), F.col("end_pos").cast("string"))
+    return records.withColumn("_l", link).select("page_id", "region_id", F.when(F.col("_l").isNull(), place).otherwise(F.concat_ws("|", F.element_at("_l.attrs", "href"), F.col("_l.text"))).alias("record_key"))

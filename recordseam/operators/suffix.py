@@ -43,16 +43,18 @@ def leaves(seqs: DataFrame, key: str = "page_id") -> DataFrame:
 
 
 def generalized_node_table(seqs: DataFrame, by: str = "host", max_len: int = 40) -> DataFrame:
-    """One tree over all sequences of a group: by, node_seq, occ (in all), pages, followers.
+    """One tree over all sequences of a group: by, node_seq, occ (in all), pages.
 
-    seqs needs ids that mean the same in the whole group (corpus ids). Nodes are found per sequence as windows and
-    summed before the shuffle, so a group of any size fits: no tree of a group is ever built in one task.
+    seqs needs ids that mean the same in the whole group (corpus ids). Equal sequences of a group are counted first and
+    cut once, since pages of one template have the same. Nodes are found as windows that are summed before the shuffle,
+    so a group of any size fits: no tree of a group is ever built in one task.
     """
-    n = F.size("seq")
-    at = seqs.filter(n > 0).select(by, "page_id", "seq", F.explode(F.sequence(F.lit(1), n)).alias("start"))
+    once = seqs.filter(F.size("seq") > 0).groupBy(by, "seq").agg(F.count(F.lit(1)).alias("_pages"))
+    at = once.withColumn("_of", F.md5(F.to_json("seq"))).select(by, "_of", "_pages", "seq", F.explode(F.sequence(F.lit(1), F.size("seq"))).alias("start"))
     longest = F.least(F.lit(max_len), F.size("seq") - F.col("start") + 1)
-    cut = at.select(by, "page_id", F.explode(F.transform(F.sequence(F.lit(1), longest), lambda s: F.struct(F.slice("seq", F.col("start"), s).alias("node_seq"), F.coalesce(F.get("seq", F.col("start") + s - 1), F.lit(-1).cast(seqs.schema["seq"].dataType.elementType)).alias("after")))).alias("_w"))
-    per_page = cut.groupBy(by, "page_id", F.col("_w.node_seq").alias("node_seq"), F.col("_w.after").alias("after")).agg(F.count(F.lit(1)).alias("n"))
-    per_after = per_page.groupBy(by, "node_seq", "page_id").agg(F.sum("n").alias("n"), F.min("after").alias("lo"), F.max("after").alias("hi"))
-    out = per_after.groupBy(by, "node_seq").agg(F.sum("n").alias("occ"), F.count(F.lit(1)).alias("pages"), F.min("lo").alias("_lo"), F.max("hi").alias("_hi"))
+    end = F.lit(-1).cast(seqs.schema["seq"].dataType.elementType)
+    window = lambda s: F.struct(F.slice("seq", F.col("start"), s).alias("node_seq"), F.coalesce(F.get("seq", F.col("start") + s - 1), end).alias("after"))
+    cut = at.select(by, "_of", "_pages", F.explode(F.transform(F.sequence(F.lit(1), longest), window)).alias("_w")).select(by, "_of", "_pages", "_w.*")
+    per_page = cut.groupBy(by, "node_seq", "_of", "_pages").agg(F.count(F.lit(1)).alias("n"), F.min("after").alias("lo"), F.max("after").alias("hi"))
+    out = per_page.groupBy(by, "node_seq").agg(F.sum(F.col("n") * F.col("_pages")).alias("occ"), F.sum("_pages").alias("pages"), F.min("lo").alias("_lo"), F.max("hi").alias("_hi"))
     return out.filter("occ > 1 and _lo != _hi").drop("_lo", "_hi")

@@ -12,12 +12,12 @@ NOISE = ('<li><img src="n.gif"><span>note</span></li>', '<li><div class="ad"><p>
 KINDS = ("image", "advert", "table", "missing", "doubled")
 
 
-def truth_records(pages: DataFrame) -> DataFrame:
-    """page_id, record_key (href|text) of every list item that begins with a link."""
+def truth_records(pages: DataFrame, *carry: str) -> DataFrame:
+    """page_id, carry, record_key (href|text) of every list item that begins with a link."""
     items = F.regexp_extract_all("html", F.lit(r'<li><a href="([^"]*)">([^<]*)</a>'), F.lit(0))
-    row = pages.select("page_id", F.explode(items).alias("_i"))
+    row = pages.select("page_id", *carry, F.explode(items).alias("_i"))
     text = lambda x: _decoded(F.trim(F.regexp_replace(x, r"\s+", " ")))
-    return row.select("page_id", F.concat_ws("|", _decoded(F.regexp_extract("_i", r'href="([^"]*)"', 1)), text(F.regexp_extract("_i", r'">([^<]*)</a>', 1))).alias("record_key"))
+    return row.select("page_id", *carry, F.concat_ws("|", _decoded(F.regexp_extract("_i", r'href="([^"]*)"', 1)), text(F.regexp_extract("_i", r'">([^<]*)</a>', 1))).alias("record_key"))
 
 
 def _decoded(x: Column) -> Column:
@@ -26,18 +26,29 @@ def _decoded(x: Column) -> Column:
     return x
 
 
-def ranked(pages: DataFrame) -> DataFrame:
-    """Adds host, page_rank in the host by page_id, and host_rank by number of pages (ties by name)."""
-    named = pages.withColumn("host", host_of(F.col("url")))
-    ranks = named.select("host", "page_id").withColumn("page_rank", F.row_number().over(Window.partitionBy("host").orderBy("page_id")))
-    hosts = named.groupBy("host").agg(F.count(F.lit(1)).alias("_n"))
-    hosts = hosts.withColumn("host_rank", F.row_number().over(Window.orderBy(F.col("_n").desc(), "host"))).drop("_n")
-    return named.join(ranks, ["host", "page_id"]).join(hosts, "host")
+def first_of_hosts(pages: DataFrame, most_rank: int) -> DataFrame:
+    """host, page_rank, page_id of the first pages of each host by page_id. Each task sends at most most_rank ids of a host (a group limit)."""
+    named = pages.select(host_of(F.col("url")).alias("host"), "page_id")
+    rank = F.row_number().over(Window.partitionBy("host").orderBy("page_id"))
+    return named.withColumn("page_rank", rank).filter(F.col("page_rank") <= most_rank)
 
 
 def site_pages(pages: DataFrame, first_host: int = 1, last_host: int = 15, most_rank: int = 5) -> DataFrame:
-    """The first pages of the hosts with most pages: 15 hosts of 5 pages by default."""
-    return ranked(pages).filter(F.col("host_rank").between(first_host, last_host) & (F.col("page_rank") <= most_rank))
+    """The first pages of the hosts with most pages (ties by name), with host, page_rank and host_rank: 15 hosts of 5 pages by default.
+
+    Hosts are chosen by a top-k, so what is joined to the pages has (last_host * most_rank) rows whatever the
+    input; html is joined on page_id and never dealt by host.
+    """
+    counts = pages.groupBy(host_of(F.col("url")).alias("host")).agg(F.count(F.lit(1)).alias("_n"))
+    top = counts.orderBy(F.col("_n").desc(), "host").limit(last_host)
+    top = top.withColumn("host_rank", F.row_number().over(Window.orderBy(F.col("_n").desc(), "host"))).filter(F.col("host_rank") >= first_host)
+    chosen = first_of_hosts(pages, most_rank).join(F.broadcast(top.select("host", "host_rank")), "host")
+    return pages.join(F.broadcast(chosen), "page_id")
+
+
+def listings(pages: DataFrame) -> DataFrame:
+    """Pages without their article, so that the list of links is what they mostly say, as on pages of search results."""
+    return pages.withColumn("html", F.regexp_replace("html", r"(?s)<article>.*</article>", ""))
 
 
 def draw(page_id: Column, item: Column, seed: int, salt: int) -> Column:
@@ -111,6 +122,19 @@ def deep_listing(spark, sizes: list[int]) -> DataFrame:
     return spark.createDataFrame([(n,) for n in sizes], "page_id long").select("page_id", F.lit("http://deep.example.com/").alias("url"), F.concat(F.lit("<html><body><ul>"), F.repeat(F.lit('<li><a href="/x">x</a><span>y</span></li>'), F.col("page_id").cast("int")), F.lit("</ul></body></html>")).alias("html"))
 
 
+# A result page whose records have ids 22, 23, 24, 31, 32, 38, 33. The first record is noisy, foreign blocks stand between.
+_HEAD = "<html><head><title>t</title><meta><link><base></head><body><header><h1>h</h1><form><input><button>b</button></form></header><nav><ol><li><a href='/m'>m</a></li></ol></nav><aside><dl><dt>d</dt><dd>e</dd></dl></aside>"
+_FIRST = "<main><div><h3><a href='/r0'>first</a></h3><table><tr><td>ad</td></tr></table><img><form><input></form><p>text of the first</p><span>0</span><ul></ul></div><hr><section><h2>also</h2><div>x</div></section>"
+_RECORD = "<div><h3><a href='/r{0}'>title {0}</a></h3><p>what result number {0} says</p><span>{0}</span><cite>site {0}</cite><ul></ul></div>"
+RESULT_PATTERN = (22, 23, 24, 31, 32, 38, 33)
+
+
+def result_page(n: int = 8) -> str:
+    """A noisy first page of results with n plain records; foreign blocks follow the third and the sixth."""
+    body = "".join(_RECORD.format(i) + ("<section><h2>also</h2><div>x</div></section>" if i % 3 == 0 else "") for i in range(1, n + 1))
+    return _HEAD + _FIRST + body + "</main></body></html>"
+
+
 def sequences_of(rows: DataFrame, key: str, order: list[str], symbol: Column) -> DataFrame:
     """key and seq: the symbols of each key in order, numbered by first appearance, as paths are."""
     listed = rows.groupBy(key).agg(F.sort_array(F.collect_list(F.struct(*order, symbol.alias("_s")))).alias("_l")).withColumn("_known", F.array_distinct("_l._s"))

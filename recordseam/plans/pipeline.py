@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from recordseam.functions.markup import Element, elements, numbered
 from recordseam.functions.sequences import Node, Trace, measured, occurrences, places_of, records, refine, select_regions
 from recordseam.operators.dom import host_of, page_sequence, per_row
+from recordseam.operators.workloads import first_of_hosts
 from recordseam.options import MinerOptions
 from recordseam.sources.scratch import kept
 
@@ -100,19 +101,29 @@ def mine_distinct(pages: DataFrame, opts: MinerOptions = DEFAULT) -> DataFrame:
 
 
 def site_templates(pages: DataFrame, opts: MinerOptions = DEFAULT, per_host: int = 1) -> DataFrame:
-    """host, paths, seen: path patterns found on the first pages of each host."""
-    from pyspark.sql import Window
+    """host, paths, seen: path patterns found on the first pages of each host. Only ids are dealt by host; html is joined on page_id."""
+    first = first_of_hosts(pages, per_host).select("host", "page_id")
+    found = mine_regions(pages.select("page_id", "html").join(first.select("page_id"), "page_id", "left_semi"), opts)
+    return found.select("page_id", "paths").join(first, "page_id").groupBy("host", "paths").agg(F.count(F.lit(1)).alias("seen"))
+
+
+TEMPLATE_BYTES = 64 << 20
 
-    named = pages.select("page_id", host_of(F.col("url")).alias("host"), "html")
-    first = named.select("host", "page_id").withColumn("_n", F.row_number().over(Window.partitionBy("host").orderBy("page_id"))).filter(F.col("_n") <= per_host)
-    found = mine_regions(named.join(first.select("page_id", "host"), ["page_id", "host"]), opts)
-    return found.join(first.select("page_id", "host"), "page_id").groupBy("host", "paths").agg(F.count(F.lit(1)).alias("seen"))
 
+def apply_templates(pages: DataFrame, templates: DataFrame, opts: MinerOptions = DEFAULT, most_bytes: int = TEMPLATE_BYTES) -> DataFrame:
+    """Records of every page by the path patterns of its host, without mining it.
 
-def apply_templates(pages: DataFrame, templates: DataFrame, opts: MinerOptions = DEFAULT) -> DataFrame:
-    """Records of every page by the path patterns of its host, without mining it."""
+    Templates are broadcast if their measured size is at most most_bytes. Beyond that pages meet them in a join of
+    (host, part), where each host's templates are repeated for PARTS parts of its pages, so that no host is one task.
+    """
     named = pages.select("page_id", host_of(F.col("url")).alias("host"), "html")
-    per_host = templates.groupBy("host").agg(F.sort_array(F.collect_list("paths")).alias("templates"))
+    per_host = kept(templates.groupBy("host").agg(F.sort_array(F.collect_list("paths")).alias("templates")), "templates")
+    size = per_host.agg(F.sum(F.length(F.to_json("templates")) + F.length("host"))).first()[0] or 0
+    if size <= most_bytes:
+        met = named.join(F.broadcast(per_host), "host")
+    else:
+        parts = per_host.withColumn("_part", F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1))))
+        met = named.withColumn("_part", F.pmod(F.xxhash64("page_id"), F.lit(PARTS)).cast("int")).join(parts, ["host", "_part"])
 
     def of(page_id, page, patterns):
         found = elements(page, opts)
@@ -124,7 +135,10 @@ def apply_templates(pages: DataFrame, templates: DataFrame, opts: MinerOptions =
                 for k, r in enumerate(records(seq, measured(Node(pattern, starts)), opts), 1):
                     yield page_id, n, k, r.kind, r.score, r.start, r.start + r.size - 1, fields(found, r.start, r.size)
 
-    return per_row(named.join(per_host, "host"), RECORDS, of, "page_id", "html", "templates")
+    return per_row(met, RECORDS, of, "page_id", "html", "templates")
+
+
+PARTS = 64  # parts of a host's pages where templates are too large to broadcast
 
 
 def oversized(pages: DataFrame, opts: MinerOptions = DEFAULT) -> DataFrame:

@@ -77,25 +77,26 @@ def short_text(x: str) -> str:
     return f"array_to_string(list_transform({x}, lambda v: chr((33 + v)::int)), '')"
 
 
-def _measured(name: str, of: str, seqs: str = "seqs") -> str:
+def _measured(name: str, of: str, seqs: str = "seqs", gap_weight: str = "runs") -> str:
     """CTE with real_occ, real_starts, gap texts and valid rate of (page_id, ns)."""
+    noise = "len(list_filter(pc[2:len(pc) - 1], lambda x: x <> ''))" if gap_weight == "runs" else "coalesce(list_sum(list_transform(pc[2:len(pc) - 1], lambda x: length(x))), 0)"
     return f"""
 {name}0 as (select c.page_id, c.ns, string_split({_text("q.seq")}, {_text("c.ns")}) as pc from {of} c join {seqs} q using (page_id)),
 {name} as (select page_id, ns, pc, len(pc) - 1 as real_occ,
   list_transform(range(1, len(pc)), lambda j: list_sum(list_transform(pc[1:j], lambda x: length(x)))::bigint + (j - 1) * len(ns) + 1) as real_starts,
   len(list_filter(pc[2:len(pc) - 1], lambda x: x <> '')) as n_gaps,
-  (len(pc) - 1) / (len(pc) - 1 + len(list_filter(pc[2:len(pc) - 1], lambda x: x <> ''))) as valid_rate from {name}0)"""
+  (len(pc) - 1) / (len(pc) - 1 + {noise}) as valid_rate from {name}0)"""
 
 
-def refined(seqs: str = "seqs", rate: float = 0.75, strict: bool = False, min_occ: int = 2, repeating: bool = True) -> str:
+def refined(seqs: str = "seqs", rate: float = 0.75, strict: bool = False, min_occ: int = 2, repeating: bool = True, max_len: int = 40, gap_weight: str = "runs") -> str:
     """CTEs f_node, f_real, f_gap, f_rep, f_tree after nodes: what each filter leaves."""
     gap = "n_gaps = 0" if strict else f"valid_rate >= {rate}"
     return f"""
-f_node as (select * from nodes where occ >= {min_occ} and len(list_distinct(ns)) >= 2 and len(ns) <= 40),{_measured("f_meas", "f_node", seqs)},
+f_node as (select * from nodes where occ >= {min_occ} and len(list_distinct(ns)) >= 2 and len(ns) <= {max_len}),{_measured("f_meas", "f_node", seqs, gap_weight)},
 f_real as (select * from f_meas where real_occ >= {min_occ}),
 f_gap as (select * from f_real where {gap}),
 f_rep as (select * from f_gap where len(list_filter(range(1, len(ns) // 2 + 1), lambda d: len(ns) % d = 0 and ns[1:len(ns) - d] = ns[d + 1:len(ns)])) = 0 or {not repeating}),
-f_turn as (select distinct page_id, case when ns[1] = list_min(ns) then ns else ns[len(ns) - list_position(list_reverse(ns), list_min(ns)) + 1:len(ns)] || ns[1:len(ns) - list_position(list_reverse(ns), list_min(ns))] end as ns from f_rep),{_measured("f_again", "f_turn", seqs)},
+f_turn as (select distinct page_id, case when ns[1] = list_min(ns) then ns else ns[len(ns) - list_position(list_reverse(ns), list_min(ns)) + 1:len(ns)] || ns[1:len(ns) - list_position(list_reverse(ns), list_min(ns))] end as ns from f_rep),{_measured("f_again", "f_turn", seqs, gap_weight)},
 f_tree as (select * from f_again where real_occ >= {min_occ})"""
 
 
@@ -107,16 +108,29 @@ picked0 as (select page_id, list_reduce(list_prepend([]::bigint[], list([start_p
 picked as (select page_id, unnest(range(1, len(acc) // 3 + 1)) as region_id, acc from picked0),
 regions as (select r.*, p.region_id from ranked r join picked p on r.page_id = p.page_id and r.rk = p.acc[3 * p.region_id])"""
 
-#: Stretches between matches, with the longest common subsequence by a fold over rows of the usual table.
-GAPS = """
+BETWEEN = """
 stretch as (select page_id, region_id, ns, pc[k] as g, real_starts[k - 1] + len(ns) as start_pos, length(pc[k]) as size
-  from (select *, unnest(range(2, len(pc))) as k from regions where len(pc) > 2) where pc[k] <> ''),
+  from (select *, unnest(range(2, len(pc))) as k from regions where len(pc) > 2) where pc[k] <> '')"""
+
+#: The same and the stretches, as long as the pattern at most, before the first and after the last match.
+BETWEEN_AND_EDGES = BETWEEN.replace("stretch as (", "stretch as (", 1)[:-1] + """
+  union all select page_id, region_id, ns, substring(pc[1], greatest(1, length(pc[1]) - len(ns) + 1), len(ns)), greatest(1, real_starts[1] - len(ns)), least(len(ns), length(pc[1])) from regions where pc[1] <> ''
+  union all select page_id, region_id, ns, substring(pc[-1], 1, len(ns)), end_pos + 1, least(len(ns), length(pc[-1])) from regions where pc[-1] <> '')"""
+
+#: Longest common subsequence of stretches and patterns by a fold over rows of the usual table.
+FOLDED = """
 folded as (select s.*, list_transform(range(1, size + 1), lambda i: unicode(substring(g, i, 1)) - 57344) as ids from stretch s),
 scored as (select *, list_reduce(
     list_prepend(list_transform(range(0, len(ns) + 1), lambda z: 0::bigint), list_transform(ids, lambda x: [x::bigint])),
     lambda above, x: list_reduce(list_prepend([0::bigint], list_transform(range(1, len(ns) + 1), lambda j: [j::bigint])),
       lambda done, j: done || [case when ns[j[1]] = x[1] then above[j[1]] + 1 else greatest(above[j[1] + 1], done[-1]) end]))[-1] / greatest(size, len(ns)) as usability from folded)"""
 
+GAPS = BETWEEN + "," + FOLDED
+
+#: The same with the longest common run of ids.
+SCORED_BY_RUNS = f"""
+scored as (select *, list_max(list_transform(range(1, size + 1), lambda i: list_max(list_transform(range(0, size - i + 2), lambda l: case when contains({_text("ns")}, substring(g, i, l)) then l else 0 end)))) / greatest(size, len(ns)) as usability from stretch)"""
+
 RECORDS = """
 record0 as (select page_id, region_id, 'exact' as match_kind, 1.0::double as usability, unnest(real_starts) as start_pos, len(ns) as size from regions
   union all select page_id, region_id, 'tolerated', usability, start_pos, size from scored where usability >= 0.5),

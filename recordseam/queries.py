@@ -11,9 +11,11 @@ from dataclasses import replace
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from recordseam.functions import sequences
+from recordseam.functions.markup import elements, numbered
 from recordseam.operators import baselines, dom, extract, measures, refine, sequence, suffix, workloads
 from recordseam.options import MinerOptions
-from recordseam.plans import pipeline, sql_twin
+from recordseam.plans import compare, pipeline, sql_twin
 from recordseam.sources.tables import table, usable_pages
 
 OPTS = MinerOptions()
@@ -35,6 +37,10 @@ def ids(x: str | Column) -> Column:
     return F.array_join(x, ",")
 
 
+def ids_with(x: str, mark: str) -> Column:
+    return F.array_join(x, mark)
+
+
 def pages(spark: SparkSession, d: str) -> DataFrame:
     return usable_pages(table(spark, d, "pages", "page_id", "url", "html"))
 
@@ -165,15 +171,16 @@ def suffixes(spark, d):
 
 @query(
     "generalized_nodes",
-    S + """, cseq as (select page_id, url_host as host, list(path order by pos) as seq from el join (select page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) as url_host from src) using (page_id) group by all),
-    cw as (select host, page_id, seq, s, unnest(range(1, least(8, len(seq) - s + 1) + 1)) as l from (select *, unnest(range(1, len(seq) + 1)) as s from cseq)),
-    cn as (select host, seq[s:s + l - 1] as ns, count(*) as occ, count(distinct page_id) as pages, count(distinct coalesce(seq[s + l], '')) as f from cw group by host, seq[s:s + l - 1])
-    select host, len(ns) as node_len, count(*) as nodes, sum(occ)::bigint as occ, max(pages) as pages from cn where occ > 1 and f > 1 group by host, len(ns)""",
+    S + """, cseq as (select page_id, url_host as host, list(substr(md5(path), 1, 8) order by pos) as seq from el join (select page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) as url_host from src) using (page_id) group by all),
+    cw as (select host, page_id, seq, s, unnest(range(1, least(40, len(seq) - s + 1) + 1)) as l from (select *, unnest(range(1, len(seq) + 1)) as s from cseq)),
+    cn as (select host, array_to_string(seq[s:s + l - 1], ',') as node_seq, l as node_len, count(*) as occ, count(distinct page_id) as pages, count(distinct coalesce(seq[s + l], '')) as f from cw group by all)
+    select host, node_len, node_seq, occ, pages from cn where occ > 1 and f > 1""",
 )
 def generalized_nodes(spark, d):
-    s = seqs(spark, d).select("page_id", "host", F.transform("seq", lambda i: F.xxhash64(F.element_at("paths", i))).alias("seq"))
-    found = suffix.generalized_node_table(s, "host", 8)
-    return found.groupBy("host", F.size("node_seq").cast("long").alias("node_len")).agg(F.count(F.lit(1)).alias("nodes"), F.sum("occ").alias("occ"), F.max("pages").alias("pages"))
+    """Nodes of one tree per host; an id is the first eight hex digits of the path's md5."""
+    s = seqs(spark, d).select("page_id", "host", F.transform("seq", lambda i: F.substring(F.md5(F.element_at("paths", i)), 1, 8)).alias("seq"))
+    found = suffix.generalized_node_table(s, "host", OPTS.max_len)
+    return found.select("host", F.size("node_seq").cast("long").alias("node_len"), ids("node_seq").alias("node_seq"), "occ", "pages")
 
 
 def _candidates(spark, d) -> DataFrame:
@@ -250,6 +257,27 @@ def refined_patterns_tree_engine(spark, d):
     return _patterns(pipeline.refined_patterns(seqs(spark, d), replace(OPTS, engine="tree")))
 
 
+@query("refined_patterns_by_paths", PATTERN)
+def refined_patterns_by_paths(spark, d):
+    """Rotation decided by the paths' own order; on whole pages the ids say the same, as parents are numbered first."""
+    opts = replace(OPTS, rotation_form="paths")
+    row = lambda i, s, p: ((i, list(x.ids), x.real_occ, x.valid_rate, list(x.real_starts)) for x in sequences.refine(s, opts, p))
+    found = dom.per_row(seqs(spark, d), "page_id long, node_seq array<int>, real_occ int, valid_rate double, starts array<int>", row, "page_id", "seq", "paths")
+    return _patterns(found)
+
+
+@query("refined_patterns_best_anchor")
+def refined_patterns_best_anchor(spark, d):
+    """Of the rotations that need none the one with most matches; tests hold it against trying them all."""
+    return _patterns(pipeline.refined_patterns(dom.page_sequence(noisy_pages(spark, d)), replace(OPTS, anchor="best")))
+
+
+@query("refined_patterns_gap_ids", sql_twin.chain(sql_twin.sequences(), sql_twin.nodes(), sql_twin.refined(gap_weight="ids")) + f"select page_id, {JOIN('ns')} as node_seq, real_occ, {JOIN('real_starts')} as starts, round(valid_rate, 6) as valid_rate from f_tree")
+def refined_patterns_gap_ids(spark, d):
+    """A gap counts by its length."""
+    return _patterns(pipeline.refined_patterns(seqs(spark, d), replace(OPTS, gap_weight="ids")))
+
+
 @query(
     "filter_trace",
     R.replace("least(40, len(seq) - s + 1)", "len(seq) - s + 1")
@@ -328,6 +356,24 @@ def gap_usability(spark, d):
     return found.select("page_id", ids("node_seq").alias("pattern"), F.col("start_pos").cast("long").alias("start_pos"), F.size("gap").cast("long").alias("size"), F.round(extract.usability(F.col("gap"), F.col("node_seq")), 6).alias("usability"))
 
 
+def noisy_chain(rate: float, *parts: str) -> str:
+    return sql_twin.chain(noisy_sql(rate), sql_twin.sequences("noisy"), sql_twin.nodes(), sql_twin.refined(), sql_twin.REGIONS, *parts)
+
+
+@query("gap_usability_substring", noisy_chain(NOISE_RATE, sql_twin.BETWEEN, sql_twin.SCORED_BY_RUNS) + f"select page_id, {JOIN('ns')} as pattern, start_pos, size, round(usability, 6) as usability from scored")
+def gap_usability_substring(spark, d):
+    """The stretches' scores where common ids have to follow each other."""
+
+    def of(page_id, page):
+        seq, _, nodes = pipeline.mined(elements(page))
+        for x in nodes:
+            for start, size in x.gaps:
+                yield page_id, list(x.ids), start, size, sequences.usability(seq[start - 1 : start - 1 + size], x.ids, "substring")
+
+    found = dom.per_row(noisy_pages(spark, d), "page_id long, pattern array<int>, start_pos long, size long, usability double", of, "page_id", "html")
+    return found.withColumns({"pattern": ids("pattern"), "usability": F.round("usability", 6)})
+
+
 RECORD = "select page_id, region_id, record_no, match_kind, round(usability, 6) as usability, start_pos, end_pos from records"
 
 
@@ -345,6 +391,12 @@ def tolerant_records(spark, d):
     return _records(pipeline.extract_records(noisy_pages(spark, d)))
 
 
+@query("tolerant_records_edges", noisy_chain(NOISE_RATE, sql_twin.BETWEEN_AND_EDGES, sql_twin.FOLDED, sql_twin.RECORDS) + RECORD)
+def tolerant_records_edges(spark, d):
+    """Stretches before the first and after the last match are scored too."""
+    return _records(pipeline.extract_records(noisy_pages(spark, d), replace(OPTS, edges=True)))
+
+
 @query(
     "tolerant_records_relational",
     noisy_mined(NOISE_RATE) + f"select r.page_id, {JOIN('g.ns')} as pattern, match_kind, round(usability, 6) as usability, r.start_pos, r.end_pos from records r join regions g using (page_id, region_id)",
@@ -367,10 +419,18 @@ def record_fields(spark, d):
     return found.select("page_id", *[F.col(c).cast("long").alias(c) for c in ("region_id", "record_no", "field_no")], "path", "text", "href")
 
 
-@query("records_wide", M + "select r.page_id, region_id, record_no, max(case when el.pos = r.start_pos then coalesce(text, '') end) as field_1, max(case when el.pos = r.start_pos + 1 then coalesce(text, '') end) as field_2 from records r join el on el.page_id = r.page_id and el.pos between r.start_pos and r.end_pos left join said on said.page_id = el.page_id and said.pos = el.pos group by all")
+FIRST_FIELDS = 6
+
+
+@query(
+    "records_wide",
+    M + ", cell as (select r.page_id, r.region_id, r.record_no, el.pos - r.start_pos + 1 as k, coalesce(text, '') as t from records r join el on el.page_id = r.page_id and el.pos between r.start_pos and r.end_pos left join said on said.page_id = el.page_id and said.pos = el.pos)"
+    f" select page_id, region_id, record_no, {', '.join(f'max(t) filter (k = {k}) as field_{k}' for k in range(1, FIRST_FIELDS + 1))}, coalesce(string_agg(t, '|' order by k) filter (k > {FIRST_FIELDS}), '') as more from cell group by all",
+)
 def records_wide(spark, d):
-    found = extract.to_wide(pipeline.extract_records(pages(spark, d)), 2)
-    return found.select("page_id", F.col("region_id").cast("long").alias("region_id"), F.col("record_no").cast("long").alias("record_no"), "field_1", "field_2")
+    """A column for each of the first places, and the rest of the record in one."""
+    found = extract.to_wide(pipeline.extract_records(pages(spark, d)), FIRST_FIELDS)
+    return found.withColumns({"region_id": F.col("region_id").cast("long"), "record_no": F.col("record_no").cast("long"), "more": ids_with("more", "|")})
 
 
 @query(
@@ -406,7 +466,17 @@ def site_templates(spark, d):
     return pipeline.site_templates(pages(spark, d)).select("host", F.array_join("paths", "|").alias("paths"), "seen")
 
 
-@query("template_records")
+@query(
+    "template_records",
+    M + f""", named as (select page_id, {HOST} as host from src), first as (select host, min(page_id) as page_id from named group by host),
+    tmpl as (select distinct f.host, list_transform(g.ns, lambda i: names.paths[i]) as paths from first f join regions g using (page_id) join (select page_id, list(path order by path_id) as paths from dict group by page_id) names using (page_id)),
+    numbered as (select host, paths, row_number() over (partition by host order by paths) as no from tmpl),
+    here as (select n.page_id, t.no, list_transform(t.paths, lambda p: list_position(k.paths, p)::bigint) as ns from named n join numbered t using (host) join (select page_id, list(path order by path_id) as paths from dict group by page_id) k using (page_id)),
+    known as (select * from here where len(list_filter(ns, lambda x: x is null)) = 0),{sql_twin._measured("met", "known")},
+    t_regions as (select m.*, k.no as region_id, real_starts[1] as start_pos, real_starts[-1] + len(m.ns) - 1 as end_pos from met m join known k on k.page_id = m.page_id and k.ns = m.ns where real_occ > 0),
+    """ + ",".join(x.replace("stretch", "t_stretch").replace("folded", "t_folded").replace("scored", "t_scored").replace("record0", "t_record0").replace("records as", "t_records as").replace("from regions", "from t_regions") for x in (sql_twin.BETWEEN, sql_twin.FOLDED, sql_twin.RECORDS))
+    + "select page_id, region_id, record_no, match_kind, round(usability, 6) as usability, start_pos, end_pos from t_records",
+)
 def template_records(spark, d):
     p = pages(spark, d)
     return _records(pipeline.apply_templates(p, pipeline.site_templates(p)))
@@ -416,56 +486,69 @@ def template_records(spark, d):
 
 
 def keys_sql(pages_: str) -> str:
-    """CTEs truth and found (page_id, record_key) after records."""
+    """CTEs truth (page_id, record_key), found (page_id, records, record_key), answer_of (page_id, region_id) and confusion after records.
+
+    A record without a link has its place for a key; records is all, or main for the region with most text.
+    """
     text, href = sql_twin.decoded(sql_twin.trimmed("regexp_extract(x, '\">([^<]*)</a>', 1)")), sql_twin.decoded("regexp_extract({}, 'href=\"([^\"]*)\"', 1)")
     return f"""
 truth as (select page_id, {href.format('x')} || '|' || {text} as record_key from (select page_id, unnest(regexp_extract_all(html, '<li><a href="[^"]*">[^<]*</a>')) as x from {pages_})),
 links as (select r.page_id, r.region_id, r.record_no, arg_min({href.format('el.head')} || '|' || coalesce(said.text, ''), el.pos) as record_key from records r
   join el on el.page_id = r.page_id and el.pos between r.start_pos and r.end_pos and el.path like '%/a' and el.head like '% href=%'
   left join said on said.page_id = el.page_id and said.pos = el.pos group by all),
-found as (select page_id, record_key from links),
-confusion as (select coalesce(t.page_id, f.page_id) as page_id, sum(least(coalesce(t.n, 0), coalesce(f.n, 0)))::bigint as tp, sum(greatest(coalesce(f.n, 0) - coalesce(t.n, 0), 0))::bigint as fp, sum(greatest(coalesce(t.n, 0) - coalesce(f.n, 0), 0))::bigint as fn
-  from (select page_id, record_key, count(*) as n from truth group by all) t full join (select page_id, record_key, count(*) as n from found group by all) f on t.page_id = f.page_id and t.record_key = f.record_key group by 1)"""
+sized as (select r.page_id, r.region_id, sum(length(coalesce(said.text, '')))::bigint as text_len from records r join el on el.page_id = r.page_id and el.pos between r.start_pos and r.end_pos
+  left join said on said.page_id = el.page_id and said.pos = el.pos group by all),
+answer_of as (select page_id, region_id from sized qualify row_number() over (partition by page_id order by text_len desc, region_id) = 1),
+keyed as (select r.page_id, r.region_id, coalesce(l.record_key, '#' || r.start_pos || '-' || r.end_pos) as record_key from records r left join links l using (page_id, region_id, record_no)),
+found as (select page_id, 'all' as records, record_key from keyed union all select page_id, 'main', record_key from keyed join answer_of using (page_id, region_id)),
+both_sides as (select page_id, records, record_key, sum(f) as f, sum(t) as t from
+  (select page_id, records, record_key, 1 as f, 0 as t from found union all select page_id, records, record_key, 0, 1 from truth, (select unnest(['all', 'main']) as records)) group by all),
+confusion as (select page_id, records, sum(least(f, t))::bigint as tp, sum(greatest(f - t, 0))::bigint as fp, sum(greatest(t - f, 0))::bigint as fn from both_sides group by all)"""
 
 
-SCORE = "sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn, round(sum(tp) / (sum(tp) + sum(fp)), 6) as precision, round(sum(tp) / (sum(tp) + sum(fn)), 6) as recall"
+SCORE = """sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn, round(sum(tp) / nullif(sum(tp) + sum(fp), 0), 6) as precision, round(sum(tp) / nullif(sum(tp) + sum(fn), 0), 6) as recall,
+  round(2 * sum(tp) / nullif(2 * sum(tp) + sum(fp) + sum(fn), 0), 6) as f1, round(avg(tp / nullif(tp + fp, 0)), 6) as macro_precision, round(avg(tp / nullif(tp + fn, 0)), 6) as macro_recall"""
+LIST_PATHS = ("html/body/nav/ul/li", "html/body/nav/ul/li/a")
 
 
 def scored(confusion: DataFrame, *by: str) -> DataFrame:
+    """tp, fp, fn, and precision, recall, f1 over all records and the means of precision and recall over pages."""
     out = measures.precision_recall(confusion, *by)
-    return out.select(*by, "tp", "fp", "fn", F.round("precision", 6).alias("precision"), F.round("recall", 6).alias("recall"))
+    return out.select(*by, "tp", "fp", "fn", *[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1", "macro_precision", "macro_recall")])
+
+
+def confusion_of(p: DataFrame, methods: dict[str, compare.Method], *carry: str) -> DataFrame:
+    """page_id, carry, method, records, tp, fp, fn: pages are parsed once for all methods."""
+    return compare.confusion(compare.compare(p, methods, LIST_PATHS, *carry), workloads.truth_records(p, *carry), list(methods), *carry)
 
 
-METHODS: dict[str, Callable[[DataFrame], DataFrame]] = {
-    "miner": pipeline.extract_records,
-    "miner, edges": lambda p: pipeline.extract_records(p, replace(OPTS, edges=True)),
-    "miner, strict": lambda p: pipeline.extract_records(p, replace(OPTS, strict=True, tolerant=False)),
-    "clustering": baselines.baseline_clustering,
-    "segments": baselines.baseline_segments,
-}
+def only(*names: str) -> dict[str, compare.Method]:
+    return {n: compare.METHODS[n] for n in names}
 
 
-def confusion_of(p: DataFrame, method: str = "miner") -> DataFrame:
-    return measures.record_confusion(workloads.truth_records(p), extract.record_key(METHODS[method](p)))
+def miner_confusion(p: DataFrame, *carry: str) -> DataFrame:
+    return confusion_of(p, only("miner"), *carry).filter("records != 'similar'")
 
 
 def noisy_scored(rate: float, select: str) -> str:
-    chain = sql_twin.chain(noisy_sql(rate), sql_twin.sequences("noisy"), sql_twin.nodes(), sql_twin.refined(), sql_twin.REGIONS, sql_twin.GAPS, sql_twin.RECORDS, keys_sql("noisy"))
-    return chain + select
+    return noisy_chain(rate, sql_twin.GAPS, sql_twin.RECORDS, keys_sql("noisy")) + select
+
+
+BY_RULE = f"select records, {SCORE} from confusion group by records"
 
 
-@query("precision_recall_clean", sql_twin.mined()[:-1] + "," + keys_sql("pages") + f"select {SCORE} from confusion")
+@query("precision_recall_clean", sql_twin.mined()[:-1] + "," + keys_sql("pages") + BY_RULE)
 def precision_recall_clean(spark, d):
-    return scored(confusion_of(pages(spark, d)))
+    return scored(miner_confusion(pages(spark, d)), "records")
 
 
-@query("precision_recall", noisy_scored(NOISE_RATE, f"select {SCORE} from confusion"))
+@query("precision_recall", noisy_scored(NOISE_RATE, BY_RULE))
 def precision_recall(spark, d):
-    return scored(confusion_of(noisy_pages(spark, d)))
+    return scored(miner_confusion(noisy_pages(spark, d)), "records")
 
 
 SITE = f"""
-named as (select *, {HOST} as host from pages),
+named as (select page_id, url, regexp_replace(html, '(?s)<article>.*</article>', '') as html, {HOST} as host from pages),
 paged as (select *, row_number() over (partition by host order by page_id) as page_rank from named),
 hosts as (select host, row_number() over (order by count(*) desc, host) as host_rank from named group by host),
 site as (select * from paged join hosts using (host) where host_rank between {{0}} and {{1}} and page_rank <= 5)"""
@@ -475,39 +558,47 @@ def site_scored(select: str, where: str = "page_rank = 1", first: int = 1, last:
     return sql_twin.chain(SITE.format(first, last), noisy_sql(rate, source="site", where=where), sql_twin.sequences("noisy"), sql_twin.nodes(), sql_twin.refined(), sql_twin.REGIONS, sql_twin.GAPS, sql_twin.RECORDS, keys_sql("noisy")) + select
 
 
-def site_pages(spark, d, first: int = 1, last: int = 15, everywhere: bool = False, rate: float = NOISE_RATE) -> DataFrame:
-    """15 hosts of 5 pages, noisy on their first pages or everywhere."""
-    chosen = workloads.site_pages(pages(spark, d), first, last)
-    return workloads.inject_noise(chosen, rate, where=None if everywhere else F.col("page_rank") == 1)
+def site_pages(spark, d, first: int = 1, last: int = 15, everywhere: bool = False, rate: float = NOISE_RATE, most_rank: int = 5) -> DataFrame:
+    """The listings of 15 hosts of 5 pages, noisy on their first pages or everywhere."""
+    chosen = workloads.listings(workloads.site_pages(pages(spark, d), first, last, most_rank))
+    noisy_ = workloads.inject_noise(chosen, rate, where=None if everywhere else F.col("page_rank") == 1)
+    return noisy_.withColumn("page_rank", F.col("page_rank").cast("long"))
 
 
-def by_rank(p: DataFrame, method: str = "miner") -> DataFrame:
-    return confusion_of(p, method).join(p.select("page_id", "host", "page_rank"), "page_id")
+def up_to(confusion: DataFrame) -> DataFrame:
+    """A page of rank r counts for each k from r to 5."""
+    return confusion.withColumn("k", F.explode(F.sequence("page_rank", F.lit(5).cast("long"))))
 
 
-TOP = "select k, " + SCORE + " from confusion join site using (page_id), (select unnest(range(1, 6)) as k) where page_rank <= k group by k"
+TOP = "select k, records, " + SCORE + " from confusion join site using (page_id), (select unnest(range(1, 6)) as k) where page_rank <= k group by k, records"
 
 
 @query("precision_recall_topk", site_scored(TOP))
 def precision_recall_topk(spark, d):
-    p = by_rank(site_pages(spark, d))
-    return scored(p.withColumn("k", F.explode(F.sequence(F.col("page_rank").cast("long"), F.lit(5).cast("long")))), "k")
+    return scored(up_to(miner_confusion(site_pages(spark, d), "page_rank")), "k", "records")
 
 
 @query("precision_recall_topk_noisy_everywhere", site_scored(TOP, "true", 16, 30))
 def precision_recall_topk_noisy_everywhere(spark, d):
-    p = by_rank(site_pages(spark, d, 16, 30, True))
-    return scored(p.withColumn("k", F.explode(F.sequence(F.col("page_rank").cast("long"), F.lit(5).cast("long")))), "k")
+    return scored(up_to(miner_confusion(site_pages(spark, d, 16, 30, True), "page_rank")), "k", "records")
 
 
-@query("precision_recall_by_rank", site_scored("select page_rank, " + SCORE + " from confusion join site using (page_id) group by page_rank"))
+@query("precision_recall_by_rank", site_scored("select page_rank, records, " + SCORE + " from confusion join site using (page_id) group by page_rank, records"))
 def precision_recall_by_rank(spark, d):
-    return scored(by_rank(site_pages(spark, d)).withColumn("page_rank", F.col("page_rank").cast("long")), "page_rank")
+    return scored(miner_confusion(site_pages(spark, d), "page_rank"), "page_rank", "records")
 
 
-@query("confusion_by_host", site_scored("select host, sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn from confusion join site using (page_id) where page_rank = 1 group by host"))
+BARS = "select host, records, sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn from confusion join site using (page_id) where page_rank = 1 group by host, records"
+
+
+@query("confusion_by_host", site_scored(BARS))
 def confusion_by_host(spark, d):
-    return scored(by_rank(site_pages(spark, d)).filter("page_rank = 1"), "host").select("host", "tp", "fp", "fn")
+    return scored(miner_confusion(site_pages(spark, d, most_rank=1), "host"), "host", "records").select("host", "records", "tp", "fp", "fn")
+
+
+@query("confusion_by_host_noisy_everywhere", site_scored(BARS, "true", 16, 30))
+def confusion_by_host_noisy_everywhere(spark, d):
+    return scored(miner_confusion(site_pages(spark, d, 16, 30, True, most_rank=1), "host"), "host", "records").select("host", "records", "tp", "fp", "fn")
 
 
 def _baseline(f):
@@ -523,126 +614,192 @@ query("baseline_clustering")(_baseline(baselines.baseline_clustering))
     sql_twin.chain(sql_twin.sequences()) + """, kid as (select e.page_id, e.pos, e.path, regexp_replace(e.path, '/[^/]*$', '') as up, (select max(p.pos) from el p where p.page_id = e.page_id and p.pos < e.pos and p.path = regexp_replace(e.path, '/[^/]*$', '')) as parent,
       coalesce((select min(n.pos) from el n where n.page_id = e.page_id and n.pos > e.pos and len(string_split(n.path, '/')) <= len(string_split(e.path, '/'))), (select max(pos) + 1 from el m where m.page_id = e.page_id)) as stop from el e where e.path like '%/%'),
     seg as (select k.*, array_to_string(list_transform(q.seq[k.pos:k.stop - 1], lambda v: chr((33 + v)::int)), '') as t from kid k join seqs q using (page_id)),
-    near as (select *, lead(t) over w as after from seg window w as (partition by page_id, parent order by pos))
-    select page_id, count(*) as pairs, count(*) filter (levenshtein(t, after) <= 0.3 * greatest(length(t), length(after))) as near from near where after is not null and greatest(length(t), length(after)) <= 120 group by page_id""",
+    near as (select *, lead(pos) over w as next_pos, lead(t) over w as after from seg window w as (partition by page_id, parent order by pos))
+    select page_id, pos, next_pos, levenshtein(t, after) as distance, greatest(length(t), length(after)) as longest from near where after is not null""",
 )
 def baseline_segments_span_1(spark, d):
-    """Neighbouring siblings and how many of them are alike, the comparison the segment baseline rests on."""
+    """Neighbouring siblings with the edit distance of their subtrees, the comparison the segment baseline rests on."""
     from recordseam.functions.baselines import children
-    from recordseam.functions.markup import elements, numbered
-    from recordseam.functions.sequences import edit_distance
 
     def of(page_id, page):
         found = elements(page)
         seq, _ = numbered([e.path for e in found])
         below, ends = children(found)
-        pairs = [(seq[a - 1 : ends[a]], seq[b - 1 : ends[b]]) for up, kids in below.items() if up for a, b in zip(kids, kids[1:], strict=False)]
-        pairs = [(x, y) for x, y in pairs if max(len(x), len(y)) <= 120]
-        if pairs:
-            yield page_id, len(pairs), sum(edit_distance(x, y) <= 0.3 * max(len(x), len(y)) for x, y in pairs)
+        for up, kids in below.items():
+            for a, b in zip(kids, kids[1:], strict=False) if up else ():
+                x, y = seq[a - 1 : ends[a]], seq[b - 1 : ends[b]]
+                yield page_id, a, b, sequences.edit_distance(x, y), max(len(x), len(y))
 
-    return dom.per_row(pages(spark, d), "page_id long, pairs long, near long", of, "page_id", "html")
+    return dom.per_row(pages(spark, d), "page_id long, pos long, next_pos long, distance long, longest long", of, "page_id", "html")
 
 
 STANDARD = "select page_id, list(path_id order by first_pos) as std from dict where path in ('html/body/nav/ul/li', 'html/body/nav/ul/li/a') group by page_id"
-SIMILAR = f""", std as ({STANDARD}), hits as (select page_id, region_id, count(*) as n from links group by all),
- best as (select page_id, arg_max(region_id, n * 1000 - region_id) as region_id from hits group by page_id),
- answer as (select s.page_id, s.std, coalesce(g.ns, []) as ns from std s left join best using (page_id) left join regions g using (page_id, region_id)),
+SIMILAR = f""", std as ({STANDARD}),
+ answer as (select s.page_id, s.std, coalesce(g.ns, []) as ns from std s left join answer_of using (page_id) left join regions g using (page_id, region_id)),
  sim as (select page_id, round((len(std) - levenshtein({sql_twin.short_text("std")}, {sql_twin.short_text("ns")})) / len(std), 6) as similarity from answer)"""
 FIRST = site_scored("", "true", 1, 30).replace("page_rank <= 5", "page_rank <= 1").rstrip()
 
 
-PATTERNS: dict[str, Callable[[DataFrame], DataFrame]] = {
-    **{m: (lambda p, o=o: pipeline.mine_regions(p, o)) for m, o in (("miner", OPTS), ("miner, edges", replace(OPTS, edges=True)), ("miner, strict", replace(OPTS, strict=True, tolerant=False)))},
-    "clustering": baselines.cluster_patterns,
-    "segments": baselines.segment_patterns,
-}
-
-
-def answers(p: DataFrame, method: str = "miner") -> DataFrame:
-    """page_id, region_id, standard, found, similarity: the region with most linked records is a page's answer, held against the ids of the list's items and links."""
-    s = dom.page_sequence(p).select("page_id", "paths")
-    standard = s.select("page_id", F.filter(F.transform("paths", lambda x, i: F.when(x.isin("html/body/nav/ul/li", "html/body/nav/ul/li/a"), i + 1)), lambda i: i.isNotNull()).alias("standard"))
-    linked = METHODS[method](p).filter(F.exists("fields", lambda f: f["path"].endswith("/a") & F.element_at(f["attrs"], "href").isNotNull()))
-    hits = linked.groupBy("page_id", "region_id").agg(F.count(F.lit(1)).alias("n"))
-    best = hits.groupBy("page_id").agg(F.max_by("region_id", F.struct("n", -F.col("region_id"))).alias("region_id"))
-    named = best.join(PATTERNS[method](p).select("page_id", "region_id", "pattern"), ["page_id", "region_id"])
-    answer = standard.join(named, "page_id", "left").select("page_id", "region_id", "standard", F.coalesce("pattern", F.array().cast("array<int>")).alias("found"))
-    return measures.pattern_similarity(answer)
-
-
 def first_pages(spark, d, rate: float = NOISE_RATE) -> DataFrame:
-    """The first pages of 30 hosts, noisy."""
-    return workloads.inject_noise(workloads.site_pages(pages(spark, d), 1, 30, 1), rate)
+    """The listings of the first pages of 30 hosts, noisy."""
+    return site_pages(spark, d, 1, 30, True, rate, 1)
 
 
-def answered(p: DataFrame, method: str = "miner") -> DataFrame:
-    """Confusion of the records of each page's answer, where its pattern is similar enough; other pages give no records."""
-    good = answers(p, method).filter(F.col("similarity") >= OPTS.pattern_ts).select("page_id", "region_id")
-    return measures.record_confusion(workloads.truth_records(p), extract.record_key(METHODS[method](p).join(good, ["page_id", "region_id"])))
+def answers(p: DataFrame, methods: dict[str, compare.Method], *carry: str) -> DataFrame:
+    """page_id, carry, method, pattern, similarity of each page's answer to the ids of the list's items and links."""
+    return compare.compare(p, methods, LIST_PATHS, *carry).filter("main and similarity is not null")
 
 
-def _all(frames: list[DataFrame]) -> DataFrame:
-    out = frames[0]
-    for f in frames[1:]:
-        out = out.unionByName(f)
+def labelled(frames: dict[str, DataFrame], name: str = "workload") -> DataFrame:
+    """One table of several sets of pages, with the name of the set."""
+    out = None
+    for label, p in frames.items():
+        some = p.select("page_id", "html", F.lit(label).alias(name))
+        out = some if out is None else out.unionByName(some)
     return out
 
 
+def by_workload(frames: dict[str, DataFrame], methods: dict[str, compare.Method], name: str = "workload") -> DataFrame:
+    """page_id, workload, method, records, tp, fp, fn; pages of different sets may share ids."""
+    return compare.confusion(
+        compare.compare(labelled(frames, name), methods, LIST_PATHS, name),
+        labelled(frames, name).transform(lambda p: workloads.truth_records(p, name)), list(methods), name,
+    )
+
+
 @query("table_of_methods")
 def table_of_methods(spark, d):
-    """The methods on all pages with some noise and on the noisy first pages of sites: all records found, and records of answers that are similar enough."""
-    inputs = (("all pages", noisy_pages(spark, d, 0.05)), ("first pages", first_pages(spark, d)))
-    return _all([scored(f(p, m)).select(F.lit(name).alias("workload"), F.lit(rule).alias("records"), F.lit(m).alias("method"), "tp", "fp", "fn", "precision", "recall") for name, p in inputs for rule, f in (("all", confusion_of), ("answers", answered)) for m in METHODS])
+    """Methods on all pages with some noise, on their listings, and on the noisy first listings of sites; see compare.confusion for the rules."""
+    some = noisy_pages(spark, d, 0.05)
+    frames = {"all pages": some, "all listings": workloads.listings(some), "first listings": first_pages(spark, d)}
+    return scored(by_workload(frames, compare.METHODS), "workload", "records", "method")
+
+
+def _methods_up_to(p: DataFrame) -> DataFrame:
+    return scored(up_to(confusion_of(p, only(*compare.RIVALS), "page_rank")), "k", "records", "method")
+
+
+@query("methods_topk")
+def methods_topk(spark, d):
+    """Sites that are noisy on their first pages: scores over the first k pages."""
+    return _methods_up_to(site_pages(spark, d))
+
+
+@query("methods_topk_noisy_everywhere")
+def methods_topk_noisy_everywhere(spark, d):
+    return _methods_up_to(site_pages(spark, d, 16, 30, True))
 
 
 @query("methods_by_rank")
 def methods_by_rank(spark, d):
-    p = site_pages(spark, d)
-    ranks = p.select("page_id", "page_rank")
-    return _all([scored(answered(p, m).join(ranks, "page_id"), "page_rank").withColumn("method", F.lit(m)) for m in ("miner", "clustering", "segments")])
+    return scored(confusion_of(site_pages(spark, d), only(*compare.RIVALS), "page_rank"), "page_rank", "records", "method")
+
+
+@query("methods_by_host")
+def methods_by_host(spark, d):
+    """True and false positives of each site's first page, both sets."""
+    both = {"noisy first": (1, 15), "noisy everywhere": (16, 30)}
+    out = None
+    for name, (first, last) in both.items():
+        c = confusion_of(site_pages(spark, d, first, last, True, most_rank=1), only(*compare.RIVALS), "host")
+        some = scored(c, "host", "records", "method").select(F.lit(name).alias("workload"), "host", "records", "method", "tp", "fp", "fn")
+        out = some if out is None else out.unionByName(some)
+    return out
+
+
+RATES = (0.0, 0.1, 0.2, 0.3, 0.4)
+
+
+@query("methods_by_noise")
+def methods_by_noise(spark, d):
+    """First listings against the share of noisy items."""
+    frames = {str(r): first_pages(spark, d, r) for r in RATES}
+    return scored(by_workload(frames, only(*compare.RIVALS), "rate"), "rate", "records", "method")
 
 
 @query("pattern_similarity", FIRST + SIMILAR + "\nselect page_id, similarity from sim")
 def pattern_similarity(spark, d):
-    return answers(first_pages(spark, d)).select("page_id", F.round("similarity", 6).alias("similarity"))
+    return answers(first_pages(spark, d), only("miner")).select("page_id", F.round("similarity", 6).alias("similarity"))
+
+
+@query("pattern_similarity_by_method")
+def pattern_similarity_by_method(spark, d):
+    """Page by page for the miner and its rivals."""
+    return answers(first_pages(spark, d), only(*compare.RIVALS)).select("page_id", "method", ids("pattern").alias("pattern"), F.round("similarity", 6).alias("similarity"))
 
 
 @query("pattern_ok_share", FIRST + SIMILAR + "\nselect count(*) as pages, count(*) filter (similarity >= 0.5) as ok, count(*) filter (similarity < 0.5) as below_half, count(*) filter (similarity > 0.75) as above_three_quarters from sim")
 def pattern_ok_share(spark, d):
-    return measures.pattern_ok(answers(first_pages(spark, d)))
+    return measures.pattern_ok(answers(first_pages(spark, d), only("miner")))
 
 
 @query("pattern_ok_by_method")
 def pattern_ok_by_method(spark, d):
-    rates = (0.1, 0.2, 0.4)
-    both = [answers(first_pages(spark, d, r), m).select(F.lit(r).alias("rate"), F.lit(m).alias("method"), "similarity") for r in rates for m in ("miner", "clustering")]
-    return measures.pattern_ok(_all(both), "rate", "method")
+    """Similar patterns against the share of noisy items and the threshold that calls them similar."""
+    frames = {str(r): first_pages(spark, d, r) for r in RATES}
+    found = answers(labelled(frames, "rate"), only(*compare.RIVALS), "rate")
+    out = None
+    for ts in (0.25, 0.5, 0.75, 1.0):
+        some = measures.pattern_ok(found, "rate", "method", ts=ts).withColumn("ts", F.lit(ts))
+        out = some if out is None else out.unionByName(some)
+    return out
+
+
+RESULT_ROWS = "page_id long, method string, pattern string, records long, standard string, similarity double"
+
+
+@query("noisy_first_page")
+def noisy_first_page(spark, d):
+    """One noisy page of results whose standard pattern has seven ids: what each method takes for the pattern."""
+    page = spark.createDataFrame([(1, workloads.result_page())], "page_id long, html string")
+    found = page.transform(lambda p: compare.compare(p, compare.METHODS, ())).filter("main")
+    standard = F.array(*map(F.lit, workloads.RESULT_PATTERN))
+    alike = measures.pattern_similarity(found.select("page_id", "method", F.col("pattern").alias("found"), F.size("keys").cast("long").alias("records"), standard.alias("standard")))
+    return alike.select("page_id", "method", ids("found").alias("pattern"), "records", ids("standard").alias("standard"), F.round("similarity", 6).alias("similarity"))
+
+
+@query("noisy_first_page_signals", sql_twin.chain("shown as (select 1::bigint as page_id, 'http://results.example.com/' as url, $PAGE$" + workloads.result_page() + "$PAGE$ as html)", sql_twin.sequences("shown")) + "select page_id, p as path_id, array_to_string(list_transform(seq, lambda x: case when x = p then '#' else '.' end), '') as line from (select page_id, seq, unnest(list_distinct(seq)) as p from seqs)")
+def noisy_first_page_signals(spark, d):
+    """Its signals as a picture."""
+    page = spark.createDataFrame([(1, "http://results.example.com/", workloads.result_page())], "page_id long, url string, html string")
+    found = sequence.signal_matrix_view(sequence.visual_signals(dom.page_sequence(page).select("page_id", "seq"), dense=True))
+    return found.select("page_id", F.col("path_id").cast("long").alias("path_id"), "line")
 
 
 SWEEP = (0.0, 0.2, 0.4, 0.6)
 
 
-@query("noise_sweep", " union all ".join(f"select {r} as rate, * from ({noisy_scored(r, f'select {SCORE} from confusion')})" for r in SWEEP))
+@query("noise_sweep", " union all ".join(f"select '{r}' as rate, * from ({noisy_scored(r, BY_RULE)})" for r in SWEEP))
 def noise_sweep(spark, d):
-    out = None
-    for r in SWEEP:
-        row = scored(confusion_of(noisy_pages(spark, d, r))).select(F.lit(r).alias("rate"), "tp", "fp", "fn", "precision", "recall")
-        out = row if out is None else out.unionByName(row)
-    return out.withColumn("rate", F.col("rate").cast("decimal(2,1)"))
+    frames = {str(r): noisy_pages(spark, d, r) for r in SWEEP}
+    return scored(by_workload(frames, only("miner"), "rate").filter("records != 'similar'"), "rate", "records")
+
+
+GRID = [("valid_rate", v) for v in (0.5, 0.6, 0.75, 0.9, 1.0)] + [("usability", v) for v in (0.3, 0.5, 0.7, 0.9)] + [("max_len", v) for v in (10, 20, 39, 40)]
 
 
-@query("threshold_sweep")
+def _variant(name: str, v: float) -> str:
+    kept = sql_twin.refined(**({"rate": v} if name == "valid_rate" else {"max_len": v} if name == "max_len" else {}))
+    rows = sql_twin.RECORDS.replace("usability >= 0.5", f"usability >= {v}") if name == "usability" else sql_twin.RECORDS
+    chain = sql_twin.chain(noisy_sql(NOISE_RATE), sql_twin.sequences("noisy"), sql_twin.nodes(), kept, sql_twin.REGIONS, sql_twin.GAPS, rows, keys_sql("noisy"))
+    return f"select '{name}' as option, {float(v)}::double as value, * from ({chain} {BY_RULE})"
+
+
+@query("threshold_sweep", " union all ".join(_variant(*x) for x in GRID))
 def threshold_sweep(spark, d):
-    """Records against the valid rate, the usability threshold and the longest pattern."""
-    p, out = noisy_pages(spark, d), None
-    grid = [("valid_rate", v) for v in (0.5, 0.6, 0.75, 0.9, 1.0)] + [("usability", v) for v in (0.3, 0.5, 0.7, 0.9)] + [("max_len", v) for v in (10, 20, 39, 40, 80)]
-    truth = workloads.truth_records(p)
-    for name, v in grid:
-        rows = scored(measures.record_confusion(truth, extract.record_key(pipeline.extract_records(p, replace(OPTS, **{name: v})))))
-        rows = rows.select(F.lit(name).alias("option"), F.lit(float(v)).alias("value"), "tp", "fp", "fn", "precision", "recall")
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    """Records against the valid rate, the usability threshold and the longest pattern; every variant reads the same parse."""
+    variants = {f"{name}={v}": compare.miner(replace(OPTS, **{name: v})) for name, v in GRID}
+    found = scored(confusion_of(noisy_pages(spark, d), variants).filter("records != 'similar'"), "method", "records")
+    name = F.split("method", "=")
+    return found.withColumns({"option": F.get(name, F.lit(0)), "value": F.get(name, F.lit(1)).cast("double")}).drop("method")
+
+
+@query("ablation_scores")
+def ablation_scores(spark, d):
+    """Precision and recall without each filter, with touching matches only, and without tolerated records."""
+    drop = lambda name: replace(OPTS, filters=tuple(f for f in OPTS.filters if f != name))
+    variants = {"all": OPTS, **{f"without {f}": drop(f) for f in ("gap", "repeating", "tree")}, "strict": replace(OPTS, strict=True), "exact records only": replace(OPTS, tolerant=False)}
+    return scored(confusion_of(noisy_pages(spark, d), {k: compare.miner(o) for k, o in variants.items()}), "method", "records")
 
 
 def _left(**kw) -> str:
@@ -666,7 +823,7 @@ def filter_ablation(spark, d):
 @query(
     "observation_report",
     M + """select (select count(*) from src) as pages, count(distinct page_id) as pages_with_regions, (select max(n) from (select count(*) as n from regions group by page_id)) as most_regions, count(*) as regions, min(real_occ) as least_records,
-    min(len(list_distinct(ns))) as least_distinct, max(len(ns)) as longest, 0::bigint as meeting, round(avg((end_pos - start_pos + 1 - real_occ * len(ns)) / (end_pos - start_pos + 1)), 6) as mean_noise from regions""",
+    min(len(list_distinct(ns))) as least_distinct, max(len(ns)) as longest, (select count(*) from regions a where exists (select 1 from regions b where b.page_id = a.page_id and b.region_id > a.region_id and a.start_pos <= b.end_pos and b.start_pos <= a.end_pos)) as meeting, round(avg((end_pos - start_pos + 1 - real_occ * len(ns)) / (end_pos - start_pos + 1)), 6) as mean_noise from regions""",
 )
 def observation_report(spark, d):
     p = pages(spark, d)
@@ -682,7 +839,7 @@ def cost_profile(spark, d):
     return found.select("pages", F.col("longest").cast("long").alias("longest"), "nodes", "starts", "nodes_slope", "starts_slope", "starts_corr")
 
 
-SIZES = [16, 64, 256, 1024]
+SIZES = [2**k for k in range(4, 15)]
 
 
 @query("deep_listing", f"select n as page_id, n as n_records, n * 3 as covered from (select unnest({SIZES})::bigint as n)")
@@ -692,6 +849,32 @@ def deep_listing(spark, d):
     return found.select("page_id", F.col("n_records").cast("long").alias("n_records"), (F.col("end_pos") - F.col("start_pos") + 1).cast("long").alias("covered"))
 
 
+@query("miner_cost")
+def miner_cost(spark, d):
+    """Seconds and peak memory of parsing and of mining against the length of the page, in each engine, one page after the other."""
+    import time
+    import tracemalloc
+
+    def of(n, page):
+        began = time.perf_counter()
+        found = elements(page)
+        seq, found_ids = numbered([e.path for e in found])
+        parsed = time.perf_counter() - began
+        for engine in ("array", "tree"):
+            opts = replace(OPTS, engine=engine)
+            began = time.perf_counter()
+            regions = sequences.select_regions(sequences.refine(seq, opts, list(found_ids)))
+            seconds = time.perf_counter() - began
+            tracemalloc.start()
+            sequences.select_regions(sequences.refine(seq, opts, list(found_ids)))
+            peak = tracemalloc.get_traced_memory()[1]
+            tracemalloc.stop()
+            yield n, engine, len(seq), len(regions), parsed, seconds, peak / 2**20
+
+    listing = workloads.deep_listing(spark, SIZES).coalesce(1)
+    return dom.per_row(listing, "n_records long, engine string, ids long, regions long, parse_seconds double, mine_seconds double, mine_mb double", of, "page_id", "html")
+
+
 # --- other sequences and rendered pages
 
 
@@ -703,10 +886,10 @@ known as (select page_id, l, list_transform(list_sort(list_transform(list_distin
 seqs as (select page_id, list_transform(l, lambda x: list_position(k, x)::bigint) as seq from known)"""
 
 
-@query("event_sequences_nodes", sql_twin.chain(first_seen("events", "user_id", "ts, event_id", "event_type"), sql_twin.nodes(max_len=5), recursive=False) + f"select page_id as user_id, {JOIN('ns')} as node_seq, occ from nodes")
+@query("event_sequences_nodes", sql_twin.chain(first_seen("events", "user_id", "ts, event_id", "event_type"), sql_twin.nodes(), recursive=False) + f"select page_id as user_id, {JOIN('ns')} as node_seq, occ from nodes")
 def event_sequences_nodes(spark, d):
     s = workloads.event_sequences(table(spark, d, "events", "user_id", "ts", "event_id", "event_type"))
-    found = suffix.node_table(s, "array", 5, "user_id")
+    found = suffix.node_table(s, "array", OPTS.max_len, "user_id")
     return found.select("user_id", ids("node_seq").alias("node_seq"), F.col("occ").cast("long").alias("occ"))
 
 
