@@ -85,11 +85,17 @@ def signal_similarity(a: Sequence[int], b: Sequence[int], eps: float = 0.1) -> f
 
 
 def similarity_matrix(positions: list[list[int]], eps: float = 0.1) -> np.ndarray:
+    """signal_similarity of all pairs, by one search of all hits a signal."""
     n = len(positions)
-    out = np.eye(n)
-    for i in range(n):
-        for j in range(i):
-            out[i, j] = out[j, i] = signal_similarity(positions[i], positions[j], eps)
+    sizes = [len(p) for p in positions]
+    hits, owner = np.concatenate([np.asarray(p, np.int64) for p in positions]), np.repeat(np.arange(n), sizes)
+    spread = np.empty((n, n))
+    for i, p in enumerate(positions):
+        between = np.searchsorted(p, hits)  # how many hits of signal i come before each hit
+        spread[i] = np.bincount(owner * (sizes[i] + 1) + between, minlength=n * (sizes[i] + 1)).reshape(n, -1).var(axis=1)
+    mean = np.array([sum(p) / len(p) for p in positions])
+    out = eps / (np.abs(mean[:, None] - mean) * np.maximum(spread, spread.T) + eps)
+    np.fill_diagonal(out, 1.0)
     return out
 
 

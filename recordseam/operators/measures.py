@@ -35,7 +35,7 @@ def precision_recall(confusion: DataFrame, *by: str) -> DataFrame:
     p, r = F.try_divide("tp", F.col("tp") + F.col("fp")), F.try_divide("tp", F.col("tp") + F.col("fn"))
     out = confusion.withColumns({"_p": p, "_r": r}).groupBy(*by).agg(F.sum("tp").alias("tp"), F.sum("fp").alias("fp"), F.sum("fn").alias("fn"), F.avg("_p").alias("macro_precision"), F.avg("_r").alias("macro_recall"))
     out = out.withColumns({"precision": p, "recall": r})
-    return out.withColumn("f1", F.try_divide(2 * F.col("tp"), 2 * F.col("tp") + F.col("fp") + F.col("fn")))
+    return out.withColumn("f1", F.when(F.col("tp") > 0, 2 * F.col("tp") / (2 * F.col("tp") + F.col("fp") + F.col("fn"))))
 
 
 def repeat_counts(nodes: DataFrame) -> DataFrame:

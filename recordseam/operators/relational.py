@@ -7,11 +7,16 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
+from recordseam import queries
+from recordseam.functions.sequences import nodes_of
 from recordseam.operators import dom, suffix
 from recordseam.plans import pipeline, sql_functions, sql_twin
 from recordseam.sources.tables import register, table, usable_pages
@@ -98,17 +103,19 @@ def join_sort_merge(s, d):
 
 
 def _outer(how: str):
+    """Users by kind of event against customers: some customers have no event, and some users are no customer."""
+
     def run(s, d):
-        a = table(s, d, "documents", "doc_id", "lang").filter("doc_id % 3 != 0")
-        b = table(s, d, "labels", "doc_id", "quality").filter("doc_id % 2 = 0")
-        return a.join(b, "doc_id", how).groupBy("lang", "quality").agg(n())
+        users = table(s, d, "events", "user_id", "event_type").distinct()
+        customers = table(s, d, "customer", "c_custkey", "c_mktsegment")
+        return users.join(customers, F.col("user_id") == F.col("c_custkey"), how).groupBy("event_type", "c_mktsegment").agg(n())
 
     return run
 
 
 for _how in ("left", "right", "full"):
     OPS[f"join_{_how}"] = _outer(_how)
-    SQL[f"join_{_how}"] = f"select lang, quality, count(*) as n from (select * from documents where doc_id % 3 <> 0) a {_how} join (select * from labels where doc_id % 2 = 0) b on a.doc_id = b.doc_id group by all"
+    SQL[f"join_{_how}"] = f"select event_type, c_mktsegment, count(*) as n from (select distinct user_id, event_type from events) {_how} join customer on user_id = c_custkey group by all"
 
 
 @op(sql_twin.mined() + "select page_id from src where page_id in (select page_id from regions where real_occ >= 6)")
@@ -137,11 +144,11 @@ def join_theta_pairs(s, d):
     return x.alias("a").join(x.alias("b"), F.expr("a.page_id = b.page_id and a.path_id < b.path_id")).groupBy("a.page_id").agg(F.count(F.lit(1)).alias("pairs"))
 
 
-@op("select a.e as a, b.e as b from (select event_id as e, floor(epoch(ts))::bigint as t, floor(epoch(ts))::bigint + event_id % 600 as u from events where user_id < 40) a join (select event_id as e, floor(epoch(ts))::bigint as t, floor(epoch(ts))::bigint + event_id % 600 as u from events where user_id < 40) b on a.e < b.e and a.t <= b.u and b.t <= a.u")
+@op("select a.e as a, b.e as b from (select event_id as e, floor(epoch(ts))::bigint as t, floor(epoch(ts))::bigint + event_id % 600 as u from events) a join (select event_id as e, floor(epoch(ts))::bigint as t, floor(epoch(ts))::bigint + event_id % 600 as u from events) b on a.e < b.e and a.t <= b.u and b.t <= a.u")
 def join_interval_overlap(s, d):
     """Overlapping intervals through buckets as wide as the longest: each interval stands in the buckets it meets, so no two are compared that are far apart."""
     width = 600
-    e = table(s, d, "events", "event_id", "ts", "user_id").filter("user_id < 40").select(F.col("event_id").alias("e"), F.unix_timestamp("ts").alias("t"), (F.unix_timestamp("ts") + F.col("event_id") % 600).alias("u"))
+    e = table(s, d, "events", "event_id", "ts").select(F.col("event_id").alias("e"), F.unix_timestamp("ts").alias("t"), (F.unix_timestamp("ts") + F.col("event_id") % 600).alias("u"))
     e = e.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("t") / width), F.floor(F.col("u") / width))))
     both = e.alias("a").join(e.alias("b"), F.expr("a.bucket = b.bucket and a.e < b.e and a.t <= b.u and b.t <= a.u"))
     first = F.floor(F.greatest("a.t", "b.t") / width)  # the pair counts in the first bucket they share
@@ -409,11 +416,11 @@ def math_ratio(s, d):
     return table(s, d, "lineitem", "l_returnflag", "l_linestatus").groupBy("l_returnflag").agg(F.round(F.try_divide(F.count_if(F.col("l_linestatus") == "O"), F.count_if(F.col("l_linestatus") == "F")), 6).alias("ratio"))
 
 
-@op(sql_twin.chain(sql_twin.sequences()) + "select page_id, sum(least(3, len(seq) - s + 1))::bigint as windows from (select page_id, seq, unnest(range(1, len(seq) + 1)) as s from seqs) group by 1")
+@op(sql_twin.chain(sql_twin.sequences()) + "select page_id, sum(least(40, len(seq) - s + 1))::bigint as windows from (select page_id, seq, unnest(range(1, len(seq) + 1)) as s from seqs) group by 1")
 def arr_windows(s, d):
     q = dom.page_sequence(usable_pages(table(s, d, "pages", "page_id", "url", "html")))
     size = F.size("seq")
-    cuts = F.flatten(F.transform(F.sequence(F.lit(1), size), lambda i: F.transform(F.sequence(F.lit(1), F.least(F.lit(3), size - i + 1)), lambda k: F.slice("seq", i, k))))
+    cuts = F.flatten(F.transform(F.sequence(F.lit(1), size), lambda i: F.transform(F.sequence(F.lit(1), F.least(F.lit(40), size - i + 1)), lambda k: F.slice("seq", i, k))))
     return q.select("page_id", F.size(cuts).cast("long").alias("windows"))
 
 
@@ -453,24 +460,61 @@ def json_variant(s, d):
     return table(s, d, "events", "event_id", "props").select("event_id", F.variant_get(F.parse_json("props"), "$.k", "bigint").alias("k"))
 
 
-@op()
+@op("select page_id, len(regexp_extract_all(html, '<li><a href=\"[^\"]*\">')) as links from pages where length(trim(html)) > 0")
 def xml_xpath(s, d):
+    """Links of the items of all lists of the repaired pages."""
     p = dom.repair(usable_pages(table(s, d, "pages", "page_id", "html")))
-    lists = F.regexp_extract("html", "(?s)(<ul>.*?</ul>)", 1)
+    lists = F.concat(F.lit("<r>"), F.array_join(F.regexp_extract_all("html", F.lit("(?s)<ul>.*?</ul>"), F.lit(0)), ""), F.lit("</r>"))
     safe = F.replace(F.replace(lists, F.lit("&"), F.lit("&amp;")), F.lit("&amp;amp;"), F.lit("&amp;"))
-    return p.select("page_id", F.size(F.xpath(safe, F.lit("ul/li/a/@href"))).alias("links"))
+    return p.select("page_id", F.size(F.xpath(safe, F.lit("r/ul/li/a/@href"))).cast("long").alias("links"))
+
+
+QUERY_BLOCK = 4096  # vectors of a block of queries
+
+
+def nearest(rows, queries, k: int = 3, block: int = QUERY_BLOCK):
+    """vec_id, near, cosine: the k nearest rows of each query vector (vec_id, embedding), equal ones by id, itself left out.
+
+    Queries are taken in blocks; each block, whose size is bounded, goes to all tasks, which keep its k best of their rows
+    before anything is shuffled. Null and zero vectors are near to nothing.
+    """
+    blocks = -(-queries.count() // block) or 1
+    out = None
+    for b in range(blocks):
+        some = queries.filter(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).filter("embedding is not null").collect()
+        wanted = np.array([r.vec_id for r in some], np.int64)
+        unit = _unit(np.array([r.embedding for r in some], np.float64).reshape(len(some), -1))
+
+        def best(batches, wanted=wanted, unit=unit):
+            held_id, held = np.zeros((len(wanted), 0), np.int64), np.zeros((len(wanted), 0))
+            for batch in batches:
+                batch = batch.filter(pc.is_valid(batch.column("embedding")))
+                if not batch.num_rows or not len(wanted):
+                    continue
+                ids = batch.column("vec_id").to_numpy()
+                cosine = unit @ _unit(np.array(batch.column("embedding").to_pylist(), np.float64)).T
+                cosine[np.isnan(cosine) | (wanted[:, None] == ids)] = -np.inf
+                held_id, held = np.c_[held_id, np.broadcast_to(ids, cosine.shape)], np.c_[held, cosine]
+                order = np.lexsort((held_id, -held), axis=1)[:, :k]
+                held_id, held = np.take_along_axis(held_id, order, 1), np.take_along_axis(held, order, 1)
+            real = held > -np.inf
+            yield pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(wanted[:, None], held.shape)[real]), pa.array(held_id[real]), pa.array(held[real])], ["vec_id", "near", "cosine"])
 
+        found = rows.select("vec_id", "embedding").mapInArrow(best, "vec_id long, near long, cosine double")
+        out = found if out is None else out.unionByName(found)
+    return out.withColumn("r", F.row_number().over(Window.partitionBy("vec_id").orderBy(F.desc("cosine"), "near"))).filter(F.col("r") <= k).drop("r")
 
-@op("select a.vec_id, b.vec_id as near, round(list_cosine_similarity(a.embedding, b.embedding)::double, 4) as cosine from (select * from embeddings where vec_id < 20) a join embeddings b on a.vec_id <> b.vec_id qualify row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding, b.embedding) desc, b.vec_id) <= 3")
+
+def _unit(x):
+    with np.errstate(invalid="ignore", divide="ignore"):
+        return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+
+@op("select a.vec_id, b.vec_id as near, round(list_cosine_similarity(a.embedding, b.embedding)::double, 4) as cosine from (select * from embeddings where vec_id % 20 = 0) a join embeddings b on a.vec_id <> b.vec_id qualify row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding, b.embedding) desc, b.vec_id) <= 3")
 def vec_cosine_topk(s, d):
-    """The three nearest vectors of twenty stated queries; twenty rows are broadcast whatever the size of the table."""
+    """The three nearest of all vectors for every vector whose id is divisible by 20."""
     e = table(s, d, "embeddings", "vec_id", "embedding")
-    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q), F.lit(0.0), lambda a, v: a + v)
-    q = e.filter("vec_id < 20").agg(F.collect_list(F.struct("vec_id", "embedding")).alias("qs"))
-    hits = e.join(F.broadcast(q)).select("vec_id", "embedding", F.explode("qs").alias("q")).filter("q.vec_id != vec_id")
-    cosine = dot(F.col("embedding"), F.col("q.embedding")) / F.sqrt(dot(F.col("embedding"), F.col("embedding")) * dot(F.col("q.embedding"), F.col("q.embedding")))
-    ranked = hits.select(F.col("q.vec_id").alias("vec_id"), F.col("vec_id").alias("near"), cosine.alias("cosine"))
-    return ranked.withColumn("r", F.row_number().over(Window.partitionBy("vec_id").orderBy(F.desc("cosine"), "near"))).filter("r <= 3").select("vec_id", "near", F.round("cosine", 4).alias("cosine"))
+    return nearest(e, e.filter("vec_id % 20 = 0")).withColumn("cosine", F.round("cosine", 4))
 
 
 # --- SQL forms
@@ -491,21 +535,26 @@ for _name, _text in _SUBQUERIES.items():
     OPS[_name], SQL[_name] = _sql, _text
 
 
-@op("select page_id from pages where (page_id * 7919 + 12345) % 1000003 % 10 < 3")
+@op(f"select page_id from pages where (page_id * 7919 + 12345) % 1000003 % 10 < 1 + length({HOST}) % 5")
 def sample_by_host(s, d):
-    """A sample that depends on the page alone; sampleBy(host, fractions, seed) is the random form."""
-    return table(s, d, "pages", "page_id").filter("(page_id * 7919 + 12345) % 1000003 % 10 < 3")
+    """A share of each host's pages that depends on the host; which pages, on the page alone. sampleBy(host, fractions, seed) is the random form."""
+    share = 1 + F.length(host()) % 5
+    return table(s, d, "pages", "page_id", "url").filter((F.col("page_id") * 7919 + 12345) % 1000003 % 10 < share).select("page_id")
 
 
 # --- functions of one's own
 
 
-@op("select 0.5::double as score")
+HALVES = sql_twin.chain(sql_twin.sequences(), f"stretch as (select page_id, 1 as region_id, seq[9:16] as ns, {sql_twin._text('seq[1:8]')} as g, 1 as start_pos, 8 as size, len(seq) as n from seqs where len(seq) >= 16)", sql_twin.FOLDED)
+
+
+@op(HALVES + "select page_id, round(usability, 6) as score from scored")
 def udf_scalar_arrow(s, d):
+    """Common part of the first eight ids of a page and the next eight."""
     from recordseam.operators.extract import usability_udf
 
-    x = s.createDataFrame([([1, 2, 9], [1, 2, 3, 4])], "gap array<int>, ids array<int>")
-    return x.select(usability_udf("gap", "ids").alias("score"))
+    q = dom.page_sequence(usable_pages(table(s, d, "pages", "page_id", "url", "html"))).filter("seq_len >= 16")
+    return q.select("page_id", F.round(usability_udf(F.slice("seq", 1, 8), F.slice("seq", 9, 8)), 6).alias("score"))
 
 
 @F.pandas_udf(StringType())
@@ -527,10 +576,12 @@ def udtf_mine(s, d):
     return s.sql("select p.page_id, cast(r.region_id as bigint) as region_id, r.pattern, cast(r.n_records as bigint) as n_records from pages p, lateral mine_regions(p.html) r where p.html is not null")
 
 
-@op("select 0.5::double as usability, round(3.0 / 7, 6)::double as similarity, 0.75::double as rate")
+@op(HALVES + f"select page_id, round(usability, 6) as usability, round((8 - levenshtein({sql_twin.short_text('ids')}, {sql_twin.short_text('ns')})) / 8, 6) as similarity, round(n / (n + 2), 6) as rate from scored")
 def udf_registered_sql(s, d):
     sql_functions.register(s)
-    return s.sql("select usability(array(1, 2, 9), array(1, 2, 3, 4)) as usability, round(pattern_similarity(array(22, 23, 24, 31, 32, 38, 33), array(23, 31, 32)), 6) as similarity, valid_rate(6, 2) as rate")
+    dom.page_sequence(usable_pages(table(s, d, "pages", "page_id", "url", "html"))).createOrReplaceTempView("page_sequences")
+    halves = "slice(seq, 1, 8), slice(seq, 9, 8)"
+    return s.sql(f"select page_id, round(usability({halves}), 6) as usability, round(pattern_similarity({halves}), 6) as similarity, round(valid_rate(seq_len, 2), 6) as rate from page_sequences where seq_len >= 16")
 
 
 @op(sql_twin.mined() + "select page_id, count(*) as regions, sum(real_occ)::bigint as records from regions group by 1")
@@ -538,14 +589,34 @@ def map_in_arrow_kernel(s, d):
     return pipeline.mine_regions(usable_pages(table(s, d, "pages", "page_id", "html"))).groupBy("page_id").agg(F.count(F.lit(1)).alias("regions"), F.sum("n_records").alias("records"))
 
 
-@op(f"select {HOST} as host, count(*) as pages, max(length(html)) as longest from pages group by 1")
+def host_tree(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
+    """The branching nodes of one tree over the different sequences of a host, each with its number of pages."""
+    known: dict[str, int] = {}
+    text, weight, of = [], [], []
+    for k, (seq, pages) in enumerate(zip(group.seq, group.n_pages, strict=True)):
+        text += [known.setdefault(x, len(known)) for x in seq] + [-1 - k]  # an end mark of its own
+        of += [k] * (len(seq) + 1)
+        weight.append(int(pages))
+    names = list(known)
+    rows = []
+    for x in nodes_of(text, max_len=40):
+        ends = [t - 1 + len(x.ids) for t in x.starts]
+        seen = {of[t - 1] for t in x.starts}
+        if len({max(text[e], -1) for e in ends}) > 1:
+            rows.append((key[0], len(x.ids), ",".join(names[i] for i in x.ids), sum(weight[of[t - 1]] for t in x.starts), sum(weight[k] for k in seen)))
+    return pd.DataFrame(rows, columns=["host", "node_len", "node_seq", "occ", "pages"])
+
+
+@op(queries.SQL["generalized_nodes"])
 def apply_grouped(s, d):
-    """A grouped function over narrow rows; groups of unbounded width use suffix.generalized_node_table instead."""
-    x = table(s, d, "pages", "url", "html").select(host().alias("host"), F.length("html").alias("chars"))
-    return x.groupBy("host").applyInPandas(lambda k, g: pd.DataFrame({"host": [k[0]], "pages": [len(g)], "longest": [g.chars.max()]}), "host string, pages long, longest long")
+    """One tree per host by a grouped function over its different sequences, which are few; for hosts of any width see suffix.generalized_node_table."""
+    q = dom.page_sequence(usable_pages(table(s, d, "pages", "page_id", "url", "html")))
+    some = q.select("host", F.transform("seq", lambda i: F.substring(F.md5(F.element_at("paths", i)), 1, 8)).alias("seq"))
+    once = some.groupBy("host", "seq").agg(F.count(F.lit(1)).alias("n_pages"))
+    return once.groupBy("host").applyInPandas(host_tree, "host string, node_len long, node_seq string, occ long, pages long")
 
 
-@op(sql_twin.chain(sql_twin.sequences(), sql_twin.nodes(max_len=6)) + "select page_id, count(*) as nodes from nodes group by 1")
+@op(sql_twin.chain(sql_twin.sequences(), sql_twin.nodes()) + "select page_id, count(*) as nodes from nodes group by 1")
 def nodes_per_page(s, d):
     q = dom.page_sequence(usable_pages(table(s, d, "pages", "page_id", "url", "html"))).select("page_id", "seq")
-    return suffix.node_table(q, "windows", 6).groupBy("page_id").agg(F.count(F.lit(1)).alias("nodes"))
+    return suffix.node_table(q, "windows", 40).groupBy("page_id").agg(F.count(F.lit(1)).alias("nodes"))

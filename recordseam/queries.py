@@ -507,7 +507,7 @@ confusion as (select page_id, records, sum(least(f, t))::bigint as tp, sum(great
 
 
 SCORE = """sum(tp)::bigint as tp, sum(fp)::bigint as fp, sum(fn)::bigint as fn, round(sum(tp) / nullif(sum(tp) + sum(fp), 0), 6) as precision, round(sum(tp) / nullif(sum(tp) + sum(fn), 0), 6) as recall,
-  round(2 * sum(tp) / nullif(2 * sum(tp) + sum(fp) + sum(fn), 0), 6) as f1, round(avg(tp / nullif(tp + fp, 0)), 6) as macro_precision, round(avg(tp / nullif(tp + fn, 0)), 6) as macro_recall"""
+  round(case when sum(tp) > 0 then 2 * sum(tp) / (2 * sum(tp) + sum(fp) + sum(fn)) end, 6) as f1, round(avg(tp / nullif(tp + fp, 0)), 6) as macro_precision, round(avg(tp / nullif(tp + fn, 0)), 6) as macro_recall"""
 LIST_PATHS = ("html/body/nav/ul/li", "html/body/nav/ul/li/a")
 
 

@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from recordseam.operators.dom import host_of
+from recordseam.operators.dom import host_of, per_row
 from recordseam.options import MinerOptions
 from recordseam.plans.pipeline import extract_records, region_rows
 
@@ -51,32 +51,33 @@ TEMPLATES = "host string, page_id long, paths string, changed boolean, seen long
 def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_minutes: int | None = None) -> DataFrame:  # noqa: B008
     """host, page_id, paths, changed, seen: the first region's pattern of each page against the last one kept for its host.
 
-    State per host is one pattern and a count. With ``idle_minutes`` it goes after so much processing time without a page; such a
-    query keeps its clock by empty batches, so it never comes to an end by itself (availableNow included).
+    Pages are mined before they are dealt, so only ids and paths meet by host. State per host is one pattern and a count. With
+    ``idle_minutes`` it goes after so much processing time without a page; such a query keeps its clock by empty batches, so it
+    never comes to an end by itself (availableNow included).
     """
 
+    def first_paths(host: str, page_id: int, page: str) -> Iterator[tuple]:
+        if first := next(iter(region_rows(page_id, page, opts)), None):
+            yield host, page_id, ",".join(first[3])
+
     def update(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
             state.remove()
             return
         last, seen = state.get if state.exists else ("", 0)
-        out = []
         for batch in batches:
+            out = []
             for row in batch.sort_values("page_id").itertuples():
-                first = next(iter(region_rows(row.page_id, row.html, opts)), None)
-                if first is None:
-                    continue
-                paths = ",".join(first[3])
                 seen += 1
-                out.append((key[0], row.page_id, paths, bool(last) and paths != last, seen))
-                last = paths
+                out.append((key[0], row.page_id, row.paths, bool(last) and row.paths != last, seen))
+                last = row.paths
+            yield pd.DataFrame(out, columns=["host", "page_id", "paths", "changed", "seen"])
         state.update((last, seen))
         if idle_minutes:
             state.setTimeoutDuration(idle_minutes * 60_000)
-        yield pd.DataFrame(out, columns=["host", "page_id", "paths", "changed", "seen"])
 
-    keyed = pages.select(host_of(F.col("url")).alias("host"), "page_id", "html")
-    return keyed.groupBy("host").applyInPandasWithState(update, TEMPLATES, "last string, seen long", "append", "ProcessingTimeTimeout" if idle_minutes else "NoTimeout")
+    mined = per_row(pages.select(host_of(F.col("url")).alias("host"), "page_id", "html"), "host string, page_id long, paths string", first_paths, "host", "page_id", "html")
+    return mined.groupBy("host").applyInPandasWithState(update, TEMPLATES, "last string, seen long", "append", "ProcessingTimeTimeout" if idle_minutes else "NoTimeout")
 
 
 def upsert_into(path: str, key: str):

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,6 +16,25 @@ from recordseam.streaming import pages as streams
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
+STATE_STORE = {
+    "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
+    "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
+}
+
+
+@contextmanager
+def disk_backed_state(spark: SparkSession):
+    """Queries started inside keep their state in RocksDB; the session's own settings come back after."""
+    before = {k: spark.conf.get(k, None) for k in STATE_STORE}
+    for k, v in STATE_STORE.items():
+        spark.conf.set(k, v)
+    try:
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def up_to_now(stream: DataFrame, mode: str = "append") -> DataFrame:
     """All that the stream gives for the input there is now. Each batch is written under its number, so that a repeated one replaces itself."""
     spark, out = stream.sparkSession, scratch(stream.sparkSession, "stream-out")
@@ -22,8 +42,9 @@ def up_to_now(stream: DataFrame, mode: str = "append") -> DataFrame:
     def keep(batch: DataFrame, number: int) -> None:
         (batch.withColumn("_batch", F.lit(number).cast("long"))).write.mode("overwrite").parquet(f"{out}/part={number}")
 
-    query = stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", scratch(spark, "stream")).trigger(availableNow=True).start()
-    query.awaitTermination()
+    with disk_backed_state(spark):
+        query = stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", scratch(spark, "stream")).trigger(availableNow=True).start()
+        query.awaitTermination()
     schema = stream.schema.add("_batch", "long")
     spark.createDataFrame([], schema).write.parquet(f"{out}/part=-1")
     rows = spark.read.schema(schema).parquet(f"{out}/*")
@@ -63,7 +84,8 @@ def sessions(spark, d):
 
 
 def new_pages(spark, d):
-    return up_to_now(streams.new_pages(_pages(spark, d))).select("page_id", "url")
+    """Every page arrives twice."""
+    return up_to_now(streams.new_pages(_pages(spark, d).unionByName(_pages(spark, d)))).select("page_id", "url")
 
 
 def clicks(spark, d):
@@ -96,6 +118,9 @@ SQL = {
     "stream_sliding_windows": "select event_type, count(*) as n, count(distinct w) as windows from (select event_type, unnest([time_bucket(interval 30 minute, ts), time_bucket(interval 30 minute, ts) - interval 30 minute]) as w from events) group by 1",
     "stream_sessions": "select user_id, min(ts) as session_start, count(*) as n from (select *, sum(fresh) over (partition by user_id order by ts, event_id) as session from (select *, case when ts - lag(ts) over (partition by user_id order by ts, event_id) < interval 30 minute then 0 else 1 end as fresh from events)) group by user_id, session",
     "stream_new_pages": "select page_id, url from pages",
+    "stream_host_templates": sql_twin.mined() + """, named as (select page_id, regexp_extract(url, '^[a-z]+://([^/:]+)', 1) as host from src), names as (select page_id, list(path order by path_id) as paths from dict group by page_id),
+    firsts as (select host, page_id, array_to_string(list_transform(ns, lambda i: paths[i]), ',') as paths from regions join named using (page_id) join names using (page_id) where region_id = 1)
+    select host, page_id, paths, coalesce(lag(paths) over w <> paths, false) as changed, row_number() over w as seen from firsts window w as (partition by host order by page_id)""",
     "stream_interval_join": "select c.user_id, v.event_id as view_id, c.event_id as click_id from events c join events v on c.user_id = v.user_id and c.event_type = 'click' and v.event_type = 'view' and c.ts >= v.ts and c.ts <= v.ts + interval 10 minute",
     "stream_static_join": "select event_id, c_mktsegment from events join customer on user_id = c_custkey",
 }
