@@ -90,8 +90,9 @@ def test_confusion_counts_repeated_keys(spark):
 
 def test_clean_pages_are_read_whole(spark):
     p = given(spark)
-    score = measures.precision_recall(measures.record_confusion(workloads.truth_records(p), extract.record_key(pipeline.extract_records(p)))).first()
-    assert (score.precision, score.recall) == (1.0, 1.0)
+    score = lambda p: measures.precision_recall(measures.record_confusion(workloads.truth_records(p), extract.record_key(pipeline.extract_records(p)))).first()
+    assert score(p).recall == 1.0 and score(p).precision < 1.0  # some articles repeat too, and their records count
+    assert (score(workloads.listings(p)).precision, score(workloads.listings(p)).recall) == (1.0, 1.0)
     assert pipeline.mine_regions(p).filter("concat_ws(',', pattern) = '10,11'").count() == 50
 
 
