@@ -34,13 +34,26 @@ def sha256(text: Column) -> Column:
     return F.unhex(F.sha2(text.cast("binary"), 256))
 
 
-def with_places(docs: DataFrame) -> DataFrame:
-    """docs itself if its rows have a place (file and row in it), else a written copy."""
+_ROW_BY_ROW = {"LogicalRelation", "SubqueryAlias", "Project", "Filter"}
+
+
+def has_places(docs: DataFrame) -> bool:
+    """Whether each row is one row of a file: a scan with projections and filters only. Exploded, joined or united rows may share a place."""
     try:
-        docs.select("_metadata.row_index")
+        docs.select("_metadata.row_index", "_metadata.file_path")
     except AnalysisException:
-        return settle(docs, "texts")
-    return docs
+        return False
+    node = docs._jdf.queryExecution().analyzed()
+    while node.nodeName() in _ROW_BY_ROW:
+        if node.children().size() == 0:
+            return True
+        node = node.children().head()
+    return False
+
+
+def with_places(docs: DataFrame) -> DataFrame:
+    """docs itself if its rows have a place of their own (file and row in it), else a written copy."""
+    return docs if has_places(docs) else settle(docs, "texts")
 
 
 def placed(docs: DataFrame) -> DataFrame:
@@ -53,9 +66,14 @@ def state_of_stream(stream: DataFrame) -> DataFrame:
     return stream.groupBy("digest").agg(F.count(F.lit(1)).alias("group_size"), F.max(F.struct("doc_id", "file", "row")).alias("keep"))
 
 
-def run_stream(spark: SparkSession, folder: str, batch_bytes: int = 32 << 30, batch_files: int | None = None) -> DataFrame:
-    """Streams the digest table in ``folder`` through the state, as far as it goes now; returns the state's last word."""
-    out = fresh(spark, "state-out")
+def run_stream(spark: SparkSession, folder: str, home: str | None = None, batch_bytes: int = 32 << 30, batch_files: int | None = None) -> DataFrame:
+    """Streams the digest table in ``folder`` through the state, as far as it goes now; returns the state's last word.
+
+    home: a folder that keeps the checkpoint and the updates. A later call with the same one reads only files that came
+    since and meets the keys of all before.
+    """
+    home = home or fresh(spark, "state")
+    out = f"{home}/updates"
     settings = {
         "spark.sql.streaming.stateStore.providerClass": ROCKS,
         "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
@@ -72,24 +90,34 @@ def run_stream(spark: SparkSession, folder: str, batch_bytes: int = 32 << 30, ba
     try:
         limit = {"maxFilesPerTrigger": batch_files} if batch_files else {"maxBytesPerTrigger": batch_bytes}
         stream = spark.readStream.schema(DIGESTS).options(**limit).parquet(folder)
-        query = state_of_stream(stream).writeStream.outputMode("update").foreachBatch(changed).option("checkpointLocation", fresh(spark, "state")).trigger(availableNow=True).start()
+        query = state_of_stream(stream).writeStream.outputMode("update").foreachBatch(changed).option("checkpointLocation", f"{home}/checkpoint").trigger(availableNow=True).start()
         query.awaitTermination()
     finally:
         for k, v in before.items():
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
-    spark.createDataFrame([], STATE).write.parquet(f"{out}/batch=-1")
+    spark.createDataFrame([], STATE).write.mode("overwrite").parquet(f"{out}/batch=-1")
     updates = spark.read.schema(STATE).parquet(*[f"{out}/*"])
     last = updates.groupBy("digest").agg(F.max(F.struct("group_size", "keep")).alias("last")).select("digest", "last.*")
     return settle(last, "last-word")  # so that a join with it may split a large group
 
 
-def dedupe(docs: DataFrame, digest: Callable[[Column], Column] = sha256, **stream: object) -> DataFrame:
-    """doc_id, keep_id, group_size, kept, digest, file and row of every row of docs (doc_id, text)."""
+def dedupe(docs: DataFrame, digest: Callable[[Column], Column] = sha256, home: str | None = None, **stream: object) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, digest, file and row of every row of docs (doc_id, text).
+
+    home: a folder in which digests and state stay. When files are added to the table that docs reads, the next call with
+    the same home streams only the rows of files it has not seen, against all digests so far.
+    """
     spark = docs.sparkSession
-    rows, table = placed(with_places(docs)), fresh(spark, "digests")
-    rows.select("doc_id", digest(lower_ascii(F.col("text"))).alias("digest"), "file", "row").write.parquet(table)
+    if home and not has_places(docs):
+        raise ValueError("a table that grows has to be read from files")
+    rows, table = placed(with_places(docs)), f"{home}/digests" if home else fresh(spark, "digests")
+    new = rows
+    if home:
+        spark.createDataFrame([], DIGESTS).write.mode("append").parquet(table)
+        new = rows.join(spark.read.schema(DIGESTS).parquet(table).select("file").distinct(), "file", "left_anti")
+    new.select("doc_id", digest(lower_ascii(F.col("text"))).alias("digest"), "file", "row").write.mode("append").parquet(table)
     digests = spark.read.schema(DIGESTS).parquet(table)
-    state = run_stream(spark, table, **stream)
+    state = run_stream(spark, table, home, **stream)
     joined = digests.join(state, "digest")
     kept = (F.col("file") == F.col("keep.file")) & (F.col("row") == F.col("keep.row"))
     found = settle(joined.select("doc_id", F.col("keep.doc_id").alias("keep_id"), "group_size", kept.alias("kept"), "digest", "file", "row"), "groups")

@@ -21,6 +21,8 @@ the input named like ours are replaced.
 
 from __future__ import annotations
 
+from math import ceil
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -30,6 +32,7 @@ WEIGHTS = (5.0, 2.0, 1.0)
 SHARE = 1.5
 MOST = 2.0
 SPLITS = 32
+BLOCK_ROWS = 200_000
 WORD = r"[^\x20\x09-\x0D]+"
 OWN = ("size", "source_size", "weight", "target", "copies", "taken")
 
@@ -38,6 +41,11 @@ def n_words(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def text_digest(text: Column) -> Column:
+    """Part of a row's place in its block, so that rows of one doc_id are spread too."""
+    return F.md5(F.coalesce(text, F.lit("")))
+
+
 def cyclic_weights(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS) -> DataFrame:
     """Weights dealt in turn to the sources in code point order, null last. sizes: a row per source."""
     turn = F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())) - 1
@@ -65,24 +73,26 @@ def targets(sizes: DataFrame, share: float = SHARE, most: float = MOST) -> DataF
     return ranked.withColumn("target", F.when(is_full, room).otherwise(F.col("_first._level") * F.col("weight")).cast("double")).drop("_full", "_total", "_level", "_nth", "_first")
 
 
-def _block(size: Column, tie: Column) -> Column:
+def _block(size: Column, tie: Column, splits: int) -> Column:
     """A number that rises with the size in steps of a sixteenth, split by hash within each step."""
     size = F.greatest(size, F.lit(1))
     octave = F.length(F.bin(size)) - 1
     step = F.call_function("shiftright", size * 16, octave) - 16
-    return ((octave * 16 + step) * SPLITS + F.conv(F.substring(tie, 1, 2), 16, 10).cast("long") % SPLITS).cast("long")
+    return ((octave * 16 + step) * splits + F.conv(F.substring(tie, 1, 8), 16, 10).cast("long") % splits).cast("long")
 
 
-def mix(docs: DataFrame, weights: DataFrame | tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST, seed: int = 17, size: Column | None = None) -> DataFrame:
+def mix(docs: DataFrame, weights: DataFrame | tuple[float, ...] = WEIGHTS, share: float = SHARE, most: float = MOST, seed: int = 17, size: Column | None = None, digest: Column | None = None) -> DataFrame:
     """docs with size, source_size, weight, target, copies and taken (copies x size).
 
     weights: dealt in turn by code point of the source, or a table (source, weight).
-    size: words of a document if they are known already, since docs is read three times.
+    size, digest: words and text_digest of a document if they are known already, since docs is read three times.
+    Blocks of like size are split so that even one that holds all rows has about BLOCK_ROWS in a task.
     """
-    docs = docs.withColumn("_size", n_words(F.col("text")) if size is None else size)
+    docs = docs.withColumns({"_size": n_words(F.col("text")) if size is None else size, "_digest": text_digest(F.col("text")) if digest is None else digest})
     kept = docs.drop(*OWN)
-    tie = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
-    sized = kept.withColumnRenamed("_size", "size").withColumn("_tie", tie).withColumn("_block", _block(F.col("size"), F.col("_tie")))
+    splits = SPLITS * max(1, ceil(docs.count() / (SPLITS * BLOCK_ROWS)))
+    tie = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(":"), F.col("_digest")))
+    sized = kept.withColumnRenamed("_size", "size").withColumn("_tie", tie).drop("_digest").withColumn("_block", _block(F.col("size"), F.col("_tie"), splits))
     blocks = sized.groupBy("source", "_block").agg(F.count(F.lit(1)).alias("_n"), F.sum("size").alias("_words"))
     per_source = blocks.groupBy("source").agg(F.sum("_words").alias("source_size"))
     weighted = cyclic_weights(per_source, weights) if isinstance(weights, tuple) else per_source.join(weights.withColumnRenamed("source", "_of"), F.col("source").eqNullSafe(F.col("_of"))).drop("_of")
@@ -112,14 +122,15 @@ def emit(mixed: DataFrame) -> DataFrame:
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = settle(documents(spark, sf_dir).select("doc_id", "source", n_words(F.col("text")).alias("words")), "sizes")
-    return mix(docs, size=F.col("words")).select("doc_id", "size", "source_size", "target", "taken", "copies")
+    docs = settle(documents(spark, sf_dir).select("doc_id", "source", n_words(F.col("text")).alias("words"), text_digest(F.col("text")).alias("digest")), "sizes")
+    return mix(docs, size=F.col("words"), digest=F.col("digest")).select("doc_id", "size", "source_size", "target", "taken", "copies")
 
 
 OP1_SQL = rf"""
-with d as (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '{WORD}'))::bigint as size, md5('17:' || coalesce(doc_id::varchar, '')) as tie from documents),
+with d as (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '{WORD}'))::bigint as size, md5('17:' || coalesce(doc_id::varchar, '') || ':' || md5(coalesce(text, ''))) as tie from documents),
+p as (select {SPLITS} * greatest(1, ceil(count(*) / {SPLITS * BLOCK_ROWS}.0))::bigint as splits from documents),
 o as (select *, length(bin(greatest(size, 1))) - 1 as octave from d),
-b as (select *, (octave * 16 + ((greatest(size, 1) * 16) >> octave) - 16) * {SPLITS} + ('0x' || substring(tie, 1, 2))::bigint % {SPLITS} as block from o),
+b as (select *, (octave * 16 + ((greatest(size, 1) * 16) >> octave) - 16) * splits + ('0x' || substring(tie, 1, 8))::bigint % splits as block from o, p),
 s as (select source, sum(size)::bigint as source_size from d group by source),
 w as (select *, [5.0, 2.0, 1.0][(row_number() over (order by source nulls last) - 1) % 3 + 1]::double as weight from s),
 f as (select *, 2.0::double * source_size / weight as fills from w),

@@ -133,7 +133,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, most: int = MOST_TRAIN) ->
     grade = F.when(F.coalesce("toxic", F.lit(0)) == 1, 0).when(F.coalesce("quality", F.lit(1)) == 0, 1).otherwise(2)
     rated = labels.select(F.col("doc_id").cast("long").alias("doc_id"), grade.alias("grade")).dropna().groupBy("doc_id").agg(F.min("grade").alias("grade"))
     sample = rated.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)  # the bound that makes this side small enough to broadcast
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(sample), "doc_id")
+    met = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(sample), "doc_id")
+    texts = met.groupBy("doc_id", "grade").agg(F.min_by("text", F.xxhash64("text")).alias("text")).select("doc_id", "text", "grade")  # one of rows with one doc_id
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -2,40 +2,21 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; where that is unset (tests on one machine), one of our own."""
-    if named := spark.conf.get("spark.checkpoint.dir", None):
-        return named.rstrip("/")
-    context = spark.sparkContext
-    if not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
-    return context._jsc.sc().getCheckpointDir().get().rstrip("/")
-
-
-_MADE: list[str] = []
+from recordseam.sources import scratch
 
 
 def fresh(spark: SparkSession, name: str) -> str:
     """A path in the shared folder that no other call gets. It stays until clear(), as results are read from there."""
-    _MADE.append(f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}")
-    return _MADE[-1]
+    return scratch.scratch(spark, name)
 
 
 def clear(spark: SparkSession) -> int:
-    """Deletes what this process has put into the shared folder; to be called once no result is read any more."""
-    n = len(_MADE)
-    while _MADE:
-        path = spark._jvm.org.apache.hadoop.fs.Path(_MADE.pop())
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
-    return n
+    """Deletes what this session has put into the shared folder; to be called once no result is read any more."""
+    return scratch.clear(spark)
 
 
 def settle(df: DataFrame, name: str) -> DataFrame:

@@ -213,7 +213,9 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     if window != WINDOW:
         raise ValueError("runs and shards are built for windows of WINDOW words")
     source = with_places(docs)
-    rows = source.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"), "text")
+    path = F.col("_metadata.file_path")
+    seed = next(s for s in range(100) if source.select(path.alias("p")).agg(F.count_distinct("p") == F.count_distinct(F.xxhash64("p", F.lit(s)))).first()[0])
+    rows = source.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(path, F.lit(seed)).alias("file"), F.col("_metadata.row_index").alias("row"), "text")
     found = repeated_runs(rows.select("file", "row", "text"))
     _free(docs.sparkSession)
     spans = found.groupBy(F.col("file").alias("_file"), F.col("row").alias("_row")).agg(F.collect_list(F.struct("first", "mask")).alias("spans"))

@@ -279,7 +279,9 @@ def write_token_tables(docs: DataFrame, folder: str, vocabulary: str, end_id: in
     spark = docs.sparkSession
     system, root = _filesystem(folder)
     system.create_dir(root, recursive=True)
-    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(partitions(spark), F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first())
+    order = [F.col("doc_id").asc_nulls_first(), F.col("_tie").asc()]  # rows of one doc_id may fill several files
+    tied = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("_tie"))
+    ordered = tied.repartitionByRange(partitions(spark), *order).sortWithinPartitions(*order).drop("_tie")
     return settle(ordered.mapInArrow(_file_writer(folder, vocabulary, end_id, file_bytes), MANIFEST), "manifest")
 
 
