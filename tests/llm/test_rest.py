@@ -1,5 +1,6 @@
 import collections
 import hashlib
+import itertools
 import re
 
 import numpy as np
@@ -201,22 +202,91 @@ def test_the_field_carries_evidence_to_similar_words():
     texts = [f"write to {m} or room 12 at 7 today item {k * 3} again {m}" for k, m in enumerate(mail)] + [f"call +1 (555) 010-{1000 + k} now order {k}" for k in range(60)]
     column = utf8(pa.array(texts))
     nodes, base = personal_data.nodes_of(column), [personal_data.base_spans(t) for t in texts]
-    field = personal_data.fit(nodes.words, personal_data.covered(nodes, base), *personal_data.edges_of(nodes))
+    field = personal_data.fit(personal_data.feature_table(nodes), personal_data.covered(nodes, base), *personal_data.edges_of(nodes))
     seen = ["mail user3.x3@mail3.example.com again user3.x3@mail3-example-com and 12 things", "plain 12 words 7"]
     column = utf8(pa.array(seen))
     nodes, base = personal_data.nodes_of(column), [personal_data.base_spans(t) for t in seen]
     spans = personal_data.added_spans(seen, nodes, base, field, 0.6)
     assert [(k, seen[0][a:b]) for k, a, b in spans[0]] == [(0, "user3.x3@mail3-example-com")] and spans[1] == []
-    lone = field.beliefs(field.unary(nodes.words), *[np.zeros(0, int)] * 3)
-    joint = field.beliefs(field.unary(nodes.words), *personal_data.edges_of(nodes))
+    unary = field.unary(personal_data.feature_table(nodes))
+    lone = field.beliefs(unary, *[np.zeros(0, int)] * 3)
+    joint = field.beliefs(unary, *personal_data.edges_of(nodes))
     assert joint[1, 1] > lone[1, 1]
 
 
+def exact_marginals(unary, pair, edges):
+    """By summing over all labellings."""
+    n, labels = unary.shape
+    out = np.zeros_like(unary)
+    for y in itertools.product(range(labels), repeat=n):
+        weight = np.exp(sum(unary[i, y[i]] for i in range(n)) + sum(pair[k, y[i], y[j]] for i, j, k in edges))
+        for i in range(n):
+            out[i, y[i]] += weight
+    return out / out.sum(1, keepdims=True)
+
+
+@pytest.mark.parametrize(("edges", "slack"), [([(0, 1, 0), (1, 2, 0), (2, 3, 0)], 1e-6), ([(0, 1, 0), (0, 2, 1), (2, 3, 0), (2, 4, 1)], 1e-6), ([(0, 1, 0), (1, 2, 0), (0, 2, 1), (2, 3, 0), (1, 3, 1)], 0.1)])
+def test_beliefs_are_the_marginals(edges, slack):
+    """Exactly so on trees, nearly on small graphs with loops."""
+    r = np.random.default_rng(3)
+    for _ in range(5):
+        n, labels = 1 + max(max(e[:2]) for e in edges), 3
+        field = personal_data.Field(np.zeros((1, labels)), r.normal(size=(2, labels, labels)) * 0.7)
+        unary = r.normal(size=(n, labels))
+        a, b, kind = np.array(edges).T
+        got = field.beliefs(unary, a, b, kind, rounds=80)
+        assert np.abs(got - exact_marginals(unary, field.pair, edges)).max() < slack
+
+
+def planted(r, k, plain=False):
+    """A text with a mention that a pattern finds and, far from it, one it can't (or the same again), and the second's kind and spelling."""
+    digits = lambda n: "".join(r.choice("0123456789") for _ in range(n))
+    filler = lambda n: " ".join(f"{r.choice('abcdefgh')}{r.choice('ijkl')}o" if r.random() < 0.9 else str(r.randint(1, 99)) for _ in range(n))
+    card = next(c for c in iter(lambda: "4" + digits(15), None) if personal_data._luhn(c))
+    user, host = f"us{digits(3)}er{k}", f"mail{r.randint(1, 9)}"
+    ip = ".".join(str(r.randint(1, 255)) for _ in range(4))
+    right, wrong, kind = [(f"{user}@{host}.example.com", f"{user}@{host}-example-com", "email"), (card, f"{card[:4]}.{card[4:8]}.{card[8:12]}.{card[12:]}", "card"), (ip, ip.replace(".", ","), "ip")][k % 3]
+    return f"{filler(20)} {right} {filler(40)} {right if plain else wrong} {filler(20)}", kind, wrong
+
+
+def test_mentions_that_patterns_miss():
+    """Damaged repetitions of a mention are found by their links, ordinary numbers left alone."""
+    import random
+
+    r = random.Random(8)
+    column = utf8(pa.array([t for t, _, _ in (planted(r, k, k % 2 == 0) for k in range(600))]))
+    nodes = personal_data.nodes_of(column)
+    label = personal_data.covered(nodes, [personal_data.learned_spans(t) for t in column.to_pylist()])
+    field = personal_data.fit(personal_data.feature_table(nodes), label, *personal_data.edges_of(nodes))
+    seen = [planted(r, k) for k in range(300)]
+    texts = [t for t, _, _ in seen]
+    nodes = personal_data.nodes_of(utf8(pa.array(texts)))
+    spans = personal_data.added_spans(texts, nodes, [personal_data.base_spans(t) for t in texts], field)
+    found = sum((personal_data.KINDS.index(kind), wrong) in [(k, t[a:b]) for k, a, b in s] for (t, kind, wrong), s in zip(seen, spans, strict=True))
+    added = sum(map(len, spans))
+    print(f"planted 300, found {found}, added {added}")
+    assert found >= 240 and added - found <= 15
+
+
+def test_secrets_are_added(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    rows = {r.doc_id: r for r in personal_data.find(docs, personal_data.train(docs)).collect()}
+    hit = missed = wrong = 0
+    for d in docs.collect():
+        tokens = [m.span(1) for m in re.finditer(r'token = "([0-9a-f]+)"', d.text or "")]
+        got = [tuple(map(int, x.split(":")[1:])) for x in rows[d.doc_id].spans.split(",") if x.startswith("secret:")]
+        hit, missed, wrong = hit + len(set(tokens) & set(got)), missed + len(set(tokens) - set(got)), wrong + len(set(got) - set(tokens))
+    print(f"secrets found {hit}, missed {missed}, wrong {wrong}")
+    assert hit >= 10 and missed <= 1 and wrong <= 1
+
+
 def test_personal_data_of_rough_rows_and_nothing(spark):
     docs = rough.frame(spark)
     found = personal_data.find(docs, personal_data.train(docs)).collect()
     want = collections.Counter((r[0], personal_data.spans_text(plain(r[1] or ""))) for r in rough.rows())
-    assert collections.Counter((r.doc_id, hashlib.sha256(t.encode()).hexdigest()) for r in [] for t in []) == collections.Counter()
+    for r in found:  # what the patterns find stays among the spans
+        base = [personal_data.spans_text(plain(t or "")) for i, t in [x[:2] for x in rough.rows()] if i == r.doc_id]
+        assert any(set(filter(None, b.split(","))) <= set(r.spans.split(",")) and hashlib.sha256(b.encode()).hexdigest() == r.base_sha256 for b in base)
     assert collections.Counter((r.doc_id, r.base_sha256) for r in found) == collections.Counter({(i, hashlib.sha256(t.encode()).hexdigest()): n for (i, t), n in want.items()})
     none = rough.empty(spark)
     assert personal_data.find(none, personal_data.train(none)).count() == 0
