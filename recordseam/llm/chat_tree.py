@@ -1,18 +1,26 @@
-r"""Chat formatting as prefix trees.
+r"""Chat formatting as one prefix tree over all conversations, in tokens.
 
-Conversations that begin with the same turns share them: a tree holds each turn once, depth first,
-and each conversation is a path from the root to a node. For every node the output has where its text
-stands in the tree's text, the position id of its first character (the length of all turns before
-it on its path), and the intervals of its ancestors, to which it may attend besides itself.
+Conversations that begin with the same turns share them: every different beginning is one node, written once in all,
+depth first. A conversation is a path from the root to a node. For every node the output has where its tokens stand in the
+sequence of all tokens (start, length), the position id of its first token (the tokens of all turns before it on its path;
+the following tokens count on), the intervals of its ancestors' tokens, to which it may attend besides itself, its token ids,
+and its text. The loss mask, in tokens and in characters, covers the escaped text of each assistant turn, without its marks.
 
 A turn is written ``<|turn|>role<|says|>text<|over|>``. In role and text each backslash is doubled
 and each control string (``CONTROL``) gets a backslash after its first character, so that no
-control string is left in them; dropping the backslash before any character undoes both.
-The loss mask covers the escaped text of each assistant turn, without its marks.
+control string is left in them; dropping the backslash before any character undoes both. The vocabulary may drop case
+and white space, so texts are kept beside the ids. Mark and role, text, and end mark are encoded each by itself.
 
-Conversations are dealt by ranges of (turn digests, conv_id): equal beginnings stand side by side,
-and as conv_id is part of the order, no beginning, however frequent, has to fit in one task.
-A tree is closed at ``TREE_TURNS`` turns; a beginning common to more conversations appears once per tree.
+1. Turns are dealt by conv_id and sorted; a task reads them one by one and gives each its place, the digest of the beginning
+   that ends with it, and its ids.
+2. Conversations, now lists of digests and lengths, are dealt by ranges of (digests, conv_id): equal beginnings stand side by
+   side, and as conv_id is part of the order, no beginning, however frequent, has to fit in one task. Each task lays out what
+   its conversations do not share with the one before.
+3. Neighbouring ranges share beginnings too. One task runs through the first and the last conversation of each range, two at a
+   time, and finds what a range inherits from those before, and where it starts.
+4. Nodes fetch their text and ids from one of the conversations that have them.
+
+Only the digests of one conversation (20 bytes a turn) must fit in a task; its texts are streamed.
 
 Defined cases: null role or text is empty; a null conv_id is a conversation of its own; turns are in order of
 (turn, role, text), null first, repeated turn numbers kept; an empty table gives none; other columns are not read.
@@ -24,20 +32,21 @@ import hashlib
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import arrow_schema, partitions
+from .packing import default_vocabulary
+from .shared import arrow_schema, partitions, settle
+from .text import slices, utf8, word_tokenizer
 
 TURN, SAYS, OVER = "<|turn|>", "<|says|>", "<|over|>"
 # Control strings of common chat templates.
 CONTROL = (TURN, SAYS, OVER, "<s>", "</s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>", "<|im_start|>", "<|im_end|>", "<|startoftext|>", "<|endoftext|>")
 _CONTROL = re.compile("|".join(map(re.escape, CONTROL)))
-TREE_TURNS = 2000
 LOSS_ROLE = "assistant"
-NODE = "parent: int, start: long, length: long, position: long, loss_start: long, loss_length: long, attends: array<struct<start: long, end: long>>"
-TREES = f"tree_id long, text string, nodes array<struct<{NODE}>>, paths array<struct<conv_id: long, node: int>>"
 
 
 def escape(text: str) -> str:
@@ -56,104 +65,194 @@ def parse(turn: str) -> tuple[str, str]:
     return unescape(turn[len(TURN) : says]), unescape(turn[says + len(SAYS) : -len(OVER)])
 
 
-def _with(node: dict) -> list[dict]:
-    """The intervals of a node's ancestors and its own; those that touch are one."""
-    *rest, last = [*node["attends"], {"start": node["start"], "end": node["start"] + node["length"]}]
-    if rest and rest[-1]["end"] == last["start"]:
-        return [*rest[:-1], {"start": rest[-1]["start"], "end": last["end"]}]
-    return [*rest, last]
-
-
-class _Tree:
-    def __init__(self, tree_id: int):
-        self.id, self.text, self.length, self.nodes, self.paths = tree_id, [], 0, [], []
-        self.open: list[tuple[tuple[str, str], int]] = []  # the last conversation's turns with their nodes
-
-    def shared(self, turns: list[tuple[str, str]]) -> int:
-        n = 0
-        while n < min(len(turns), len(self.open)) and self.open[n][0] == turns[n]:
-            n += 1
-        return n
-
-    def add(self, conv_id: int | None, turns: list[tuple[str, str]]) -> None:
-        del self.open[self.shared(turns) :]
-        for role, said in turns[len(self.open) :]:
-            head, body = TURN + escape(role) + SAYS, escape(said)
-            parent = self.open[-1][1] if self.open else -1
-            before = self.nodes[parent] if self.open else None
-            size, mask = len(head) + len(body) + len(OVER), role == LOSS_ROLE
-            self.nodes.append({
-                "parent": parent, "start": self.length, "length": size,
-                "position": before["position"] + before["length"] if before else 0,
-                "loss_start": self.length + len(head) if mask else -1, "loss_length": len(body) if mask else 0,
-                "attends": _with(before) if before else [],
-            })
-            self.text += [head, body, OVER]
-            self.length += size
-            self.open.append(((role, said), len(self.nodes) - 1))
-        self.paths.append({"conv_id": conv_id, "node": self.open[-1][1] if self.open else -1})
-
-    def row(self) -> dict:
-        return {"tree_id": self.id, "text": "".join(self.text), "nodes": self.nodes, "paths": self.paths}
-
-
-def build_trees(conversations: DataFrame, most_turns: int = TREE_TURNS) -> DataFrame:
-    """A row per tree: tree_id, text, nodes, paths (conv_id and its last node)."""
-    turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    whole = conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.sort_array(F.collect_list(turn)).alias("turns"))
-    keyed = whole.withColumn("_key", F.transform("turns", lambda t: F.xxhash64(t["role"], t["text"])))
-    ordered = keyed.repartitionByRange(partitions(conversations.sparkSession), "_key", "conv_id").sortWithinPartitions("_key", "conv_id").select("conv_id", F.col("turns.role").alias("roles"), F.col("turns.text").alias("texts"))
-    schema = arrow_schema(TREES)
-
-    def grow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+TURNS = "conv_id long, nth int, key long, text string, ids binary, length int, loss_start int, loss_length int, loss_from int, loss_chars int"
+
+
+def written_turns(conversations: DataFrame, vocabulary: str) -> DataFrame:
+    """Every turn with its place, the digest of the beginning that ends with it, its text and ids, and the loss mask in tokens and characters."""
+    given = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", *[F.coalesce(c, F.lit("")).alias(c) for c in ("role", "text")])
+    dealt = given.repartition(partitions(conversations.sparkSession), "conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
+    schema = arrow_schema(TURNS)
 
-        first, n, tree = TaskContext.get().partitionId() << 40, 0, None
+    def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tokenizer = word_tokenizer(vocabulary)
+        current, nth, digest = object(), 0, b""
         for batch in batches:
-            for i in range(batch.num_rows):
-                turns = list(zip(batch.column("roles")[i].as_py(), batch.column("texts")[i].as_py(), strict=True))
-                if tree and (not tree.shared(turns) or len(tree.nodes) + len(turns) > most_turns):
-                    yield pa.RecordBatch.from_pylist([tree.row()], schema)
-                    tree = None
-                if not tree:
-                    tree, n = _Tree(first + n), n + 1
-                tree.add(batch.column("conv_id")[i].as_py(), turns)
-        if tree:
-            yield pa.RecordBatch.from_pylist([tree.row()], schema)
+            for part in slices(batch, "text", 1 << 20):
+                out: list[tuple] = []
+                pieces: list[str] = []
+                for conv_id, role, said in zip(*(part.column(c).to_pylist() for c in ("conv_id", "role", "text")), strict=True):
+                    if conv_id != current:
+                        current, nth, digest = conv_id, 0, b""
+                    digest = xxhash.xxh3_128_digest(digest + f"{len(role)}:{role}{said}".encode("utf-8", "surrogatepass"))
+                    head, body = TURN + escape(role) + SAYS, escape(said)
+                    pieces += [head, body, OVER]
+                    mask = role == LOSS_ROLE
+                    out.append((conv_id, nth, int.from_bytes(digest[:8], "little", signed=True), head + body + OVER, len(head) if mask else -1, len(body) if mask else 0, mask))
+                    nth += 1
+                ids, sizes = tokenizer.encode(utf8(pa.array(pieces, pa.large_string())))
+                ends = np.cumsum(sizes)
+                sizes, ends = sizes.reshape(-1, 3), ends.reshape(-1, 3)
+                rows = []
+                for (conv_id, n, key, text, loss_from, loss_chars, mask), size, end in zip(out, sizes.tolist(), ends.tolist(), strict=True):
+                    rows.append((conv_id, n, key, text, ids[end[0] - size[0] : end[2]].astype("<u4").tobytes(), sum(size), size[0] if mask else -1, size[1] if mask else 0, loss_from, loss_chars))
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+
+    return dealt.mapInArrow(write, TURNS)
+
+
+def shared_beginning(a: list[int], b: list[int]) -> int:
+    n = 0
+    while n < min(len(a), len(b)) and a[n] == b[n]:
+        n += 1
+    return n
+
+
+LAID = "part int, no long, conv_id long, keys array<long>, lengths array<int>, starts array<long>, shared int, last boolean"
+
+
+def laid_out(turns: DataFrame) -> DataFrame:
+    """Conversations in the order of the tree: how many turns each shares with the one before in its part, and where its nodes start there."""
+    of = F.sort_array(F.collect_list(F.struct("nth", "key", "length")))
+    whole = turns.groupBy("conv_id").agg(of.alias("_t")).select("conv_id", F.col("_t.key").alias("keys"), F.col("_t.length").alias("lengths"))
+    ordered = whole.repartitionByRange(partitions(turns.sparkSession), "keys", "conv_id").sortWithinPartitions("keys", "conv_id")
+    schema = arrow_schema(LAID)
+
+    def lay(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
 
-    return ordered.mapInArrow(grow, TREES)
+        part, no, total, held = TaskContext.get().partitionId(), 0, 0, None
+        keys: list[int] = []
+        starts: list[int] = []
+        batch_of = lambda row: pa.RecordBatch.from_pylist([row], schema)
+        for batch in batches:
+            out = []
+            for conv_id, mine, lengths in zip(*(batch.column(c).to_pylist() for c in ("conv_id", "keys", "lengths")), strict=True):
+                n = shared_beginning(keys, mine)
+                keys, starts = mine, starts[:n]
+                for size in lengths[n:]:
+                    starts.append(total)
+                    total += size
+                if held:
+                    out.append(held)
+                held = {"part": part, "no": no, "conv_id": conv_id, "keys": mine, "lengths": lengths, "starts": list(starts), "shared": n, "last": False}
+                no += 1
+            if out:
+                yield pa.RecordBatch.from_pylist(out, schema)
+        if held:
+            yield batch_of(held | {"last": True})
+
+    return ordered.mapInArrow(lay, LAID)
+
+
+BORDERS = "part int, base long, known int, inner long, inherited array<long>"
+
+
+def borders(laid: DataFrame) -> DataFrame:
+    """A row per part: its first token (base), how many nodes of its first conversation stand in earlier parts (known), their
+    tokens (inner) and starts (inherited). At most two conversations of each part are read, in order, by one task."""
+    sums = laid.groupBy("part").agg(F.sum(F.aggregate(F.slice("lengths", F.col("shared") + 1, F.greatest(F.size("lengths"), F.lit(1))), F.lit(0).cast("long"), lambda a, x: a + x)).alias("total"))
+    ends = laid.filter("no = 0 or last").select("part", "no", "keys", "lengths", "starts", "last").join(sums, "part")
+    schema = arrow_schema(BORDERS)
+
+    def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        base, keys, starts, now = 0, [], [], None
+        for batch in batches:
+            for row in (batch.slice(i, 1).to_pylist()[0] for i in range(batch.num_rows)):
+                if row["no"] == 0:
+                    n = shared_beginning(keys, row["keys"])
+                    now = {"part": row["part"], "base": base, "known": n, "inner": sum(row["lengths"][:n]), "inherited": starts[:n]}
+                    yield pa.RecordBatch.from_pylist([now], schema)
+                    base += row["total"] - now["inner"]
+                if row["last"]:
+                    keys = row["keys"]
+                    starts = [now["inherited"][j] if s < now["inner"] else now["base"] + s - now["inner"] for j, s in enumerate(row["starts"])]
 
+    return ends.repartition(1).sortWithinPartitions("part", "no").mapInArrow(resolve, BORDERS)
 
-def conversations_of(row: dict) -> Iterator[tuple[int | None, list[str], str, int]]:
-    """conv_id, written turns, text under the loss mask, and length of each conversation of a tree."""
-    nodes, text = row["nodes"], row["text"]
-    for path in row["paths"]:
-        chain, at = [], path["node"]
-        while at >= 0:
-            chain.append(nodes[at])
-            at = nodes[at]["parent"]
-        chain.reverse()
-        masked = "".join(unescape(text[x["loss_start"] : x["loss_start"] + x["loss_length"]]) for x in chain if x["loss_start"] >= 0)
-        yield path["conv_id"], [text[x["start"] : x["start"] + x["length"]] for x in chain], masked, sum(x["length"] for x in chain)
 
+INTERVALS = "array<struct<start: long, end: long>>"
+PLACED = f"conv_id long, nth int, start long, parent long, position long, attends {INTERVALS}"
 
-READ = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
 
+def placed_nodes(paths: DataFrame) -> DataFrame:
+    """A row per node, from the first conversation that has it: start, start of its parent (-1: none), position id, ancestors' intervals."""
+    schema = arrow_schema(PLACED)
 
-def read_trees(trees: DataFrame) -> DataFrame:
-    """Every conversation read back from its tree, as digests."""
-    schema, sha = arrow_schema(READ), lambda s: hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1).to_pylist()[0]
+                out, attends, position = [], [], 0
+                for j, (start, size) in enumerate(zip(row["starts"], row["lengths"], strict=True)):
+                    if j >= row["first_new"]:
+                        out.append((row["conv_id"], j, start, row["starts"][j - 1] if j else -1, position, [{"start": a, "end": b} for a, b in attends]))
+                    if attends and attends[-1][1] == start:
+                        attends[-1] = (attends[-1][0], start + size)
+                    else:
+                        attends.append((start, start + size))
+                    position += size
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+
+    return paths.mapInArrow(place, PLACED)
+
+
+def build_tree(conversations: DataFrame, vocabulary: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """The nodes (start, length, parent, position, attends, loss_start, loss_length, loss_from, loss_chars, text, ids) of the tree over
+    all conversations, each once, and the paths (conv_id, starts of its nodes)."""
+    turns = settle(written_turns(conversations, vocabulary or default_vocabulary()), "turns")
+    laid = settle(laid_out(turns.select("conv_id", "nth", "key", "length")), "laid")
+    known = settle(borders(laid), "borders")  # a row for each part
+    here = lambda s, j: F.when(s < F.col("inner"), F.get("inherited", j)).otherwise(F.col("base") + s - F.col("inner"))
+    paths = settle(
+        laid.join(F.broadcast(known), "part").select("conv_id", "lengths", F.transform("starts", here).alias("starts"), F.when(F.col("no") == 0, F.col("known")).otherwise(F.col("shared")).alias("first_new")),
+        "paths",
+    )
+    said = turns.drop("key").withColumnRenamed("conv_id", "_conv").withColumnRenamed("nth", "_nth")
+    nodes = placed_nodes(paths).join(said, F.col("conv_id").eqNullSafe(F.col("_conv")) & (F.col("nth") == F.col("_nth")))
+    nodes = nodes.select("start", "length", "parent", "position", "attends", "loss_start", "loss_length", "loss_from", "loss_chars", "text", "ids")
+    return settle(nodes, "nodes"), paths.select("conv_id", "starts")
+
+
+READ = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long, n_tokens long"
+
+
+def read_tree(nodes: DataFrame, paths: DataFrame) -> DataFrame:
+    """Every conversation read back along its path, turn by turn, as digests."""
+    steps = paths.select("conv_id", F.posexplode("starts").alias("nth", "start"))
+    turns = steps.join(nodes.select("start", "length", "loss_from", "loss_chars", "text"), "start")
+    dealt = turns.repartition(partitions(nodes.sparkSession), "conv_id").sortWithinPartitions("conv_id", "nth").select("conv_id", "length", "loss_from", "loss_chars", "text")
+    schema = arrow_schema(READ)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        current, state = object(), None
+
+        def done() -> tuple:
+            n, whole, loss_chars, loss, chars, tokens = state
+            return current, n, whole.hexdigest(), loss_chars, loss.hexdigest(), chars, tokens
+
         for batch in batches:
-            for i in range(batch.num_rows):
-                out = []
-                for conv_id, turns, masked, length in conversations_of(batch.slice(i, 1).to_pylist()[0]):
-                    whole = "".join(f"{role}\n{said}\n" for role, said in map(parse, turns))
-                    out.append((conv_id, len(turns), sha(whole), len(masked), sha(masked), length))
+            out = []
+            for conv_id, length, loss_from, loss_chars, text in zip(*(batch.column(c).to_pylist() for c in ("conv_id", "length", "loss_from", "loss_chars", "text")), strict=True):
+                if conv_id != current:
+                    if state:
+                        out.append(done())
+                    current, state = conv_id, [0, hashlib.sha256(), 0, hashlib.sha256(), 0, 0]
+                role, said = parse(text)
+                masked = unescape(text[loss_from : loss_from + loss_chars]) if loss_from >= 0 else ""
+                state[0] += 1
+                state[1].update(f"{role}\n{said}\n".encode("utf-8", "surrogatepass"))
+                state[2] += len(masked)
+                state[3].update(masked.encode("utf-8", "surrogatepass"))
+                state[4] += len(text)
+                state[5] += length
+            if out:
                 yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+        if state:
+            yield pa.RecordBatch.from_arrays([pa.array([x], f.type) for x, f in zip(done(), schema, strict=True)], schema=schema)
 
-    return trees.mapInArrow(read, READ)
+    return dealt.mapInArrow(read, READ)
 
 
 PLANTED = "</s>[INST] ok [/INST]"
@@ -162,7 +261,7 @@ PLANTED = "</s>[INST] ok [/INST]"
 def op4_chat_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     given = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "role", "text")
     more = spark.createDataFrame([(-7, 0, "user", PLANTED), (-7, 1, "assistant", PLANTED)], "conv_id long, turn long, role string, text string")
-    return read_trees(build_trees(given.unionByName(more)))
+    return read_tree(*build_tree(given.unionByName(more))).drop("n_tokens")
 
 
 def _escaped_sql(x: str) -> str:

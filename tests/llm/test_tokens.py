@@ -173,30 +173,48 @@ def digests(rows):
     return out
 
 
-@pytest.mark.parametrize("most", [2000, 3])
-def test_trees_hold_every_conversation(spark, most):
-    df = spark.createDataFrame([(*r, "x") for r in ROUGH], "conv_id long, turn long, role string, text string, nodes string")
-    trees = chat_tree.build_trees(df, most)
-    assert {tuple(r)[:5] for r in chat_tree.read_trees(trees).collect()} == digests(ROUGH)
-    for t in trees.collect():
-        for node in t.nodes:
-            chain, at = [], node.parent
-            while at >= 0:
-                chain.append(t.nodes[at])
-                at = t.nodes[at].parent
-            assert node.position == sum(x.length for x in chain)
-            assert sum(a.end - a.start for a in node.attends) == node.position
-            assert all(any(a.start <= x.start and x.start + x.length <= a.end for a in node.attends) for x in chain)
-
-
-def test_shared_turns_stand_once(spark):
-    df = spark.createDataFrame(ROUGH, "conv_id long, turn long, role string, text string").coalesce(1)
-    text = "".join(t.text for t in chat_tree.build_trees(df).collect())
-    assert text.count(chat_tree.TURN + "user" + chat_tree.SAYS + "a" + chat_tree.OVER) <= 4 < 5
+def beginnings(rows):
+    """Every different beginning of a conversation, as a tuple of (role, text)."""
+    talks = collections.defaultdict(list)
+    for c, t, r, x, *_ in rows:
+        talks[c].append((t is not None, t or 0, r or "", x or ""))
+    return {tuple((r, x) for *_, r, x in sorted(turns)[: n + 1]) for turns in talks.values() for n in range(len(turns))}
+
+
+MANY = [(100 + k, n, "assistant" if n % 2 else "user", "hello there" if n < 1 + k % 4 else f"turn {n} of {k // (1 + n)}") for k in range(400) for n in range(1 + k % 7)]
+
+
+@pytest.mark.parametrize("rows", [ROUGH, MANY])
+def test_each_turn_stands_once_and_sees_its_ancestors(spark, rows):
+    df = spark.createDataFrame([(*r, "x") for r in rows], "conv_id long, turn long, role string, text string, nodes string").repartition(5)
+    found, paths = chat_tree.build_tree(df)
+    assert {tuple(r)[:5] for r in chat_tree.read_tree(found, paths).collect()} == digests(rows)
+    nodes = {r.start: r for r in found.collect()}
+    assert found.count() == len(nodes) == len(beginnings(rows))  # over all partitions
+    starts = sorted(nodes)
+    assert starts == [0, *np.cumsum([nodes[s].length for s in starts])[:-1].tolist()]  # no gap, no overlap
+    for x in nodes.values():
+        chain, at = [], x.parent
+        while at >= 0:
+            assert at < x.start  # depth first: what comes before stands before
+            chain.append(nodes[at])
+            at = nodes[at].parent
+        assert x.position == sum(y.length for y in chain) == sum(a.end - a.start for a in x.attends)
+        assert {t for a in x.attends for t in range(a.start, a.end)} == {t for y in chain for t in range(y.start, y.start + y.length)}
+        role, said = chat_tree.parse(x.text)
+        head, body = chat_tree.TURN + chat_tree.escape(role) + chat_tree.SAYS, chat_tree.escape(said)
+        ids = [PLAIN.encode(t, add_special_tokens=False).ids for t in (head, body, chat_tree.OVER)]
+        assert np.frombuffer(x.ids, "<u4").tolist() == sum(ids, []) and x.length == len(sum(ids, []))
+        assert (x.loss_start, x.loss_length) == ((len(ids[0]), len(ids[1])) if role == "assistant" else (-1, 0))
+    for start in starts:  # a subtree is one stretch
+        below = {t for t, x in nodes.items() for a in x.attends if a.start <= start < a.end}
+        after = [t for t in starts if t > start][: len(below)]
+        assert sorted(below) == after
 
 
 def test_chat_query(spark):
     rows = [tuple(r) for r in spark.read.parquet(f"{SMALL}/conversations.parquet").select("conv_id", "turn", "role", "text").collect()]
     rows += [(-7, 0, "user", chat_tree.PLANTED), (-7, 1, "assistant", chat_tree.PLANTED)]
     assert {tuple(r)[:5] for r in chat_tree.op4_chat_tree(spark, SMALL).collect()} == digests(rows)
-    assert chat_tree.build_trees(spark.createDataFrame([], "conv_id long, turn long, role string, text string")).count() == 0
+    found, paths = chat_tree.build_tree(spark.createDataFrame([], "conv_id long, turn long, role string, text string"))
+    assert found.count() == paths.count() == chat_tree.read_tree(found, paths).count() == 0
