@@ -120,6 +120,23 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, end_id: int = E
     return dealt.groupBy("_block").applyInArrow(place, PIECE + ", ids binary" * keep_ids + ", sequence_id long, offset long")
 
 
+def windows(packed: DataFrame, length: int = LENGTH, pad_id: int = 0) -> DataFrame:
+    """sequence_id, n_pieces, n_tokens, ids (length ids as little-endian uint32, the rest pad_id), ends (where each piece ends) of
+    pieces that hold their ids."""
+    piece = F.sort_array(F.collect_list(F.struct("offset", "length", "ids")))  # a window has at most ``length`` ids
+    whole = packed.groupBy("sequence_id").agg(piece.alias("_p"))
+    filled = F.aggregate("_p", F.lit(b""), lambda a, p: F.concat(a, p["ids"]))
+    pad = F.unhex(F.repeat(F.lit((pad_id).to_bytes(4, "little").hex()), length))
+    used = F.aggregate("_p", F.lit(0).cast("long"), lambda a, p: a + p["length"])
+    return whole.select("sequence_id", F.size("_p").cast("long").alias("n_pieces"), used.alias("n_tokens"), F.substring(F.concat(filled, pad), 1, 4 * length).alias("ids"), F.transform("_p", lambda p: p["offset"] + p["length"]).alias("ends"))
+
+
+def packed_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The windows of all documents, each as it would be trained on, with the digest of its padded ids."""
+    found = windows(pack(documents(spark, sf_dir), default_vocabulary()))
+    return found.select("sequence_id", "n_pieces", "n_tokens", (F.length("ids") / 4).cast("long").alias("n_ids"), F.crc32("ids").alias("ids_crc32"))
+
+
 def default_vocabulary() -> str:
     from recordseam import _tokenizer_assets
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .chat_tree import OP4_SQL, op4_chat_tree
 from .exact_dedup import OP5_SQL, op5_exact_dedup
 from .mixing import OP1_SQL, op1_mix_sources
-from .packing import op10_pack
+from .packing import op10_pack, packed_windows
 from .paragraph_sketch import op7_paragraph_sketch
 from .personal_data import op8_personal_data
 from .quality import op9_quality
@@ -28,5 +28,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_personal_data": op8_personal_data,
     "op9_quality": op9_quality,
     "op10_pack": op10_pack,
+    "packed_windows": packed_windows,
 }
 SQL: dict[str, str] = {"op1_mix_sources": OP1_SQL, "op2_substring_dedup": OP2_SQL, "op4_chat_tree": OP4_SQL, "op5_exact_dedup": OP5_SQL}

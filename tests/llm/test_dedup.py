@@ -51,6 +51,48 @@ def test_exact_dedup_of_nothing_and_as_a_filter(spark):
     assert kept.columns == rough.frame(spark).columns and kept.count() == len({lower(r[1]) for r in rough.rows()})
 
 
+def derived(spark, folder):
+    """Frames whose rows are not rows of one file each, read from files all the same."""
+    rough.frame(spark).repartition(2).write.parquet(f"{folder}/a")
+    read = spark.read.parquet(f"{folder}/a")
+    return {
+        "bare": read,
+        "filtered": read.filter("doc_id is null or doc_id != 7").select("doc_id", "text"),
+        "exploded": read.select("doc_id", F.explode(F.array("text", "text", F.concat("text", F.lit(" x")))).alias("text")),
+        "united": read.unionByName(read),
+        "joined": read.join(spark.range(2).withColumnRenamed("id", "twice")).select("doc_id", "text"),
+        "limited": read.orderBy("doc_id").limit(9),
+    }
+
+
+@pytest.mark.parametrize("kind", ["bare", "filtered", "exploded", "united", "joined", "limited"])
+def test_one_of_each_text_stays_wherever_rows_come_from(spark, tmp_path, kind):
+    docs = derived(spark, tmp_path)[kind]
+    texts = [lower(r.text) for r in docs.select("text").collect()]
+    kept = exact_dedup.keep_one(docs)
+    assert sorted(lower(r.text) for r in kept.select("text").collect()) == sorted(set(texts))
+    rows = substring_dedup.remove_repeats(docs).collect()
+    want = removed(dict(enumerate(r.text for r in docs.select("text").collect())))
+    assert sorted((r.n_words, r.n_removed, r.kept) for r in rows) == sorted(want.values())
+
+
+def test_a_growing_table_continues_its_state(spark, tmp_path):
+    table, home = f"{tmp_path}/docs", f"{tmp_path}/home"
+    half = rough.frame(spark).withColumn("half", F.pmod(F.xxhash64("doc_id", "text"), F.lit(2)))
+    seen = []
+    for k in (0, 1):
+        half.filter(F.col("half") == k).drop("half").write.mode("append").parquet(table)
+        found = exact_dedup.dedupe(spark.read.parquet(table), home=home)
+        seen.append(len(list((tmp_path / "home" / "checkpoint" / "commits").glob("[0-9]*"))))
+        again = exact_dedup.dedupe(spark.read.parquet(table))
+        order = lambda df: sorted(((r.doc_id or -99, r.keep_id or -99, r.group_size, bytes(r.digest)) for r in df.collect()))
+        assert order(found) == order(again) and found.filter("kept").count() == again.filter("kept").count()
+    assert 0 < seen[0] < seen[1]  # the second call went on from the first one's batches
+    check_exact(found)
+    with pytest.raises(ValueError):
+        exact_dedup.dedupe(rough.frame(spark), home=home)
+
+
 def test_exact_dedup_query(spark, duck):
     same(exact_dedup.op5_exact_dedup(spark, SMALL), exact_dedup.OP5_SQL, duck)
 

@@ -2,11 +2,16 @@
 
 import collections
 
+import duckdb
+import pyarrow as pa
+
 import corpus_pipeline
 from recordseam.llm import packing, quality
+from recordseam.llm.mixing import OP1_SQL
 from tests.conftest import SMALL
 from tests.llm import rough
-from tests.llm.test_dedup import fingerprint, grouped, lower
+from tests.llm.test_alike import brute
+from tests.llm.test_dedup import lower
 from tests.llm.test_tokens import check_packed
 
 
@@ -17,12 +22,14 @@ def test_pipeline_equals_its_plain_version(spark):
     for r in good:
         texts[lower(r.text)].append(r.doc_id)
     exact = {max(ids) for ids in texts.values()}
-    prints = {r.doc_id: fingerprint(r.text) for r in good if r.doc_id in exact}
-    near = set(grouped(prints).values())
+    near = set(brute({r.doc_id: r.text for r in good if r.doc_id in exact}).values())
+    stays = duckdb.connect()
+    stays.register("given", pa.table({"doc_id": sorted(near)}))
+    stays.sql(f"create view documents as select d.* from '{SMALL}/documents.parquet' d join given using (doc_id)")
+    copies = {i: n for i, n in stays.sql(f"select doc_id, copies from ({OP1_SQL})").fetchall() if n}
     rows = corpus_pipeline.run(spark, SMALL).collect()
-    assert {r.doc_id for r in rows} <= near
     taken = collections.Counter(r.doc_id for r in rows if r.start == 0)
-    assert all(n <= 2 for n in taken.values()) and len(taken) > 0.4 * len(near)
+    assert taken == copies
     by_id = {r.doc_id: r.text for r in good}
     assert check_packed(rows, [(i, by_id[i]) for i, n in taken.items() for _ in range(n)]) < 0.05
 

@@ -1,6 +1,7 @@
 import collections
 import hashlib
 import itertools
+import math
 import re
 
 import numpy as np
@@ -80,6 +81,17 @@ def test_mixing_comes_near_its_targets(spark):
     assert all(abs(r.taken - r.target) <= max(0.01 * r.target, 2 * r.most) for r in rows)
 
 
+def test_mixing_splits_what_is_alike(spark, monkeypatch):
+    """One source, one size and one doc_id for two thirds of the rows; blocks of few rows."""
+    monkeypatch.setattr(mixing, "BLOCK_ROWS", 2)
+    rows = [(5 if k % 3 else k, "s" if k % 3 else f"t{k % 2}", rough.words(10, k)) for k in range(900)]
+    docs = spark.createDataFrame(rows, "doc_id long, source string, text string")
+    taken = check_mix(mixing.mix(docs).collect(), [(i, s, size(t)) for i, s, t in rows])
+    assert all(abs(n - t) <= max(0.01 * t, 20) for t, n in taken.items())
+    blocks = docs.select(mixing._block(F.lit(10).cast("long"), F.md5(F.concat(F.lit("17:5:"), F.md5("text"))), 448).alias("b")).groupBy("b").count()
+    assert blocks.agg(F.max("count")).first()[0] < 30
+
+
 def test_targets_of_a_table_of_weights(spark):
     w = spark.createDataFrame([("s1", 1.0), ("s2", 3.0), (None, 1.0), ("é", 1.0)], "source string, weight double")
     assert mixing.mix(rough.frame(spark), w).count() == len(rough.rows())
@@ -318,6 +330,43 @@ def test_quality_on_held_out_ratings(spark):
     assert np.mean([r.expected_grade for r in toxic]) < np.mean([r.expected_grade for r in poor]) < np.mean([r.expected_grade for r in good])
 
 
+def plain_loss(weights, cuts, features, grade, penalty):
+    """Minus the mean log likelihood of ordered grades, row by row, and the penalty."""
+    total = 0.0
+    for f, g in zip(features, grade, strict=True):
+        s = sum(weights.get(x, 0.0) for x in f.tolist())
+        below = [0.0, *[1 / (1 + math.exp(-(c - s))) for c in cuts], 1.0]
+        total -= math.log(below[g + 1] - below[g])
+    return total / len(grade) + penalty / 2 * sum(w * w for w in weights.values())
+
+
+def test_quality_fit_is_where_the_likelihood_is_flat():
+    r = np.random.default_rng(6)
+    truth = {1: 2.0, 2: -1.5, 3: 1.0, 4: -0.5, 5: 0.0}
+    features = [np.array([f for f in truth if r.random() < 0.5], np.int64) for _ in range(120)]
+    grade = np.array([int(np.searchsorted([-1.0, 1.0], sum(truth[x] for x in f.tolist()) + r.logistic())) for f in features])
+    penalty = 0.01
+    model = quality.fit(features, grade, penalty=penalty, steps=4000, rate=0.02, least=1)
+    weights, cuts = {f: float(model.weights[f]) for f in truth}, model.thresholds.tolist()
+    best, h = plain_loss(weights, cuts, features, grade, penalty), 1e-4
+    slopes = [(plain_loss(weights | {f: weights[f] + h}, cuts, features, grade, penalty) - plain_loss(weights | {f: weights[f] - h}, cuts, features, grade, penalty)) / (2 * h) for f in weights]
+    for k in range(2):
+        up, down = ([c + d * (i == k) for i, c in enumerate(cuts)] for d in (h, -h))
+        slopes.append((plain_loss(weights, up, features, grade, penalty) - plain_loss(weights, down, features, grade, penalty)) / (2 * h))
+    assert max(map(abs, slopes)) < 2e-3, slopes
+    for _ in range(50):
+        moved = {f: w + r.normal() * 0.3 for f, w in weights.items()}
+        assert plain_loss(moved, cuts, features, grade, penalty) > best
+    tails = model.tails(np.array([0.3]))[0]
+    assert tails == pytest.approx([1 - 1 / (1 + math.exp(-(c - 0.3))) for c in cuts])
+
+
+def test_a_repeated_label_gives_one_training_row(spark):
+    docs = spark.createDataFrame([(1, f"text {k}") for k in range(50)] + [(2, "other")], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1, 0), (1, 0, 0), (2, 1, 0)], "doc_id long, quality int, toxic int")
+    assert quality.training_rows(docs, labels, most=1).count() == 1 and quality.training_rows(docs, labels).count() == 2
+
+
 def test_quality_of_rough_rows(spark):
     docs = rough.frame(spark)
     labels = spark.createDataFrame([(7, 1, 0), (10, 0, 0), (11, 1, 1), (11, 1, 0), (None, 1, 0), (12, None, None), (99, 1, 0)], "doc_id long, quality int, toxic int")

@@ -10,6 +10,8 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
+from pyspark.sql import functions as F
+
 from recordseam.llm import chat_tree, packing, table_files
 from recordseam.llm.shared import fresh
 from recordseam.llm.text import WordTokenizer, utf8, words_of
@@ -57,6 +59,19 @@ def test_tables_hold_all_documents_in_order(spark):
     assert manifest.count() >= 2
 
 
+def test_rows_of_one_id_fill_several_parts(spark):
+    docs = spark.createDataFrame([(5 if k % 3 else None, rough.words(20, k)) for k in range(600)], "doc_id long, text string").repartition(6)
+    folder = fresh(spark, "t")
+    manifest = table_files.write_token_tables(docs, folder, VOCABULARY)
+    assert max(r["count"] for r in table_files.read_token_tables(spark, folder, manifest).groupBy("doc_id").count().collect()) == 400
+    sizes = [r.n_rows for r in manifest.groupBy("part").agg(F.sum("n_rows").alias("n_rows")).collect()] if "n_rows" in manifest.columns else []
+    assert manifest.select("part").distinct().count() >= 3 and all(n < 400 for n in sizes)
+    rows = sorted(table_files.read_token_tables(spark, folder, manifest).collect(), key=lambda r: r.start)
+    assert [r.start for r in rows] == [0, *np.cumsum([r.n_tokens for r in rows])[:-1].tolist()]
+    assert [r.doc_id for r in rows] == [None] * 200 + [5] * 400
+    assert collections.Counter(tuple(np.frombuffer(r.ids, "<u4")) for r in rows) == collections.Counter(tuple(encoded(rough.words(20, k))) for k in range(600))
+
+
 def test_lookup(tmp_path):
     path, keys = tmp_path / "x", [None, -7, 0, 3, 3, *range(10, 4000, 3)]
     with path.open("wb") as f:
@@ -100,6 +115,20 @@ def test_token_query(spark):
 # --- packing
 
 
+def test_windows_hold_every_id(spark):
+    docs = rough.frame(spark)
+    rows = packing.windows(packing.pack(docs, VOCABULARY, length=64), length=64, pad_id=9).collect()
+    ids = collections.Counter()
+    for r in rows:
+        window = np.frombuffer(r.ids, "<u4").tolist()
+        assert len(window) == 64 and set(window[r.n_tokens :]) <= {9} and r.ends[-1] == r.n_tokens and len(r.ends) == r.n_pieces
+        ids.update(window[: r.n_tokens])
+    want = collections.Counter()
+    for _, t, *_ in rough.rows():
+        want.update(encoded(t))
+    assert ids == want
+
+
 def check_packed(rows, docs, length=2048):
     pieces = collections.defaultdict(list)
     for r in rows:
