@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import settle
+from .text import release
 
 HELD = 500_000
 
@@ -45,6 +46,8 @@ def forest(pairs: DataFrame) -> DataFrame:
                 yield out()
                 parent.clear()
         yield out()
+        parent.clear()
+        release()
 
     return pairs.select("a", "b").mapInArrow(join_up, "a long, b long")
 

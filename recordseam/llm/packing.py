@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import documents, settle
-from .text import slices, utf8, word_tokenizer
+from .text import release, slices, utf8, word_tokenizer
 
 LENGTH, END_ID, BLOCK = 2048, 1, 4096
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -87,7 +87,7 @@ def pieces(docs: DataFrame, vocabulary: str, length: int = LENGTH, end_id: int =
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = word_tokenizer(vocabulary)
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", 1 << 20):
                 ids, per_doc = tokenizer.encode(utf8(part.column("text")), end_id)
                 ids = ids.astype("<u4")
                 n = -(-per_doc // length)
@@ -99,6 +99,7 @@ def pieces(docs: DataFrame, vocabulary: str, length: int = LENGTH, end_id: int =
                 out = [part.column("doc_id").cast(pa.int64()).take(pa.array(doc)), pa.array(start), pa.array(size), pa.array([zlib.crc32(x) for x in runs], pa.int64()), pa.array(per_doc[doc])]
                 names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"]
                 yield pa.RecordBatch.from_arrays(out + [pa.array(runs, pa.binary())] * keep_ids, names + ["ids"] * keep_ids)
+        release()
 
     return docs.select("doc_id", "text").mapInArrow(cut, PIECE + ", ids binary" * keep_ids)
 
