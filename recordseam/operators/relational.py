@@ -510,7 +510,7 @@ def _unit(x):
         return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-@op("select a.vec_id, b.vec_id as near, round(list_cosine_similarity(a.embedding, b.embedding)::double, 4) as cosine from (select * from embeddings where vec_id % 20 = 0) a join embeddings b on a.vec_id <> b.vec_id qualify row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding, b.embedding) desc, b.vec_id) <= 3")
+@op("select a.vec_id, b.vec_id as near, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[])::double, 4) as cosine from (select * from embeddings where vec_id % 20 = 0) a join embeddings b on a.vec_id <> b.vec_id qualify row_number() over (partition by a.vec_id order by list_cosine_similarity(a.embedding::double[], b.embedding::double[]) desc, b.vec_id) <= 3")
 def vec_cosine_topk(s, d):
     """The three nearest of all vectors for every vector whose id is divisible by 20."""
     e = table(s, d, "embeddings", "vec_id", "embedding")
