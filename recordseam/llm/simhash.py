@@ -74,6 +74,8 @@ def linked(distinct: DataFrame, most: int = 4) -> DataFrame:
 
     Fingerprints may share many keys. Their pair counts under one: of the lower half if that differs
     in at most 2 bits, else of the upper; there under a's half, with the lowest of two differing bits flipped.
+    Each side has 66 rows a fingerprint, of which Spark's estimate knows nothing: the hint keeps it from
+    broadcasting a side, which the driver would hold whole.
     """
     if most > 4:
         raise ValueError("two halves with one flipped bit each reach 4 bits only")
@@ -83,7 +85,7 @@ def linked(distinct: DataFrame, most: int = 4) -> DataFrame:
     half = lambda x: F.when(upper, F.shiftrightunsigned(x, 32)).otherwise(x.bitwiseAND(low))
     flip = F.when(F.bit_count(half(differs)) == 2, half(differs).bitwiseAND(-half(differs))).otherwise(F.lit(0))
     first = half(F.col("a")).bitwiseXOR(flip).bitwiseOR(F.when(upper, F.lit(1 << 32)).otherwise(F.lit(0)))
-    return a.join(b, "key").filter((F.col("a") < F.col("b")) & (F.bit_count(differs) <= most) & (F.col("key") == first)).select("a", "b")
+    return a.hint("merge").join(b, "key").filter((F.col("a") < F.col("b")) & (F.bit_count(differs) <= most) & (F.col("key") == first)).select("a", "b")
 
 
 def near_groups(docs: DataFrame, shingle: int = SHINGLE, most: int = 4) -> DataFrame:

@@ -156,6 +156,13 @@ def test_links_within_four_bits_are_found_once(spark):
     assert got == want
 
 
+def test_no_side_of_the_links_is_sent_to_the_driver(spark, tmp_path):
+    spark.range(1000).select(F.xxhash64("id").alias("fingerprint")).write.parquet(f"{tmp_path}/distinct")
+    links = simhash.linked(spark.read.parquet(f"{tmp_path}/distinct"))
+    plan = links._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Broadcast" not in plan
+
+
 def test_components_of_chains_stars_and_nothing(spark):
     chain = [(i, i + 1) for i in range(0, 40)]
     star = [(1000, 1000 + i) for i in range(1, 50)]
