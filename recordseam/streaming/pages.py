@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -45,13 +46,15 @@ def clicks_after_views(events: DataFrame, within: str = "10 minutes", late: str
     return clicks.join(views, F.expr(f"user_id = v_user and clicked_at >= viewed_at and clicked_at <= viewed_at + interval {within}"), "inner").select("user_id", "view_id", "click_id", "viewed_at", "clicked_at")
 
 
+SLICE = 10_000  # rows given out at a time
 TEMPLATES = "host string, page_id long, paths string, changed boolean, seen long"
 
 
 def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_minutes: int | None = None) -> DataFrame:  # noqa: B008
     """host, page_id, paths, changed, seen: the first region's pattern of each page against the last one kept for its host.
 
-    Pages are mined before they are dealt, so only ids and paths meet by host. State per host is one pattern and a count. With
+    Pages are mined before they are dealt, so only ids and paths meet by host. Of one batch of the stream a host's pages are taken by
+    page_id, however many there are: held are 16 bytes a page and each different pattern once. State per host is one pattern and a count. With
     ``idle_minutes`` it goes after so much processing time without a page; such a query keeps its clock by empty batches, so it
     never comes to an end by itself (availableNow included).
     """
@@ -65,13 +68,19 @@ def host_templates(pages: DataFrame, opts: MinerOptions = MinerOptions(), idle_m
             state.remove()
             return
         last, seen = state.get if state.exists else ("", 0)
-        for batch in batches:
-            out = []
-            for row in batch.sort_values("page_id").itertuples():
-                seen += 1
-                out.append((key[0], row.page_id, row.paths, bool(last) and row.paths != last, seen))
-                last = row.paths
-            yield pd.DataFrame(out, columns=["host", "page_id", "paths", "changed", "seen"])
+        codes: dict[str, int] = {last: 0}
+        ids, at = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for batch in batches:  # Spark cuts large groups
+            ids.append(batch.page_id.to_numpy(np.int64))
+            at.append(np.array([codes.setdefault(p, len(codes)) for p in batch.paths], np.int64))
+        page_id, code = np.concatenate(ids), np.concatenate(at)
+        order, patterns = np.argsort(page_id, kind="stable"), np.array(list(codes), object)
+        page_id, code = page_id[order], np.r_[0, code[order]]
+        for k in range(0, len(page_id), SLICE):
+            paths, before = code[k + 1 : k + 1 + SLICE], code[k : k + SLICE][: len(page_id) - k]
+            changed = (paths != before) & (patterns[before] != "")
+            yield pd.DataFrame({"host": key[0], "page_id": page_id[k : k + SLICE], "paths": patterns[paths], "changed": changed.astype(bool), "seen": np.arange(len(paths)) + seen + k + 1})
+        last, seen = str(patterns[code[-1]]), seen + len(page_id)
         state.update((last, seen))
         if idle_minutes:
             state.setTimeoutDuration(idle_minutes * 60_000)
