@@ -34,9 +34,9 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours")
     return events.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("w.start").alias("session_start"), F.col("w.end").alias("session_end"), "n")
 
 
-def new_pages(pages: DataFrame, late: str = "1 day") -> DataFrame:
-    """Each url once within the watermark."""
-    return with_fetch_time(pages).withWatermark("fetched_at", late).dropDuplicatesWithinWatermark(["url"])
+def new_pages(pages: DataFrame, late: str = "1 day", by: tuple[str, ...] = ("url",)) -> DataFrame:
+    """Each url (or what ``by`` names) once within the watermark."""
+    return with_fetch_time(pages).withWatermark("fetched_at", late).dropDuplicatesWithinWatermark([*by])
 
 
 def clicks_after_views(events: DataFrame, within: str = "10 minutes", late: str = "2 hours") -> DataFrame:
