@@ -2,8 +2,11 @@
 
 from dataclasses import replace
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
 from recordseam.functions import sequences
 from recordseam.operators import dom, extract, measures, refine, sequence, suffix, workloads
@@ -228,3 +231,27 @@ def test_archive_source(spark, tmp_path):
     found = spark.read.format("page_archive").load(f"file://{tmp_path}")
     assert sorted((r.url, r.html) for r in found.collect()) == [("http://h/1", PAGE), ("http://h/2", "<p>é</p>")]
     assert pipeline.mine_regions(found).count() == 1
+
+
+ODD_PAGES = [
+    "<ul><li>a</li><li> b  c </li><li>\u00a0d&amp;e&amp</li></ul>", "<ul><li>x</li><li>y</li><li></li></ul>", "lead <ul><li>x</li><li>1 > 0</li><li>&lt;z</li></ul> tail",
+    "<table><tr><td>1<i>i</i>2<td>3<tr><td> <i> </i>4<td>&#1;<i>k</i></table>", "<div><a href='/1' title=\"x &amp; y\">p</a><p>q</div><div><a href='/2'>r</a><p>s</div>" * 3,
+    "<ul><li>a < b</li><li>c</li></ul>", "<ul><!-- <li>no</li> --><li>e</li><li>f</li></ul>", "<ul><li>g</li><li><script>'<li>'</script>h</li></ul>", "<ul><li title='a>b'>m</li><li title='a>b'>n</li></ul>", "", None, "no tags", "<br/><p/>t<p>u<br>v</p>" * 4,
+]
+
+
+def test_records_by_markup_are_those_of_each_page(spark):
+    odd = spark.createDataFrame(list(enumerate(ODD_PAGES * 2)), "page_id long, html string")
+    pages = given(spark).select("page_id", "html").withColumn("page_id", F.col("page_id") + 100).unionByName(odd).coalesce(1)
+    seen = lambda df: sorted(map(repr, df.collect()))
+    want = seen(pipeline.extract_records(pages))
+    assert len(want) > 100 and seen(pipeline.extract_by_markup(pages)) == want
+    assert seen(pipeline.extract_by_markup(pages, replace(OPTS, noncontent_tags=("td", "script"), edges=True))) == seen(pipeline.extract_records(pages, replace(OPTS, noncontent_tags=("td", "script"), edges=True)))
+
+
+def test_a_markup_is_mined_once(monkeypatch):
+    calls = []
+    monkeypatch.setattr(pipeline, "refine", lambda *a, f=pipeline.refine: calls.append(1) or f(*a))
+    schema = to_arrow_schema(StructType.fromDDL(pipeline.RECORDS))
+    batch = pa.RecordBatch.from_pydict({"page_id": list(range(500)), "html": [f"<ul><li><b>x</b><p>{i}</p></li><li><p>{i}</p></li></ul>" for i in range(500)]})
+    assert sum(b.num_rows for b in pipeline.by_markup(iter([batch, batch]), schema)) == 2000 and len(calls) == 1
