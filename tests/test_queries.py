@@ -22,3 +22,8 @@ def test_query(name, spark, duck):
 
 def test_every_sql_has_a_query():
     assert set(SQL) <= set(ALL)
+
+
+@pytest.mark.parametrize("name", ["cte_recursive", "deep_listing", "join_cross_grid", "miner_cost", "noisy_first_page", "noisy_first_page_signals"])
+def test_the_query_reads_a_given_table(name, spark):
+    assert ALL[name](spark, SMALL).inputFiles()
