@@ -1,6 +1,8 @@
 """Near copies by the likeness of their shingles: all pairs whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
 
-Candidates come from banded MinHash: 25 bands of 4 least hashes each, of which a pair at 0.8 misses all with a chance of 2e-6 and
+Links of SimHash come first: documents whose fingerprints (simhash.py) differ in 4 bits or fewer, found by multi-index hashing, are held
+against one of their component. At 0.8 most fingerprints differ in more bits, so further
+candidates come from banded MinHash: 25 bands of 4 least hashes each, of which a pair at 0.8 misses all with a chance of 2e-6 and
 a more similar one with less. Within each bucket of a band every pair that can reach 0.8 and isn't linked through others yet
 is compared on the shingles themselves, so no link rests on an estimate.
 """
@@ -17,6 +19,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .shared import settle
+from .simhash import bits_of, linked
 from .text import release, slices, spread, utf8, words_of
 
 SHINGLE, SEED, BANDS, ROWS = 5, 42, 25, 4
@@ -57,7 +60,9 @@ def band_keys(flat: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 
 
 def _prints(docs: DataFrame) -> DataFrame:
-    """doc_id, node (a digest of the set), keys and shingles of every document."""
+    """doc_id, node (a digest of the set), fingerprint, keys and shingles of every document."""
+
+    names = ["doc_id", "node", "fingerprint", "keys", "shingles"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -67,10 +72,10 @@ def _prints(docs: DataFrame) -> DataFrame:
                 node = np.fromiter((xxhash.xxh64_intdigest(flat[b - k : b].tobytes(), SEED) for b, k in zip(ends.tolist(), sizes.tolist(), strict=True)), np.uint64, len(sizes))
                 lists = lambda at, values: pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(values.view(np.int64)))
                 keys = lists(np.arange(len(sizes) + 1) * BANDS, band_keys(flat, sizes).ravel())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(node.view(np.int64)), keys, lists(np.r_[0, ends], flat)], ["doc_id", "node", "keys", "shingles"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(node.view(np.int64)), pa.array(bits_of(flat, sizes).view(np.int64)), keys, lists(np.r_[0, ends], flat)], names)
         release()
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, node long, keys array<long>, shingles array<long>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, node long, fingerprint long, keys array<long>, shingles array<long>")
 
 
 def roots_of(sets: list[np.ndarray], label: np.ndarray) -> np.ndarray:
@@ -174,16 +179,28 @@ def _unsettled(labels: DataFrame, rest: DataFrame, sets: DataFrame) -> DataFrame
     return labels.join(roots.withColumnsRenamed({"node": "label", "root": "key"}), "label").join(sizes, "node")
 
 
+def _by_simhash(prints: DataFrame) -> DataFrame:
+    """node, label (the node), pivot, main (a node of its component of fingerprints) of the nodes that SimHash links to others."""
+    distinct = settle(prints.select("fingerprint").distinct(), "distinct")
+    roots = components(linked(distinct)).withColumnsRenamed({"node": "fingerprint"})
+    groups = prints.select("node", "fingerprint").join(roots, "fingerprint", "left").select("node", F.coalesce("root", "fingerprint").alias("root"))
+    pivots = groups.groupBy("root").agg(F.min("node").alias("pivot"), F.count(F.lit(1)).alias("n")).filter("n > 1")
+    pairs = groups.join(pivots, "root").filter("node != pivot")
+    return settle(pairs.select("node", "pivot", F.col("node").alias("label"), F.col("pivot").alias("main")), "simhash")
+
+
 def _labels(prints: DataFrame) -> DataFrame:
     """node and label of the nodes in shared buckets: nodes have one label if links of similarity 0.8 or more lead between them.
 
-    Each turn holds the nodes of a bucket that don't have its commonest label against one node that has it. Once a turn settles few of
+    What SimHash links is settled first. Each turn then holds the nodes of a bucket that don't have its commonest label against one node that has it. Once a turn settles few of
     them, the rest meet all nodes that buckets lead to, in blocks. So large groups cost about a comparison a node, and no group is one task.
     """
     buckets = _buckets(prints)
-    nodes = buckets.select("node").distinct()
+    first = _by_simhash(prints)
+    nodes = settle(buckets.select("node").union(first.select("node")).union(first.select("pivot")).distinct(), "met")
     sets = settle(prints.select("node", "shingles").join(nodes, "node", "left_semi"), "sets")
-    labels, turn, before = settle(nodes.select("node", F.col("node").alias("label")), "labels"), 0, None
+    labels = nodes.select("node", F.col("node").alias("label"))
+    labels, turn, before = settle(_joined(labels, _linked(first, sets)).select("node", "label"), "labels"), 0, None
     while True:
         rows = settle(buckets.join(labels, "node"), "rows")
         rest = rows.join(_open(rows, turn).filter("nodes > 2" if turn else "true"), "key").filter("label != main")

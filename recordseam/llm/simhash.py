@@ -36,7 +36,12 @@ def fingerprints_of(texts: pa.Array, shingle: int = SHINGLE) -> np.ndarray:
     last = first + np.repeat(np.minimum(counts, shingle), n) - 1
     data, digest = memoryview(spaced.tobytes()), xxhash.xxh64_intdigest
     hashes = np.fromiter((digest(data[a:b], SEED) for a, b in zip(start[first].tolist(), (start + size)[last].tolist(), strict=True)), np.uint64, len(first))
-    out, some = np.zeros(len(texts), np.uint64), np.flatnonzero(n)
+    return bits_of(hashes, n)
+
+
+def bits_of(hashes: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The bits set in over half of each run of n hashes; 0 for a run of none."""
+    out, some = np.zeros(len(n), np.uint64), np.flatnonzero(n)
     if len(some):
         bits = np.unpackbits(hashes.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         ones = np.add.reduceat(bits, (np.cumsum(n) - n)[some], axis=0, dtype=np.int32)

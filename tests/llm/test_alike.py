@@ -111,3 +111,16 @@ def test_blocks_meet_all_pairs_of_different_labels(spark, monkeypatch):
         want.setdefault(root, set()).add(i)
     large = [g for g in want.values() if len(g) > 2]
     assert large and all(g in groups.values() for g in large)
+
+
+def test_simhash_links_are_settled_first_and_held_against_the_shingles(spark):
+    words = [f"w{i}" for i in range(400)]
+    texts = {1: " ".join(words), 2: " ".join([*words[:-1], "end"]), 3: " ".join(words[::-1]), 4: "", 5: None}
+    prints = alike._prints(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).cache()
+    node = {r.doc_id: r.node for r in prints.collect()}
+    once = prints.dropDuplicates(["node"])
+    pairs = alike._by_simhash(once)
+    assert [{r.node, r.pivot} for r in pairs.collect()] == [{node[1], node[2]}]
+    assert alike._linked(pairs, once.select("node", "shingles")).count() == 1
+    far = pairs.withColumn("pivot", F.lit(node[3]))
+    assert alike._linked(far, once.select("node", "shingles")).count() == 0
